@@ -6,14 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import queries_relational, queries_skyline, queries_streaming
 
-def entry(spark: SparkSession) -> DataFrame:
-    raise NotImplementedError
+entry = queries_skyline.entry
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return {**queries_skyline.Q, **queries_relational.Q, **queries_streaming.Q}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {**queries_skyline.O, **queries_relational.O, **queries_streaming.O}
