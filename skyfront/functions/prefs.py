@@ -121,7 +121,7 @@ def bind(df: DataFrame, prefs: str | list[Pref], box: dict | None = None, nulls:
         missing = missing | c(p.col).isNull() | (F.isnan(c(p.col)) if isinstance(k, (T.FloatType, T.DoubleType)) else F.lit(False))
     if nulls == "drop":
         df = df.where(~missing)
-    payload = list(df.columns)
+    payload = [x for x in df.columns if x != "__zone"]  # a zoned layout's own column
     working = [oriented(k, c(p.col), p.sense) for p, k in zip(prefs, kinds)]
     if nulls == "error":
         working = [F.when(missing, F.raise_error(F.lit("null or NaN in a preferred column"))).otherwise(w) for w in working]

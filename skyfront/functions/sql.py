@@ -93,4 +93,5 @@ def register(spark: SparkSession, zones: GridZones | None = None) -> None:
         def zone_of(*cols: pa.Array) -> pa.Array:
             return pa.array(zones.assign(np.stack([c.to_numpy(zero_copy_only=False).astype(float) for c in cols], axis=1)))
 
+        zone_of.__annotations__ = {"cols": pa.Array, "return": pa.Array}
         spark.udf.register("zone_of", F.arrow_udf(zone_of, "long"))

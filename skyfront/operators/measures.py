@@ -184,7 +184,7 @@ def progress_curve(ledger: DataFrame) -> DataFrame:
     w = Window.partitionBy("query_id", "method").orderBy("wave").rangeBetween(Window.unboundedPreceding, 0)
     whole = Window.partitionBy("query_id", "method")
     by = ledger.where(F.col("event") == "local").groupBy("query_id", "method", "wave").agg(F.sum("tuples").alias("r"), F.count("*").alias("z"))
-    return by.select("query_id", "method", "wave", (F.sum("r").over(w) / F.sum("r").over(whole)).alias("results"), (F.sum("z").over(w) / F.sum("z").over(whole)).alias("zones"))
+    return by.select("query_id", "method", "wave", F.try_divide(F.sum("r").over(w), F.sum("r").over(whole)).alias("results"), (F.sum("z").over(w) / F.sum("z").over(whole)).alias("zones"))
 
 
 def replica_cost(events: DataFrame) -> DataFrame:

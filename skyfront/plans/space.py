@@ -164,12 +164,13 @@ class TreeZones(Zones):
 
         from ..runtime import ship
 
-        ship(cols[0]._session if hasattr(cols[0], "_session") else _active())
+        ship(_active())
         assign = self.assign
 
         def lookup(*columns: pa.Array) -> pa.Array:
             return pa.array(assign(np.stack([x.to_numpy(zero_copy_only=False).astype(np.float64) for x in columns], axis=1)))
 
+        lookup.__annotations__ = {"columns": pa.Array, "return": pa.Array}
         return F.arrow_udf(lookup, "long")(*[x.cast("double") for x in cols])
 
     def split(self, zone_id: int, axis: int, cut: float | None = None) -> None:
