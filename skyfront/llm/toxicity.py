@@ -82,20 +82,26 @@ def _logistic(x: np.ndarray, y: np.ndarray, l2: float, rounds: int = 60) -> np.n
     return w
 
 
-def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], most_features: int = 1200, folds: int = 5, l2: float = 0.3, seed: int = 10) -> Chain:
-    """Pick the features that tell the categories apart best (chi square), then fit category by category."""
+def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], most_features: int = 3000, folds: int = 5, l2: float = 0.2, seed: int = 10) -> Chain:
+    """Pick the features that speak for a category, then fit category by category.
+
+    A feature speaks for a category when the share of its texts that have the label, taken at the lower end of its
+    confidence interval, closes half of the gap between the label's share of all texts and 1. What merely
+    goes with a language or a topic does not, and cannot outweigh it.
+    """
     buckets, flat = np.unique(np.concatenate(rows) if rows else np.empty(0, np.int64), return_inverse=True)
     owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
     total = np.bincount(flat, minlength=len(buckets))
     best = np.zeros(len(buckets))
+    z2 = 1.645**2
     for k in range(y.shape[1]):
         share = y[:, k].mean() if len(y) else 0
         if 0 < share < 1:
-            seen = np.bincount(flat, weights=y[owner, k], minlength=len(buckets))
-            chi = (seen - total * share) ** 2 / (total * share * (1 - share))
-            best = np.maximum(best, np.where(total >= 4, chi, 0))
+            p = np.bincount(flat, weights=y[owner, k], minlength=len(buckets)) / np.maximum(total, 1)
+            low = (p + z2 / (2 * total) - np.sqrt(z2 * (p * (1 - p) / total + z2 / (4 * total**2)))) / (1 + z2 / total)
+            best = np.maximum(best, (low - share) / (1 - share))
     top = np.sort(np.argsort(-best, kind="stable")[:most_features])
-    top = top[best[top] > 12]
+    top = top[best[top] > 0.5]
     picked = buckets[top]
     place = np.full(len(buckets), -1)
     place[top] = np.arange(len(top))
