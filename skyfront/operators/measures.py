@@ -53,9 +53,9 @@ def replay_ordered(points: dict[int, np.ndarray], lo, hi, zones: Zones, mode: st
             found.append(x[frontier(list(x.T), "sfs", list(up.T) if len(up) else None)] if len(x) else x)
         for (path, _, _), x in zip(todo, found):
             run.report(path, x)
-        for e in run.events[seen:]:
-            rows.append((wave, *e[:6], 0))
+        rows += [(wave, *e[:6], 0) for e in run.events[seen:]]
         seen = len(run.events)
+    rows += [(wave, *e[:6], 0) for e in run.events[seen:]]  # what the last look for ready regions has completed
     result = run.points
     final = {r.tobytes() for r in np.ascontiguousarray(_front(result)) + 0.0}
     rows = [(*r[:7], sum((result[i] + 0.0).tobytes() not in final for i in e[6]) if e[0] in ("query", "rebound") else 0) for r, e in zip(rows, run.events)]
