@@ -61,6 +61,7 @@ def shuffle_into_shards(df: DataFrame, shards: int = 16, id_col: str = "doc_id",
     spark = df.sparkSession
     ship(spark)
     names = [x for x in df.columns if x.lower() not in ("size", "shard", "slot")]
+    plain = [f"__c{i}" for i in range(len(names))]
     key = F.xxhash64(F.lit(seed), c(id_col), text_of(text_col))
     keyed = df.select(*without(df, ["size", "shard", "slot"]), (F.octet_length(text_of(text_col)).cast("long") + 1).alias("size"), key.alias("__key"))
     keyed = keyed.withColumn("__cell", F.shiftrightunsigned("__key", 64 - (cells.bit_length() - 1)).cast("int"))
@@ -99,14 +100,16 @@ def shuffle_into_shards(df: DataFrame, shards: int = 16, id_col: str = "doc_id",
         place = offset[bucket] + np.arange(len(order))
         shard = np.searchsorted(starts, place, side="right") - 1
         for k in range(0, len(order), 2000):
-            some = rows.select([*names, "size"]).take(pa.array(order[k : k + 2000])).combine_chunks()
+            some = rows.select([*plain, "size"]).take(pa.array(order[k : k + 2000])).combine_chunks()
             for x in some.to_batches():
                 extra = [pa.array(shard[k : k + x.num_rows].astype(np.int32)), pa.array((place - starts[shard])[k : k + x.num_rows])]
                 yield pa.RecordBatch.from_arrays([*x.columns, *extra], [*x.schema.names, "shard", "slot"])
 
-    placed = placed.select(*[c(x) for x in names], "size", "__key", "__pos", "__bucket").repartitionById(buckets, F.col("__bucket"))
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in placed.select(*[c(x) for x in names]).schema.fields]
-    return placed.mapInArrow(second_pass, ", ".join([*fields, "size long", "shard int", "slot long"]))
+    # plain names on the way through Python, which resolves dots in a name as fields
+    kinds = [placed.select(c(x)).schema[0].dataType.simpleString() for x in names]
+    placed = placed.select(*[c(x).alias(n) for x, n in zip(names, plain)], "size", "__key", "__pos", "__bucket").repartitionById(buckets, F.col("__bucket"))
+    fields = [f"{n} {k}" for n, k in zip(plain, kinds)]
+    return placed.mapInArrow(second_pass, ", ".join([*fields, "size long", "shard int", "slot long"])).toDF(*names, "size", "shard", "slot")
 
 
 def write_shards(sharded: DataFrame, path: str) -> None:
