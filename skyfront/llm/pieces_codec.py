@@ -13,7 +13,9 @@ from __future__ import annotations
 
 import heapq
 import re
+import sys
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -93,6 +95,9 @@ class PieceCodec:
         order = np.argsort(keys, kind="stable")
         self.keys, self.codes, self.sizes = keys[order], codes[order], sizes[order]
         self.ids, self.scores = np.array(usable)[order], np.array([sp.get_score(usable[k]) for k in order])
+        # which upper 20 bits any key has: most substrings are no piece, and need no search to tell
+        self.maybe = np.zeros(1 << 20, bool)
+        self.maybe[self.keys >> np.uint64(44)] = True
         self.floor = self.scores.min() - UNKNOWN_PENALTY
         self.id_of = dict(zip(text, usable))
         self.score_of = {t: sp.get_score(i) for t, i in zip(text, usable)}
@@ -104,6 +109,7 @@ class PieceCodec:
                 self.bytes_of[i] = bytes([b])
         self.bytes_of[self.unknown] = " ⁇ ".encode()
         self.known: dict[str, bytes] = {}
+        self.lossy: set[str] = set()
         self.most = most
 
     def table(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -115,9 +121,11 @@ class PieceCodec:
         for l in range(depth):
             wide = n - l
             key = key[:, :wide] * np.uint64(MULTIPLIER) + codes[:, l:].astype(np.uint64) + np.uint64(1)
-            at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-            r, s = np.nonzero((self.keys[at] == key) & (self.sizes[at] == l + 1))
-            k = at[r, s]
+            r, s = np.nonzero(self.maybe[key >> np.uint64(44)])
+            probe = key[r, s]
+            k = np.minimum(np.searchsorted(self.keys, probe), len(self.keys) - 1)
+            hit = (self.keys[k] == probe) & (self.sizes[k] == l + 1)
+            r, s, k = r[hit], s[hit], k[hit]
             same = np.all(self.codes[k, : l + 1] == codes[r[:, None], s[:, None] + np.arange(l + 1)], axis=1)
             r, s, k = r[same], s[same], k[same]
             score[r, s, l], piece[r, s, l] = self.scores[k], self.ids[k]
@@ -194,20 +202,21 @@ class PieceCodec:
                 out += [self.byte_ids[b] for b in s.encode()]
             elif self.kind != UNIGRAM or not out or out[-1] != self.unknown:
                 out.append(self.unknown)
-        return np.array(out, "<u4").tobytes()
+        return array("I", out).tobytes() if sys.byteorder == "little" else np.array(out, "<u4").tobytes()
 
     def learn(self, words: list[str]) -> None:
+        """Encode words given without the space before them."""
         by_size: dict[int, list[str]] = {}
         for w in words:
-            by_size.setdefault(len(w), []).append(w)
+            by_size.setdefault(len(w) + 1, []).append(w)
         for n, same in by_size.items():
             if n > 200 and self.kind == BPE:
                 for w in same:
-                    self.known[w] = self.ids_of(self.merged_long(w.replace(" ", "▁")))
+                    self.keep(w, self.ids_of(self.merged_long("▁" + w.replace(" ", "▁"))))
                 continue
             step = max(1, 200_000 // (n * min(n, self.longest)))
             for k in range(0, len(same), step):
-                some = [w.replace(" ", "▁") for w in same[k : k + step]]
+                some = ["▁" + w.replace(" ", "▁") for w in same[k : k + step]]
                 codes = np.frombuffer("".join(some).encode("utf-32-le"), np.uint32).reshape(len(some), n)
                 if self.kind == BPE:
                     ends = self.merged(codes).tolist()
@@ -221,19 +230,38 @@ class PieceCodec:
                             at -= row[at]
                         cut.append(parts[::-1])
                 for w, parts in zip(same[k : k + step], cut):
-                    self.known[w] = self.ids_of(parts)
+                    self.keep(w, self.ids_of(parts))
+
+    def keep(self, word: str, ids: bytes) -> None:
+        self.known[word] = ids
+        if self.decode(ids) != word:
+            self.lossy.add(word)
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit numbers, a space put before the text."""
-        if not text:
-            return b""
-        words = WORDS.findall(" " + text.replace("▁", " "))  # the mark itself reads as a space
-        new = list({w for w in words if w not in self.known})
+        return self.encode_batch([text])[0]
+
+    def encode_batch(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text. New words of all the texts are encoded together, so that those of one length are many."""
+        split = [self.words(t) if t else [] for t in texts]
+        new = {w for words in split for w in words if w not in self.known}
         if len(self.known) + len(new) > self.most:
             self.known.clear()
-            new = list(set(words))
-        self.learn(new)
-        return b"".join(map(self.known.__getitem__, words))
+            self.lossy.clear()
+            new = {w for words in split for w in words}
+        self.learn(sorted(new))
+        return [b"".join(map(self.known.__getitem__, words)) for words in split]
+
+    def words(self, text: str) -> list[str]:
+        """The parts that are encoded alone, each without the one space before it."""
+        text = text.replace("▁", " ")  # the mark itself reads as a space
+        if "  " in text or text[0] == " " or text[-1] == " ":
+            return [w[1:] for w in WORDS.findall(" " + text)]
+        return text.split(" ")
+
+    def same_after(self, text: str) -> bool:
+        """Whether decoding the text's ids gives it back: ids decode one by one, so it does if all its words do."""
+        return not text or ("▁" not in text and (not self.lossy or self.lossy.isdisjoint(self.words(text))))
 
     def decode(self, ids: bytes) -> str:
         """The text of ids, without the space put before it."""
@@ -264,8 +292,15 @@ def encode(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str
         m = codec(model_path)
         for b in batches:
             texts = [t.as_py() or "" for t in b.column("t")]
-            ids = [m.encode(t) for t in texts]
-            cols = [b.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array([m.decode(x) == t for x, t in zip(ids, texts)], pa.bool_())]
+            ids, some, held = [], [], 0
+            for t in texts:
+                some.append(t)
+                held += len(t)
+                if held > 4_000_000:
+                    ids += m.encode_batch(some)
+                    some, held = [], 0
+            ids += m.encode_batch(some)
+            cols = [b.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array([m.same_after(t) for t in texts], pa.bool_())]
             yield pa.RecordBatch.from_arrays([*cols, *[pa.array(ids, pa.binary())] * with_ids], ["doc_id", "n_pieces", "ids_crc32", "decoded_same", *["ids"] * with_ids])
 
     kind = df.schema[id_col].dataType.simpleString()
