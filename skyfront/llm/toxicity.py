@@ -56,21 +56,41 @@ class Chain:
         return out
 
 
-def _logistic(x: np.ndarray, y: np.ndarray, l2: float, rounds: int = 60) -> np.ndarray:
-    """L2-regularised logistic regression by conjugate-gradient Newton steps; the last column is the constant."""
-    w = np.zeros(x.shape[1])
-    penalty = np.full(x.shape[1], l2)
+@dataclass
+class _Design:
+    """Rows of binary features, of which each has few, and a few dense columns."""
+
+    owner: np.ndarray
+    place: np.ndarray
+    width: int
+    dense: np.ndarray
+
+    def times(self, w: np.ndarray) -> np.ndarray:
+        return np.bincount(self.owner, weights=w[self.place], minlength=len(self.dense)) + self.dense @ w[self.width :]
+
+    def transposed_times(self, v: np.ndarray) -> np.ndarray:
+        return np.concatenate([np.bincount(self.place, weights=v[self.owner], minlength=self.width), self.dense.T @ v])
+
+
+def _sigmoid(z: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+
+
+def _logistic(x: _Design, y: np.ndarray, use: np.ndarray, l2: float, rounds: int = 12) -> np.ndarray:
+    """L2-regularised logistic regression on the rows in ``use`` by Newton steps with conjugate gradients; the last column is the constant."""
+    w = np.zeros(x.width + x.dense.shape[1])
+    penalty = np.full(len(w), l2)
     penalty[-1] = 1e-6
-    for _ in range(min(rounds, 12)):
-        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        g = x.T @ (p - y) + penalty * w
+    for _ in range(rounds):
+        p = _sigmoid(x.times(w))
+        g = x.transposed_times((p - y) * use) + penalty * w
         if np.abs(g).max() < 1e-4:
             break
-        s = p * (1 - p) + 1e-9
+        s = (p * (1 - p) + 1e-9) * use
         d, r = np.zeros_like(w), -g
         q, rr = r.copy(), r @ r
-        for _ in range(40):
-            hq = x.T @ (s * (x @ q)) + penalty * q
+        for _ in range(60):
+            hq = x.transposed_times(s * x.times(q)) + penalty * q
             a = rr / (q @ hq)
             d += a * q
             r -= a * hq
@@ -105,18 +125,15 @@ def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], mo
     picked = buckets[top]
     place = np.full(len(buckets), -1)
     place[top] = np.arange(len(top))
-    x = np.zeros((len(rows), len(top)), np.float64)
     hit = place[flat] >= 0
-    x[owner[hit], place[flat[hit]]] = 1
     fold = np.random.default_rng(seed).permutation(len(rows)) % folds
     earlier, weights = np.zeros((len(rows), 0)), []
     for k in range(y.shape[1]):
-        full = np.hstack([x, earlier, np.ones((len(rows), 1))])
+        x = _Design(owner[hit], place[flat[hit]], len(top), np.hstack([earlier, np.ones((len(rows), 1))]))
         out = np.zeros(len(rows))
         for f in range(folds):
-            w = _logistic(full[fold != f], y[fold != f, k], l2)
-            out[fold == f] = 1 / (1 + np.exp(-np.clip(full[fold == f] @ w, -30, 30)))
-        weights.append(_logistic(full, y[:, k], l2))
+            out[fold == f] = _sigmoid(x.times(_logistic(x, y[:, k], (fold != f) * 1.0, l2)))[fold == f]
+        weights.append(_logistic(x, y[:, k], np.ones(len(rows)), l2))
         earlier = np.hstack([earlier, out[:, None]])
     return Chain(list(categories), picked, weights)
 
