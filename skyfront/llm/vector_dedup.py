@@ -207,7 +207,6 @@ def near_duplicate_vectors(df: DataFrame, id_col: str = "vec_id", vector_col: st
     valid = rows.where("__fine")
     classes = valid.groupBy("__v").agg(F.min("__id").alias("first"), F.count("*").alias("n"))
     classes = cut(classes.withColumn("node", F.monotonically_increasing_id()))
-    classes = cut(classes)
     count = classes.count()
     n_shards = max(shards, -(-count // shard_rows))
     home = F.pmod(F.xxhash64(F.lit(9), "node"), F.lit(n_shards)).cast("int")
