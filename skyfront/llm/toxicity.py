@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, ship, table, without
+from ..runtime import c, ship, without
 from .common import text_of
 
 BUCKETS = 1 << 20
@@ -109,21 +109,22 @@ def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], mo
     confidence interval, closes half of the gap between the label's share of all texts and 1. What merely
     goes with a language or a topic does not, and cannot outweigh it.
     """
-    buckets, flat = np.unique(np.concatenate(rows) if rows else np.empty(0, np.int64), return_inverse=True)
-    owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-    total = np.bincount(flat, minlength=len(buckets))
-    best = np.zeros(len(buckets))
+    flat = np.concatenate(rows).astype(np.int32) if rows else np.empty(0, np.int32)
+    owner = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
+    total = np.bincount(flat, minlength=BUCKETS)
+    best = np.zeros(BUCKETS)
+    seen = np.maximum(total, 1)
     z2 = 1.645**2
     for k in range(y.shape[1]):
         share = y[:, k].mean() if len(y) else 0
         if 0 < share < 1:
-            p = np.bincount(flat, weights=y[owner, k], minlength=len(buckets)) / np.maximum(total, 1)
-            low = (p + z2 / (2 * total) - np.sqrt(z2 * (p * (1 - p) / total + z2 / (4 * total**2)))) / (1 + z2 / total)
-            best = np.maximum(best, (low - share) / (1 - share))
+            p = np.bincount(flat[y[owner, k] > 0], minlength=BUCKETS) / seen
+            low = (p + z2 / (2 * seen) - np.sqrt(z2 * (p * (1 - p) / seen + z2 / (4.0 * seen**2)))) / (1 + z2 / seen)
+            best = np.maximum(best, np.where(total > 0, (low - share) / (1 - share), 0))
     top = np.sort(np.argsort(-best, kind="stable")[:most_features])
     top = top[best[top] > 0.5]
-    picked = buckets[top]
-    place = np.full(len(buckets), -1)
+    picked = top
+    place = np.full(BUCKETS, -1, np.int32)
     place[top] = np.arange(len(top))
     hit = place[flat] >= 0
     fold = np.random.default_rng(seed).permutation(len(rows)) % folds
@@ -157,18 +158,16 @@ def fit(docs: DataFrame, labels: DataFrame, categories: tuple[str, ...] = ("qual
         import pyarrow as pa
 
         for b in batches:
-            f = [features(t.as_py() or "").astype(np.int32) for t in b.column("__t")]
-            at = np.concatenate([[0], np.cumsum([len(x) for x in f])]).astype(np.int32)
-            flat = np.concatenate(f) if f else np.empty(0, np.int32)
-            yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(pa.array(at), pa.array(flat)), *[b.column(i) for i in range(1, b.num_columns)]], ["f", *b.schema.names[1:]])
+            f = [features(t.as_py() or "").astype("<i4").tobytes() for t in b.column("__t")]  # bytes: the driver holds all of them
+            yield pa.RecordBatch.from_arrays([pa.array(f, pa.binary()), *[b.column(i) for i in range(1, b.num_columns)]], ["f", *b.schema.names[1:]])
 
     joined = docs.select(c(id_col).alias("__id"), text_of(text_col).alias("__t")).join(F.broadcast(chosen), "__id")  # at most 1.5 most_rows rows
     ys = [f"y{i}" for i in range(len(categories))]
-    rows = joined.select("__t", *ys).mapInArrow(run, "f array<int>, " + ", ".join(f"{y} double" for y in ys)).limit(2 * most_rows).collect()
+    rows = joined.select("__t", *ys).mapInArrow(run, "f binary, " + ", ".join(f"{y} double" for y in ys)).limit(2 * most_rows).collect()
     if not rows:
         return None
-    rows.sort(key=lambda r: (len(r[0]), r[0][:20], r[1:]))
-    return train_chain([np.array(r[0], np.int64) for r in rows], np.array([r[1:] for r in rows]), list(categories), seed=seed)
+    rows.sort(key=lambda r: (bytes(r[0]), r[1:]))
+    return train_chain([np.frombuffer(r[0], "<i4") for r in rows], np.array([r[1:] for r in rows]), list(categories), seed=seed)
 
 
 def scorer(chain: Chain):
@@ -223,5 +222,3 @@ def drop_toxic(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_co
     """``df`` without the rows rated toxic by a chain trained on ``labels``."""
     return rate(df, fit(df, labels, id_col=id_col, text_col=text_col), text_col).where(~F.col("is_toxic")).select(*[c(x) for x in df.columns])
 
-
-__all__ = ["Chain", "drop_toxic", "features", "fit", "rate", "table", "train_chain"]
