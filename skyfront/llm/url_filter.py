@@ -78,19 +78,20 @@ def path_of(url: Column) -> Column:
 
 def score(host: Column, path: Column, weights: tuple[int, ...]) -> Column:
     """The logit in millionths."""
-    # one foldable string becomes an array literal; a node per weight would swell the plan
-    table = F.transform(F.split(F.lit(" ".join(map(str, weights))), " "), lambda x: x.cast("long"))
+    # literals fold into one array once; an array built by a function would be built for every gram
+    table = F.expr(f"array({', '.join(f'{w}L' for w in weights[:-1])})")
 
-    def part(mark: str, s: Column) -> Column:
+    def pieces(mark: str, s: Column) -> list[Column]:
         marked = F.concat(F.lit("^"), s, F.lit("$"))
-        pieces = []
+        found = []
         for n in SIZES:
             places = F.when(F.length(marked) >= n, F.sequence(F.lit(1), F.length(marked) - (n - 1))).otherwise(F.array().cast("array<int>"))
-            gram = lambda i: F.concat(F.lit(mark), F.substring(marked, i, F.lit(n)))  # noqa: E731, B023
-            pieces.append(F.transform(places, lambda i: F.get(table, F.conv(F.substring(F.md5(gram(i).cast("binary")), 1, 3), 16, 10).cast("int"))))  # noqa: B023
-        return F.aggregate(F.concat(*pieces), F.lit(0).cast("long"), lambda a, x: a + x)
+            found.append(F.transform(places, lambda i: F.concat(F.lit(mark), F.substring(marked, i, F.lit(n)))))  # noqa: B023
+        return found
 
-    return part("h", host) + part("p", path) + F.lit(weights[-1]).cast("long")
+    every = F.concat(*pieces("h", host), *pieces("p", path))
+    bucket = lambda g: F.conv(F.substring(F.md5(g.cast("binary")), 1, 3), 16, 10).cast("int")
+    return F.aggregate(every, F.lit(weights[-1]).cast("long"), lambda a, g: a + F.get(table, bucket(g)))
 
 
 def judge(df: DataFrame, url_col: str = "url", rules: tuple[tuple[str, str], ...] = RULES, weights: tuple[int, ...] | None = None) -> DataFrame:
