@@ -19,7 +19,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, ship, without
+from ..runtime import ship, without
 from .common import text_of
 from .word_ids import spelled
 
@@ -201,5 +201,3 @@ def count_tokens(df: DataFrame, tokenizer_path: str, text_col: str = "text", lim
     counted = df.select(*without(df, ["n_bytes", "n_tokens", "over_limit"]), F.octet_length(text_of(text_col)).cast("long").alias("n_bytes"), F.arrow_udf(run, "long")(text_of(text_col)).alias("n_tokens"))
     return counted.withColumn("over_limit", F.col("n_tokens") > limit)
 
-
-__all__ = ["TokenCounter", "c", "count_tokens", "prefix_scan", "word_starts"]
