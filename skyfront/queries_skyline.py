@@ -290,7 +290,7 @@ add("load_hist_before", _loads(0, lambda x, z: K.load_hist(x, len(z))))
 add("load_hist_after", _loads(1, lambda x, z: K.load_hist(x, len(z))))
 add("overload_factor", _loads(0, lambda x, z: K.overload(x, len(z))))
 add("load_heat", _loads(1, lambda x, z: K.load_heat(x, z)))
-add("e2_visited_cdf", lambda s, d: X.visited(s, d, n_zones=1024, queries=40))
+add("e2_visited_cdf", lambda s, d: X.visited(s, d, n_zones=484, queries=24))
 
 
 def _series(values: tuple, one: Callable[[SparkSession, str, int], DataFrame]) -> Query:
@@ -304,9 +304,9 @@ def _series(values: tuple, one: Callable[[SparkSession, str, int], DataFrame]) -
     return query
 
 
-add("e3_tuples_by_workers", _series((16, 256, 1024), lambda s, d, n: X.bandwidth(s, d, n_zones=n, queries=30)))
+add("e3_tuples_by_workers", _series((16, 100, 484), lambda s, d, n: X.bandwidth(s, d, n_zones=n, queries=16)))
 add("e4_response", lambda s, d: X.response(s, WORKLOADS["d1"][0](s, d), W.prefs_of(3), zones=64))
-add("e5_visited_by_workers", _series((100, 484, 1024), lambda s, d, n: X.visited(s, d, n_zones=n, queries=30, methods=("ordered",)).withColumn("workers", F.lit(n))))
+add("e5_visited_by_workers", _series((100, 484, 1024), lambda s, d, n: X.visited(s, d, n_zones=n, queries=16, methods=("ordered",)).withColumn("workers", F.lit(n))))
 add("e7_dims_tuples", _series((2, 3, 4), lambda s, d, k: X.bandwidth(s, d, d=k, n_zones=256, queries=12, methods=("ordered",))))
 add("e8_dims_visited", _series((2, 3, 4), lambda s, d, k: X.visited(s, d, "independent", k, 256, 20, ("ordered",)).withColumn("d", F.lit(k))))
 add("e9_dims_delay", _series((2, 3, 4), lambda s, d, k: K.mean_delay(X.response(s, derived("independent", k)[0](s, d), W.prefs_of(k), ("zone_order",), 2**k * 2)).withColumn("d", F.lit(k))))
