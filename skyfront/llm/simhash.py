@@ -26,8 +26,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, cut, ship, without
-from .common import components, forest, salted_lookup, text_of, with_row_id
+from ..runtime import c, cut, ship
+from .common import components, forest, salted_lookup, text_of
 
 WIDTHS = (22, 21, 21)
 RADIUS = 4
@@ -270,9 +270,3 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     labelled = cut(salted_lookup(placed, best, ["root"]).select("fp", "best"))
     out = salted_lookup(prints, labelled, ["fp"])
     return out.select("__rid", F.col("__id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.col("best.i").alias("component_id"), (F.col("best.r") == F.col("__rid")).alias("kept"))
-
-
-def drop_near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``df`` with one row of each component; see :func:`near_duplicates`."""
-    kept = near_duplicates(df, id_col, text_col).where("kept").select("__rid")
-    return with_row_id(df).join(kept, "__rid", "left_semi").select(*without(df, []))

@@ -8,7 +8,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from skyfront.llm import common, exact_dedup, language_id, packing, pieces_codec, sharding, simhash, token_counts, toxicity, url_filter, vector_dedup
+from skyfront.llm import common, exact_dedup, language_id, near_copies, packing, pieces_codec, sharding, simhash, token_counts, toxicity, url_filter, vector_dedup
 from skyfront.llm.queries import queries, tokenizer_file
 from skyfront.llm.word_ids import WordIds
 
@@ -175,6 +175,49 @@ def test_near_duplicates(spark, docs, texts):
     assert simhash.near_duplicates(docs.limit(0)).count() == 0
 
 
+def shingles(text):
+    w = text.encode().lower().split()
+    return {b" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+
+def components_by_sets(sets):
+    label = list(range(len(sets)))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            both = len(a & sets[j])
+            if label[i] != label[j] and (a == sets[j] or both / (len(a) + len(sets[j]) - both) >= 0.8):
+                label = [min(label[i], label[j]) if x in (label[i], label[j]) else x for x in label]
+    return label
+
+
+@pytest.mark.parametrize("bounds", [{}, {"most_rows": 3}])
+def test_stage_drops_planted_near_copies(spark, bounds):
+    rng = random.Random(6)
+    words = ["".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(900)]
+    texts = []
+    for _ in range(40):
+        t = [rng.choice(words) for _ in range(rng.randrange(60, 400))]
+        texts.append(" ".join(t))
+        for changes in (1, len(t) // 80, len(t) // 45, len(t) // 20):  # similarities around 0.97 to 0.6
+            u = t[:]
+            for k in rng.sample(range(len(u)), changes):
+                u[k] = rng.choice(words).upper()
+            texts.append(" ".join(u))
+    texts += ["", " ", None, "one two", "One  two", "one two three"]
+    df = common.cut(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3))
+    want = components_by_sets([shingles(t or "") for t in texts])
+    got = {r["doc_id"]: r for r in near_copies.near_copies(df, **bounds).collect()}
+    assert [got[i]["component_id"] for i in range(len(texts))] == want
+    assert sum(r["kept"] for r in got.values()) == len(set(want)) < 0.6 * len(texts)
+    if not bounds:
+        import corpus_pipeline as P
+
+        out = dict(P.STAGES)["near_dedup"](spark, df, SF)
+        assert sorted(r["doc_id"] for r in out.collect()) == sorted(set(want))
+        assert near_copies.near_copies(df.limit(0)).count() == 0
+        assert near_copies.drop_near_copies(odd(spark)).columns == odd(spark).columns
+
+
 def test_components(spark):
     rng = random.Random(4)
     edges = [(i, i + 1) for i in range(60)] + [(100, k) for k in range(101, 400)] + [(rng.randrange(500, 600), rng.randrange(500, 600)) for _ in range(80)]
