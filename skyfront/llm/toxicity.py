@@ -20,6 +20,8 @@ from .common import text_of
 
 BUCKETS = 1 << 20
 PREFIXES = (4, 5, 6)
+#: Share of clean texts on which out-of-fold false alarms are borne.
+MOST_FALSE = 0.01
 _SPACES = bytes.maketrans(bytes(x for x in range(128) if not chr(x).isalnum()), b" " * sum(not chr(x).isalnum() for x in range(128)))
 
 
@@ -45,6 +47,7 @@ class Chain:
     categories: list[str]
     picked: np.ndarray  # buckets in use, sorted
     weights: list[np.ndarray]  # per category: features, then earlier categories, then the constant
+    threshold: float = 0.5  # of the last category
 
     def probabilities(self, rows: list[np.ndarray]) -> np.ndarray:
         """Rows are positions in ``picked``."""
@@ -102,41 +105,77 @@ def _logistic(x: _Design, y: np.ndarray, use: np.ndarray, l2: float, rounds: int
     return w
 
 
-def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], most_features: int = 3000, folds: int = 5, l2: float = 0.2, seed: int = 10) -> Chain:
-    """Pick the features that speak for a category, then fit category by category.
+def _pick(flat: np.ndarray, owner: np.ndarray, y: np.ndarray, most: int) -> np.ndarray:
+    """Buckets that speak for a category, sorted; ``flat`` are those of the rows ``owner``, ``y`` the labels of all rows, nan where a row is not in use.
 
     A feature speaks for a category when the share of its texts that have the label, taken at the lower end of its
-    confidence interval, closes half of the gap between the label's share of all texts and 1. What merely
-    goes with a language or a topic does not, and cannot outweigh it.
+    confidence interval, closes 15 % of the gap between the label's share of all texts and 1.
     """
-    flat = np.concatenate(rows).astype(np.int32) if rows else np.empty(0, np.int32)
-    owner = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
     total = np.bincount(flat, minlength=BUCKETS)
     best = np.zeros(BUCKETS)
     seen = np.maximum(total, 1)
     z2 = 1.645**2
     for k in range(y.shape[1]):
-        share = y[:, k].mean() if len(y) else 0
+        share = np.nanmean(y[:, k]) if len(y) else 0
         if 0 < share < 1:
             p = np.bincount(flat[y[owner, k] > 0], minlength=BUCKETS) / seen
             low = (p + z2 / (2 * seen) - np.sqrt(z2 * (p * (1 - p) / seen + z2 / (4.0 * seen**2)))) / (1 + z2 / seen)
             best = np.maximum(best, np.where(total > 0, (low - share) / (1 - share), 0))
-    top = np.sort(np.argsort(-best, kind="stable")[:most_features])
-    top = top[best[top] > 0.5]
-    picked = top
-    place = np.full(BUCKETS, -1, np.int32)
-    place[top] = np.arange(len(top))
-    hit = place[flat] >= 0
+    top = np.sort(np.argsort(-best, kind="stable")[:most])
+    return top[best[top] > 0.15]
+
+
+def choose_threshold(p: np.ndarray, y: np.ndarray, most_false: float = MOST_FALSE) -> float:
+    """The threshold of the largest recall less false-alarm rate, with false alarms on at most that share of clean texts.
+
+    It lies half-way between the last text taken and the next; of equally good ones the highest, 0.5 at most.
+    """
+    bad = y > 0
+    if not bad.any() or bad.all():
+        return 0.5
+    order = np.argsort(-p, kind="stable")
+    q = p[order]
+    recall, false = np.cumsum(bad[order]) / bad.sum(), np.cumsum(~bad[order]) / (~bad).sum()
+    ends = np.append(q[1:] < q[:-1], True) & (false <= most_false)
+    if not ends.any():
+        return 0.5
+    at = int(np.argmax(np.where(ends, recall - false, -np.inf)))
+    below = q[at + 1] if at + 1 < len(q) else 0.0
+    return float(min(0.5, (q[at] + below) / 2))
+
+
+def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], most_features: int = 3000, folds: int = 5, l2: float = 2.0, seed: int = 10) -> Chain:
+    """Pick the features that speak for a category, fit category by category, and choose the last one's threshold.
+
+    Out-of-fold probabilities come from features picked without the fold, so that false alarms are not counted too low.
+    """
+    flat = np.concatenate(rows).astype(np.int32) if rows else np.empty(0, np.int32)
+    owner = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
     fold = np.random.default_rng(seed).permutation(len(rows)) % folds
-    earlier, weights = np.zeros((len(rows), 0)), []
+    earlier, weights, threshold = np.zeros((len(rows), 0)), [], 0.5
+
+    def entries(picked: np.ndarray) -> tuple[np.ndarray, np.ndarray, int]:
+        place = np.full(BUCKETS, -1, np.int32)
+        place[picked] = np.arange(len(picked))
+        hit = place[flat] >= 0
+        return owner[hit], place[flat[hit]], len(picked)
+
+    picked = _pick(flat, owner, y, most_features)
+    whole = entries(picked)
+    parts = []
+    for f in range(folds):
+        use = fold != f
+        parts.append(entries(_pick(flat[use[owner]], owner[use[owner]], np.where(use[:, None], y, np.nan), most_features) if use.any() else picked[:0]))
     for k in range(y.shape[1]):
-        x = _Design(owner[hit], place[flat[hit]], len(top), np.hstack([earlier, np.ones((len(rows), 1))]))
+        dense = np.hstack([earlier, np.ones((len(rows), 1))])
         out = np.zeros(len(rows))
         for f in range(folds):
+            x = _Design(*parts[f], dense)
             out[fold == f] = _sigmoid(x.times(_logistic(x, y[:, k], (fold != f) * 1.0, l2)))[fold == f]
-        weights.append(_logistic(x, y[:, k], np.ones(len(rows)), l2))
+        weights.append(_logistic(_Design(*whole, dense), y[:, k], np.ones(len(rows)), l2))
         earlier = np.hstack([earlier, out[:, None]])
-    return Chain(list(categories), picked, weights)
+        threshold = choose_threshold(out, y[:, k])
+    return Chain(list(categories), picked, weights, threshold)
 
 
 def fit(docs: DataFrame, labels: DataFrame, categories: tuple[str, ...] = ("quality", "toxic"), id_col: str = "doc_id", text_col: str = "text", most_rows: int = 3000, seed: int = 10) -> Chain | None:
@@ -204,8 +243,8 @@ def scorer(chain: Chain):
     return F.arrow_udf(score, "array<double>").asNondeterministic()
 
 
-def rate(df: DataFrame, chain: Chain | None, text_col: str = "text", threshold: float = 0.5) -> DataFrame:
-    """``df`` with p_<category> for each category and is_toxic, the last one at ``threshold`` or more.
+def rate(df: DataFrame, chain: Chain | None, text_col: str = "text", threshold: float | None = None) -> DataFrame:
+    """``df`` with p_<category> for each category and is_toxic, the last one at ``threshold`` (the chain's, if None) or more.
 
     Columns of these names are replaced. Null and empty texts have no words: never toxic unless the
     constant says so. Without a trained chain, probabilities are null and nothing is toxic.
@@ -215,7 +254,7 @@ def rate(df: DataFrame, chain: Chain | None, text_col: str = "text", threshold:
     ship(df.sparkSession)
     names = [f"p_{x}" for x in chain.categories]
     out = df.select(*without(df, [*names, "is_toxic", "__p"]), scorer(chain)(text_of(text_col)).alias("__p"))
-    return out.select(*without(out, ["__p"]), *[F.col("__p")[i].alias(n) for i, n in enumerate(names)], (F.col("__p")[len(names) - 1] >= threshold).alias("is_toxic"))
+    return out.select(*without(out, ["__p"]), *[F.col("__p")[i].alias(n) for i, n in enumerate(names)], (F.col("__p")[len(names) - 1] >= (chain.threshold if threshold is None else threshold)).alias("is_toxic"))
 
 
 def drop_toxic(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

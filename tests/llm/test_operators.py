@@ -271,6 +271,27 @@ def test_chain_finds_terms_and_leaves_clean_texts():
     assert len(chain.weights[1]) == len(chain.picked) + 2  # the earlier category feeds the later one
 
 
+def test_threshold_comes_from_out_of_fold_probabilities():
+    p, y = np.array([0.9, 0.4, 0.3, 0.2, *[0.1] * 96]), np.array([1, 1, 0, 1, *[0] * 96])
+    assert toxicity.choose_threshold(p, y, 0.0) == pytest.approx(0.35)
+    assert toxicity.choose_threshold(p, y, 0.02) == pytest.approx(0.15)
+    assert toxicity.choose_threshold(p, p > 2) == toxicity.choose_threshold(p, p < 2) == 0.5
+
+
+def test_toxic_texts_outside_english_are_found(spark):
+    """Texts of sf0.1 that are not English, in two halves by id: learned from one, found in the other."""
+    d, n = spark.read.parquet("/root/testdata/sf0.1/documents.parquet"), spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
+    rows = d.dropDuplicates(["text"]).join(n, "doc_id").where("quality is not null and toxic is not null").select("doc_id", "text", "lang", "quality", "toxic").collect()
+    half = [r["doc_id"] * 2654435761 % 4294967296 < 1 << 31 for r in rows]
+    found = [toxicity.features(r["text"] or "") for r in rows]
+    chain = toxicity.train_chain([f for f, h in zip(found, half) if h], np.array([(r["quality"], r["toxic"]) for r, h in zip(rows, half) if h], float), ["quality", "toxic"])
+    place = {int(b): i for i, b in enumerate(chain.picked)}
+    other = [i for i, h in enumerate(half) if not h and rows[i]["lang"] != "en"]
+    hit = chain.probabilities([np.array([place[x] for x in found[i].tolist() if x in place], int) for i in other])[:, 1] >= chain.threshold
+    bad = np.array([rows[i]["toxic"] > 0 for i in other])
+    assert hit[bad].mean() > 0.8 and hit[~bad].mean() < 0.04
+
+
 def test_toxicity_rows(spark, docs):
     labels = spark.read.parquet(f"{SF}/labels.parquet")
     chain = toxicity.fit(docs, labels)
