@@ -23,6 +23,8 @@ WINDOW = 256
 WIDTHS = (2, 3, 4)
 FILTERS = 8
 CLASSES = 64
+#: Default for the stage: a text stays when one language is likelier than all others together.
+LEAST_SCORE = 0.5
 
 
 def byte_classes() -> np.ndarray:
@@ -226,8 +228,11 @@ def identify(df: DataFrame, network: ByteNetwork | None, text_col: str = "text")
     return out.select(*without(out, ["__p"]), F.when(known, F.col("__p.lang")).otherwise("und").alias("lang_pred"), F.when(known, F.col("__p.score")).when(c(text_col).isNull(), 0.0).otherwise(1.0).alias("score"))
 
 
-def keep_identified(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """``df`` without the rows in which no language can be told (null, empty or letterless texts)."""
+def keep_identified(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", least_score: float = LEAST_SCORE) -> DataFrame:
+    """``df`` without the rows in which no language can be told: null, empty and letterless texts, and those
+    whose best language has a probability under ``least_score``. Without a network all texts with letters stay."""
     network = fit(df, id_col, text_col, lang_col)
+    if network is None:
+        return df.where(c(text_col).cast("string").rlike(r"\p{L}"))
     marked = identify(df, network, text_col)
-    return marked.where("lang_pred <> 'und'").select(*[c(x) for x in df.columns])
+    return marked.where((F.col("lang_pred") != "und") & (F.col("score") >= least_score)).select(*[c(x) for x in df.columns])

@@ -242,6 +242,16 @@ def test_language_network_on_held_out_texts(spark):
     assert language_id.keep_identified(odd(spark)).columns == odd(spark).columns
 
 
+def test_the_network_decides_what_the_language_stage_keeps(spark, docs):
+    some = docs.where("text rlike '[a-z]'")
+    kept = language_id.keep_identified(some, least_score=0.999).count()
+    net = language_id.fit(some)
+    assert kept == language_id.identify(some, net).where("score >= 0.999").count() < some.count()
+    unlabelled = odd(spark).withColumn("lang", F.lit(None).cast("string"))
+    left = language_id.keep_identified(unlabelled)
+    assert left.columns == unlabelled.columns and left.count() == 2 * sum(any(ch.isalpha() for ch in t or "") for t in ODD)
+
+
 def test_tables_give_what_the_filters_give():
     net = language_id.train([b"the cat sat on it", b"der hund ist da und", b"le chat est la ou"], ["en", "de", "fr"], epochs=2)
     w = language_id.windows_of(b"a text that is longer than nothing", language_id.byte_classes())
