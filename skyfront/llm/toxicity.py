@@ -224,7 +224,7 @@ def scorer(chain: Chain):
             if got is None:
                 marks = [digest(w, 10) % BUCKETS, *(digest(w[:k], k) % BUCKETS for k in PREFIXES if len(w) > k)]
                 got = tuple(sorted({place[m] for m in marks if m in place}))
-                if len(known) < 1_000_000:
+                if len(known) < 250_000:
                     known[w] = got
             return got
 
