@@ -277,11 +277,21 @@ add("replica_plan", lambda s, d: frames(X.loads(s, d, n_zones=64, queries=60)[1]
 add("replica_cost", lambda s, d: K.replica_cost(frames(X.loads(s, d, n_zones=64, queries=60)[1], s)[2]))
 
 
-def _loads(which: int, out: Callable) -> Query:
+#: Queries of an experiment, as surveyed.
+QUERIES = 1000
+FAMILIES = ("independent", "anticorrelated")
+
+
+def _loads(which: int, out: Callable, zones: tuple = (1024,), pattern: str = "biased") -> Query:
     def query(s: SparkSession, d: str) -> DataFrame:
-        got = X.loads(s, d, n_zones=256, queries=80)
-        load = frames(got[which], s)[0].where("load > 0").withColumn("method", F.lit(("before", "after")[which]))
-        return out(load, got[2])
+        every = None
+        for family in FAMILIES:
+            for n in zones:
+                got = X.loads(s, d, family, n_zones=n, queries=QUERIES, pattern=pattern)
+                load = frames(got[which], s)[0].where("load > 0").withColumn("method", F.lit(("before", "after")[which]))
+                part = out(load, got[2]).withColumn("family", F.lit(family)).withColumn("workers", F.lit(len(got[2])))
+                every = part if every is None else every.unionByName(part)
+        return every
 
     return query
 
@@ -289,8 +299,8 @@ def _loads(which: int, out: Callable) -> Query:
 add("load_hist_before", _loads(0, lambda x, z: K.load_hist(x, len(z))))
 add("load_hist_after", _loads(1, lambda x, z: K.load_hist(x, len(z))))
 add("overload_factor", _loads(0, lambda x, z: K.overload(x, len(z))))
-add("load_heat", _loads(1, lambda x, z: K.load_heat(x, z)))
-add("e2_visited_cdf", lambda s, d: X.visited(s, d, n_zones=484, queries=24))
+add("load_heat", _loads(1, lambda x, z: K.load_heat(x, z), (64, 256, 1024), "random"))
+add("e2_visited_cdf", lambda s, d: X.visited(s, d, n_zones=1024, queries=QUERIES))
 
 
 def _series(values: tuple, one: Callable[[SparkSession, str, int], DataFrame]) -> Query:
@@ -304,13 +314,13 @@ def _series(values: tuple, one: Callable[[SparkSession, str, int], DataFrame]) -
     return query
 
 
-add("e3_tuples_by_workers", _series((16, 100, 484), lambda s, d, n: X.bandwidth(s, d, n_zones=n, queries=16)))
+add("e3_tuples_by_workers", _series((16, 100, 484, 1024, 4096), lambda s, d, n: X.bandwidth(s, d, n_zones=n, queries=QUERIES)))
 add("e4_response", lambda s, d: X.response(s, WORKLOADS["d1"][0](s, d), W.prefs_of(3), zones=64))
-add("e5_visited_by_workers", _series((100, 484, 1024), lambda s, d, n: X.visited(s, d, n_zones=n, queries=16, methods=("ordered",)).withColumn("workers", F.lit(n))))
-add("e7_dims_tuples", _series((2, 3, 4), lambda s, d, k: X.bandwidth(s, d, d=k, n_zones=256, queries=12, methods=("ordered",))))
-add("e8_dims_visited", _series((2, 3, 4), lambda s, d, k: X.visited(s, d, "independent", k, 256, 20, ("ordered",)).withColumn("d", F.lit(k))))
-add("e9_dims_delay", _series((2, 3, 4), lambda s, d, k: K.mean_delay(X.response(s, derived("independent", k)[0](s, d), W.prefs_of(k), ("zone_order",), 2**k * 2)).withColumn("d", F.lit(k))))
-add("e10_share_delay", lambda s, d: X.delay_by_share(s, d, 2, 2))
+add("e5_visited_by_workers", _series((100, 484, 1024, 10_000), lambda s, d, n: X.visited(s, d, n_zones=n, queries=QUERIES, methods=("ordered",)).withColumn("workers", F.lit(n))))
+add("e7_dims_tuples", _series((2, 3, 4, 5), lambda s, d, k: X.bandwidth(s, d, d=k, n_zones=256, queries=QUERIES, methods=("ordered",))))
+add("e8_dims_visited", _series((2, 3, 4, 5), lambda s, d, k: X.visited(s, d, "independent", k, 256, QUERIES, ("ordered",)).withColumn("d", F.lit(k))))
+add("e9_dims_delay", _series((2, 3, 4, 5), lambda s, d, k: K.mean_delay(X.response(s, derived("independent", k)[0](s, d), W.prefs_of(k), ("zone_order",), 2**k * 2)).withColumn("d", F.lit(k))))
+add("e10_share_delay", lambda s, d: X.delay_by_share(s, d, 3, 10))
 add("e11_ablation", lambda s, d: (lambda b, z, x: K.local_calls(X.replay(b, x, z, ("ordered", "no_skip", "zone_order"))))(*X.setting(s, d, "independent", 2, 64, queries=20)))
 add("e12_tree_cost", lambda s, d: X.response(s, WORKLOADS["d1"][0](s, d), W.prefs_of(3), ("flat", "treecast"), 64))
 
