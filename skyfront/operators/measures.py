@@ -58,7 +58,8 @@ def replay_ordered(points: dict[int, np.ndarray], lo, hi, zones: Zones, mode: st
     rows += [(wave, *e[:6], 0) for e in run.events[seen:]]  # what the last look for ready regions has completed
     result = run.points
     final = {r.tobytes() for r in np.ascontiguousarray(_front(result)) + 0.0}
-    rows = [(*r[:7], sum((result[i] + 0.0).tobytes() not in final for i in e[6]) if e[0] in ("query", "rebound") else 0) for r, e in zip(rows, run.events)]
+    beaten = sum(1 << i for i, r in enumerate(result + 0.0) if r.tobytes() not in final)
+    rows = [(*r[:7], (e[6] & beaten).bit_count() if e[0] in ("query", "rebound") else 0) for r, e in zip(rows, run.events)]
     return rows, result
 
 

@@ -5,6 +5,7 @@ All of this is metadata: a region is a box, its code among its siblings and its
 
 from __future__ import annotations
 
+from collections import deque
 from dataclasses import dataclass, field
 from itertools import product
 
@@ -22,14 +23,8 @@ class Region:
     closed: tuple[bool, ...]  # whether the upper end belongs to it
     code: str = ROOT
     parent: Region | None = field(default=None, compare=False, repr=False)
-
-    @property
-    def path(self) -> str:
-        return "/".join([*([self.parent.path] if self.parent and self.parent.path else []), self.code]) if self.parent else ROOT
-
-    @property
-    def level(self) -> int:
-        return 0 if self.parent is None else self.parent.level + 1
+    path: str = field(default=ROOT, compare=False)  # codes from the root down; kept, not walked up for anew
+    level: int = field(default=0, compare=False)
 
     def holds(self, x: np.ndarray) -> np.ndarray:
         ok = np.ones(len(x), bool)
@@ -54,7 +49,7 @@ def _part(region: Region, top, code: str) -> Region:
             hi[i], closed[i] = top[i], False
         elif digit == "1":
             lo[i] = top[i]
-    return Region(tuple(lo), tuple(hi), tuple(closed), code, region)
+    return Region(tuple(lo), tuple(hi), tuple(closed), code, region, f"{region.path}/{code}" if region.path else code, region.level + 1)
 
 
 def split_region(region: Region, top) -> list[Region]:
@@ -128,14 +123,20 @@ def corner_dominated(found: np.ndarray, lo) -> bool:
     return bool((((found <= lo) & ~big) | (found < lo)).all(axis=1)[(found < lo).any(axis=1)].any())
 
 
-@dataclass
+def members(mask: int) -> np.ndarray:
+    """The numbers whose bits are set, ascending."""
+    if not mask:
+        return np.empty(0, np.int64)
+    raw = np.frombuffer(mask.to_bytes((mask.bit_length() + 7) // 8, "little"), np.uint8)
+    return np.flatnonzero(np.unpackbits(raw, bitorder="little"))
+
+
+@dataclass(slots=True)
 class _State:
     region: Region
     waits: int
-    inbox: set[int] = field(default_factory=set)
+    inbox: int = 0  # a bit for each tuple received
     zone: int = -1
-    parts: list[Region] = field(default_factory=list)
-    last_from: int = -1
 
 
 class Recursion:
@@ -143,17 +144,18 @@ class Recursion:
 
     ``ready()`` gives an antichain of regions with their zones; ``report()`` takes the tuples that a region's
     local evaluation found (row numbers into ``points``). Events go to ``events`` as (kind, from zone, to zone,
-    path, code, tuples sent, not final yet). With ``shared`` each region sees all tuples found so far,
-    else just what messages have brought to it.
+    path, code, tuples sent, which ones). Sets of tuples are the bits of whole numbers: joining and counting
+    them costs a few machine words. With ``shared`` each region sees all tuples found so far, else just
+    what messages have brought to it.
     """
 
     def __init__(self, lo, hi, zones: Zones, prune: bool = True, shared: bool = False):
         self.zones, self.prune, self.shared = zones, prune, shared
         self.points = np.empty((0, len(lo)))
-        self.events: list[tuple[str, int, int, str, str, int, tuple[int, ...]]] = []
+        self.events: list[tuple[str, int, int, str, str, int, int]] = []
         root = box_region(lo, hi)
         self.states: dict[str, _State] = {root.path: _State(root, 0)}
-        self.queue: list[str] = [root.path]
+        self.queue: deque[str] = deque([root.path])
         self.done = False
 
     def _state(self, r: Region) -> _State:
@@ -162,18 +164,18 @@ class Recursion:
         return self.states[r.path]
 
     def upstream(self, path: str) -> np.ndarray:
-        return np.arange(len(self.points)) if self.shared else np.array(sorted(self.states[path].inbox), np.int64)
+        return np.arange(len(self.points)) if self.shared else members(self.states[path].inbox)
 
     def ready(self) -> list[tuple[str, Region, int]]:
         """Regions to evaluate now; the dominated ones are completed on the way."""
         out = []
         while self.queue:
-            path = self.queue.pop(0)
+            path = self.queue.popleft()
             s = self.states[path]
             s.zone = anchor(s.region, self.zones)
-            if self.prune and corner_dominated(self.points[self.upstream(path)], s.region.lo):
-                self.events.append(("skip", s.zone, s.zone, path, s.region.code, 0, ()))
-                self._complete(path, s.zone, frozenset(s.inbox))
+            if self.prune and corner_dominated(self.points if self.shared else self.points[members(s.inbox)], s.region.lo):
+                self.events.append(("skip", s.zone, s.zone, path, s.region.code, 0, 0))
+                self._complete(path, s.zone, s.inbox)
             else:
                 out.append((path, s.region, s.zone))
         return out
@@ -187,44 +189,45 @@ class Recursion:
         s = self.states[path]
         first = len(self.points)
         self.points = np.concatenate([self.points, rows.reshape(-1, self.points.shape[1])])
-        self.events.append(("local", s.zone, s.zone, path, s.region.code, len(rows), tuple(range(first, len(self.points)))))
-        known = frozenset(s.inbox) | frozenset(range(first, len(self.points)))
+        new = ((1 << len(rows)) - 1) << first
+        self.events.append(("local", s.zone, s.zone, path, s.region.code, len(rows), new))
+        known = s.inbox | new
         parts = split_region(s.region, self.zones.zones[s.zone].hi)
         if len(parts) == 1:
             self._complete(path, s.zone, known)
             return
-        s.parts = parts
         for p in parts[1:]:
             if p.code.count("1") == 1:
                 self._send("query", s.zone, p, known)
 
-    def _send(self, kind: str, zone: int, to: Region, known: frozenset[int]) -> None:
+    def _send(self, kind: str, zone: int, to: Region, known: int) -> None:
         target = anchor(to, self.zones)
-        self.events.append((kind, zone, target, to.path, to.code, len(known) if zone != target else 0, tuple(known) if zone != target else ()))
+        sent = known if zone != target else 0
+        self.events.append((kind, zone, target, to.path, to.code, sent.bit_count(), sent))
         s = self._state(to)
         s.inbox |= known
         s.waits -= 1
         if s.waits == 0:
             self.queue.append(to.path)
 
-    def _complete(self, path: str, zone: int, known: frozenset[int]) -> None:
+    def _complete(self, path: str, zone: int, known: int) -> None:
         while True:
             s = self.states[path]
             r = s.region
             if r.parent is None:
                 self.done = True
-                self.events.append(("complete", zone, zone, path, r.code, 0, ()))
+                self.events.append(("complete", zone, zone, path, r.code, 0, 0))
                 return
             parent = self.states[r.parent.path]
             top = self.zones.zones[parent.zone].hi
             after = successors(r, top)
-            self.events.append(("complete", zone, zone, path, r.code, 0, ()))
+            self.events.append(("complete", zone, zone, path, r.code, 0, 0))
             if after:
                 for q in after:
                     self._send("query", zone, q, known)
                 return
-            far = zone != parent.zone
-            self.events.append(("rebound", zone, parent.zone, parent.region.path, parent.region.code, len(known) if far else 0, tuple(known) if far else ()))
+            sent = known if zone != parent.zone else 0
+            self.events.append(("rebound", zone, parent.zone, parent.region.path, parent.region.code, sent.bit_count(), sent))
             path, zone = parent.region.path, parent.zone
 
 
@@ -261,7 +264,7 @@ class ZoneOrder:
                 hi = tuple(min(a, b) for a, b in zip(z.hi, self.box.hi))
                 cell = Region(lo, hi, tuple(h == b and (a > b or a == float("inf")) for h, a, b in zip(hi, z.hi, self.box.hi)), str(z.zone_id))
                 if self.prune and corner_dominated(self.points, lo):
-                    self.events.append(("skip", z.zone_id, z.zone_id, cell.code, cell.code, 0, ()))
+                    self.events.append(("skip", z.zone_id, z.zone_id, cell.code, cell.code, 0, 0))
                     self._finish(i)
                 else:
                     self.state[i] = 1
@@ -277,7 +280,7 @@ class ZoneOrder:
     def report(self, path: str, rows: np.ndarray) -> None:
         first = len(self.points)
         self.points = np.concatenate([self.points, rows.reshape(-1, self.points.shape[1])])
-        self.events.append(("local", int(path), int(path), path, path, len(rows), tuple(range(first, len(self.points)))))
+        self.events.append(("local", int(path), int(path), path, path, len(rows), ((1 << len(rows)) - 1) << first))
         self._finish(self.ids.index(int(path)))
 
 

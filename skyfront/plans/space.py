@@ -6,6 +6,7 @@ raw dimension, and driver and executors compare with the same constants.
 
 from __future__ import annotations
 
+from bisect import bisect_right
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -69,7 +70,9 @@ class GridZones(Zones):
 
     def __init__(self, lo, hi, g: int):
         self.g, self.d = g, len(lo)
+        self.strides = [g**j for j in range(self.d)]
         self.cuts = [np.array([a + (b - a) * k / g for k in range(1, g)]) if b > a else np.full(g - 1, INF) for a, b in zip(lo, hi)]
+        self.sorted_cuts = [x.tolist() for x in self.cuts]
         edges = [np.concatenate([[-INF], x, [INF]]) for x in self.cuts]
         self.zones = []
         for i in range(g**self.d):
@@ -80,7 +83,7 @@ class GridZones(Zones):
         return [zone_id // self.g**j % self.g for j in range(self.d)]
 
     def find(self, point) -> int:
-        return sum(int(np.searchsorted(x, p, side="right")) * self.g**j for j, (x, p) in enumerate(zip(self.cuts, point)))
+        return sum(bisect_right(x, p) * k for x, p, k in zip(self.sorted_cuts, point, self.strides))
 
     def assign(self, x: np.ndarray) -> np.ndarray:
         return sum((np.searchsorted(c, x[:, j], side="right") * self.g**j for j, c in enumerate(self.cuts)), np.zeros(len(x), np.int64))
