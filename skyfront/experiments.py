@@ -27,40 +27,65 @@ def scaled(boxes: list[Box], b: Bounds) -> list[Box]:
     return [(i, s, lo + x * (hi - lo), lo + y * (hi - lo)) for i, s, x, y in boxes]
 
 
-def cell_frontiers(b: Bound, boxes: list[Box], key, parts: int = 16) -> DataFrame:
+def grouped_frontier(group: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Positions of each group's frontier. ``group`` ascends; in two dimensions the rows of a group ascend by x1, then x2, and one pass does all groups."""
+    if not len(group):
+        return group
+    first = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]]))
+    if x.shape[1] == 2:
+        rank = np.unique(x[:, 1], return_inverse=True)[1]
+        width = int(rank.max()) + 2
+        number = np.cumsum(np.concatenate([[0], group[1:] != group[:-1]]))
+        value = rank - number * width  # a later group lies below all earlier ones, so the running minimum starts anew
+        low = np.minimum.accumulate(value)
+        run = np.concatenate([[True], (group[1:] != group[:-1]) | (x[1:, 0] != x[:-1, 0])])
+        start = np.maximum.accumulate(np.where(run, np.arange(len(group)), 0))  # the first row of equal x1
+        before = np.where(start > 0, low[np.maximum(start - 1, 0)], width)
+        return np.flatnonzero((value < before) & (value == value[start]))
+    edge = np.append(first, len(group))
+    return np.concatenate([a + frontier(list(x[a:e].T)) for a, e in zip(edge[:-1], edge[1:])])
+
+
+def cell_frontiers(b: Bound, boxes: list[Box], key, parts: int | None = None, hold: int = 200_000) -> DataFrame:
     """(query_id, place, x): for each box the frontier of each place's tuples inside it; a place is a zone or a worker.
 
-    One shuffle of the tuples by place; the boxes go along, being as many as the queries asked.
+    One shuffle of the tuples by place; the boxes go along, being as many as the queries asked. A task holds
+    ``hold`` tuples at a time. A place with more comes out as the frontiers of its parts: whoever reads
+    the rows takes the frontier of each place's rows once more.
     """
-    names, d = d_cols(b.d), b.d
+    names, spark = d_cols(b.d), b.df.sparkSession
     rows = b.df.select(key.cast("long").alias("place"), *[F.col(n).cast("double") for n in names])
+    ship(spark)
 
-    def run(batches: Iterator) -> Iterator:
+    def block(place: np.ndarray, x: np.ndarray) -> Iterator:
         import pyarrow as pa
 
-        held = [x for x in batches if x.num_rows]
-        if not held:
-            return
-        t = pa.Table.from_batches(held)
-        place = t.column("place").to_numpy()
-        x = np.stack([t.column(n).to_numpy() for n in names], axis=1)
-        order = np.argsort(place, kind="stable")
+        order = np.lexsort([*x.T[::-1], place])
         place, x = place[order], x[order]
-        edge = np.flatnonzero(np.concatenate([[True], place[1:] != place[:-1], [True]]))
+        cols = [np.ascontiguousarray(c) for c in x.T]
         for i, _, lo, hi in boxes:
-            inside = np.flatnonzero(((x >= lo) & (x <= hi)).all(axis=1))
-            ids, out = [], []
-            for a, e in zip(np.searchsorted(inside, edge[:-1]), np.searchsorted(inside, edge[1:])):
-                if e > a:
-                    some = inside[a:e]
-                    got = some[frontier(list(x[some].T))]
-                    ids += place[got].tolist()
-                    out += x[got].tolist()
-            if ids:
-                yield pa.RecordBatch.from_arrays([pa.array([i] * len(ids), pa.int64()), pa.array(ids, pa.int64()), pa.array(out, pa.list_(pa.float64()))], ["query_id", "place", "x"])
-
-    del d
-    ship(b.df.sparkSession)
+            inside = np.ones(len(place), bool)
+            for c, u, v in zip(cols, lo, hi):
+                inside &= (c >= u) & (c <= v)
+            at = np.flatnonzero(inside)
+            if len(at):
+                at = at[grouped_frontier(place[at], x[at])]
+                ends = pa.array(np.arange(len(at) + 1, dtype=np.int32) * x.shape[1])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), i)), pa.array(place[at]), pa.ListArray.from_arrays(ends, pa.array(x[at].ravel()))], ["query_id", "place", "x"])
+
+    def run(batches: Iterator) -> Iterator:
+        place, x, n = [], [], 0
+        for t in batches:
+            place.append(t.column("place").to_numpy())
+            x.append(np.stack([t.column(c).to_numpy() for c in names], axis=1))
+            n += t.num_rows
+            if n >= hold:
+                yield from block(np.concatenate(place), np.concatenate(x))
+                place, x, n = [], [], 0
+        if n:
+            yield from block(np.concatenate(place), np.concatenate(x))
+
+    parts = parts or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     return rows.repartition(parts, "place").mapInArrow(run, "query_id long, place long, x array<double>")
 
 
@@ -92,7 +117,14 @@ def replay(b: Bound, boxes: list[Box], zones: Zones, methods: tuple[str, ...] =
         if real.any():
             flat_x = t.column("x").combine_chunks().flatten().to_numpy()
             x[real] = flat_x.reshape(-1, d)
-        sets = lambda k: {int(p): x[(kind == k) & (place == p)] for p in np.unique(place[kind == k])}
+
+        def sets(k: str) -> dict[int, np.ndarray]:
+            at = np.flatnonzero(kind == k)
+            at = at[np.argsort(place[at], kind="stable")]
+            p = place[at]
+            edge = np.flatnonzero(np.concatenate([[True], p[1:] != p[:-1], [True]])) if len(p) else []
+            return {int(p[a]): x[at[a:e]] for a, e in zip(edge[:-1], edge[1:])}
+
         out, z = [], sets("z")
         for m in methods:
             if m == "flat":

@@ -92,26 +92,53 @@ def two_dim(r: np.ndarray) -> np.ndarray:
     return np.sort(order[keep])
 
 
+def band(r: np.ndarray, k: int) -> np.ndarray:
+    """Positions of the rows that fewer than ``k`` rows dominate, in the order of rank sums: later rows dominate no earlier one."""
+    left = np.argsort(r.sum(axis=1), kind="stable")
+    kept, size = np.empty(0, np.int64), 256
+    while len(left):
+        head, left = left[:size], left[size:]
+        # the first k dominators of a row are dominated by fewer than k rows, so counting those kept is enough
+        kept = np.concatenate([kept, head[(dominators(r[head], r[kept]) + dominators(r[head], r[head])) < k]])
+        left = left[dominators(r[left], r[kept]) < k]
+        size = min(2 * size, 2048)
+    return np.sort(kept)
+
+
+def dominators(x: np.ndarray, s: np.ndarray) -> np.ndarray:
+    """How many rows of ``s`` dominate each row of ``x``."""
+    out = np.zeros(len(x), np.int64)
+    step = max(1, BLOCK // max(1, len(s)))
+    for i in range(0, len(x) if len(s) else 0, step):
+        part = x[i : i + step]
+        no_worse = (s[None] <= part[:, None]).all(axis=2)
+        out[i : i + step] = (no_worse & (s[None] < part[:, None]).any(axis=2)).sum(axis=1)
+    return out
+
+
 KERNELS: dict[str, Callable[[np.ndarray], np.ndarray]] = {"sfs": sfs, "bnl": bnl, "dnc": dnc, "two_dim": two_dim}
 
 
-def frontier(columns: list[np.ndarray], local: str = "sfs", known: list[np.ndarray] | None = None) -> np.ndarray:
+Kernel = Callable[[np.ndarray], np.ndarray]
+
+
+def frontier(columns: list[np.ndarray], local: str | Kernel = "sfs", known: list[np.ndarray] | None = None) -> np.ndarray:
     """Positions of the tuples that neither each other nor ``known`` tuples dominate."""
-    n = len(columns[0])
+    n, kernel = len(columns[0]), KERNELS[local] if isinstance(local, str) else local
     if not n:
         return np.empty(0, np.int64)
     if known is None or not len(known[0]):
-        return KERNELS[local](ranked(columns))
+        return kernel(ranked(columns))
     r = ranked([np.concatenate([a, b.astype(a.dtype)]) for a, b in zip(columns, known)])
     open_ = np.flatnonzero(~dominated_by(r[:n], r[n:]))
-    return open_[KERNELS[local](r[:n][open_])]
+    return open_[kernel(r[:n][open_])]
 
 
 def schema_of(df) -> str:
     return ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
 
 
-def local_frontiers(d: int, key: str | None = None, local: str = "sfs", known: list[np.ndarray] | None = None, boxes: Callable | None = None, batch_rows: int = 50_000) -> Callable[[Iterator], Iterator]:
+def local_frontiers(d: int, key: str | None = None, local: str | Kernel = "sfs", known: list[np.ndarray] | None = None, boxes: Callable | None = None, batch_rows: int = 50_000) -> Callable[[Iterator], Iterator]:
     """A mapInArrow function: the frontier of the partition, or of each value of ``key`` in it.
 
     Only survivors are held, and are reduced again whenever as many new rows have come in. ``boxes`` may

@@ -27,8 +27,8 @@ def _same(x: np.ndarray, result: np.ndarray) -> int:
     """How many rows of ``x`` are not among those of ``result``."""
     if not len(x):
         return 0
-    known = {r.tobytes() for r in np.ascontiguousarray(result, np.float64) + 0.0}
-    return sum(r.tobytes() not in known for r in np.ascontiguousarray(x, np.float64) + 0.0)
+    whole = lambda v: (np.ascontiguousarray(v, np.float64) + 0.0).view(f"V{8 * v.shape[1]}").ravel()
+    return int((~np.isin(whole(x), whole(result))).sum())
 
 
 def replay_ordered(points: dict[int, np.ndarray], lo, hi, zones: Zones, mode: str = "waves", prune: bool = True, shared: bool = False) -> tuple[list[tuple], np.ndarray]:

@@ -6,19 +6,21 @@ of the frame. Equal rows are all returned. See ``functions.prefs.bind`` for null
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.prefs import Bound, Pref, bind, d_cols, expected_size, orient_value, parse_prefs
 from ..plans.region import Recursion, Region, ZoneOrder, corner_dominated
-from ..plans.space import Bounds, GridZones, HalvingZones, QuantileZones, Zones
+from ..plans.space import Bounds, GridZones, HalvingZones, QuantileZones, Zones, auto_zones
 from ..runtime import c, cut, ship
-from .local import dominated_by, frontier, local_frontiers, partial_then_total, ranked, schema_of
+from .local import band, dominated_by, frontier, local_frontiers, partial_then_total, ranked, schema_of
 
-#: Bytes of found tuples' dimensions that the driver may hold; beyond, ``bulk`` is the method.
+#: Bytes of found tuples' dimensions that the driver may hold; beyond, ``bulk`` ends the evaluation.
 MAX_DRIVER_FRONTIER = 256 << 20
 
 
@@ -38,15 +40,15 @@ def box_corners(bound: Bound, prefs: list[Pref], box: dict | None) -> tuple[list
     return lo, hi
 
 
-def make_zones(bound: Bound, zones: Zones | str | int | None, n: int = 64, seed: int = 7) -> Zones:
-    """A zone map from a name (grid, halving, quantile), a number of zones, or as it is."""
+def make_zones(bound: Bound, zones: Zones | str | int | None, n: int = 64, seed: int = 7, bounds: Bounds | None = None) -> Zones:
+    """A zone map from a name (grid, halving, quantile), a number of zones, or as it is; without ``bounds`` they take a scan."""
     if isinstance(zones, Zones):
         return zones
     if isinstance(zones, int):
         n, zones = zones, "grid"
     if zones == "quantile":
         return QuantileZones.of(bound, n)
-    b = Bounds.from_df(bound)
+    b = bounds or Bounds.from_df(bound)
     if zones == "halving":
         return HalvingZones(b.lo, b.hi, n, seed)
     return GridZones(b.lo, b.hi, max(1, round(n ** (1 / bound.d))))
@@ -200,15 +202,64 @@ def treecast(df: DataFrame, prefs: str | list[Pref], box: dict | None = None, zo
     return _plain(b, out.drop("__zone").coalesce(1).mapInArrow(local_frontiers(b.d, None, local), schema_of(b.df)))
 
 
+# -- one pass -----------------------------------------------------------------------------------------------------
+
+
+def seed_tuples(b: Bound, rows: int = 2000) -> list[np.ndarray]:
+    """The frontier of the first rows that a scan meets: real tuples, so whatever they dominate is out. A pruning aid only, and no pass over the table."""
+    few = b.df.select(*d_cols(b.d)).limit(rows).toPandas()
+    cols = [few[n].to_numpy() for n in few.columns]
+    return [x[frontier(cols)] for x in cols] if len(few) else cols
+
+
+def survivors(b: Bound, local: str = "sfs", known: list[np.ndarray] | None = None, rows_a_part: int = 50_000) -> tuple[Bound, Bounds, int]:
+    """The one pass over a table: each partition's own frontier, checkpointed, with the bounds of all rows seen and the number kept.
+
+    A row that a row of its partition dominates is in no result, whatever zones come after.
+    """
+    seen, names = Observation(), d_cols(b.d)
+    ends = [f(n).alias(f"{f.__name__}{j}") for j, n in enumerate(names) for f in (F.min, F.max)]
+    kept = cut(b.df.observe(seen, F.count("*").alias("n"), *ends).mapInArrow(local_frontiers(b.d, None, local, known), schema_of(b.df)))
+    got, n = seen.get, kept.count()
+    if got["n"]:
+        bounds = Bounds([float(got[f"min{j}"]) for j in range(b.d)], [float(got[f"max{j}"]) for j in range(b.d)], got["n"])
+    else:
+        bounds = Bounds([0.0] * b.d, [1.0] * b.d, 0)
+    return Bound(kept.coalesce(max(1, n // rows_a_part)), b.prefs, b.kinds, b.payload), bounds, n
+
+
 # -- the ordered method -------------------------------------------------------------------------------------------
 
 
-def _run_wave(rows: DataFrame, d: int, todo: list[tuple[str, Region, int]], cells: list[Region], known: list[np.ndarray], local: str) -> DataFrame:
+def raw_ranges(bound: Bound, cells: list[Region]) -> Column:
+    """The hull of some cells as ranges of the raw columns, which reach the scan and its row-group statistics.
+
+    For whole numbers one wider on both sides (max inverts bits, which is the sign changed, less one);
+    ends too far out for a double to be exact are left open, as are other types.
+    """
+    out = F.lit(True)
+    for j, (p, kind) in enumerate(zip(bound.prefs, bound.kinds)):
+        whole = isinstance(kind, (T.IntegerType, T.LongType))
+        if not whole and not isinstance(kind, T.DoubleType):
+            continue
+        lo, hi = min(x.lo[j] for x in cells), max(x.hi[j] for x in cells)
+        if p.sense == "max":
+            lo, hi = -hi, -lo
+        far = 2.0**52 if whole else 1e300
+        if abs(lo) < far:
+            out = out & (c(p.col) >= F.lit(math.floor(lo) - 1 if whole else lo))
+        if abs(hi) < far:
+            out = out & (c(p.col) <= F.lit(math.ceil(hi) + 1 if whole else hi))
+    return out
+
+
+def _run_wave(rows: DataFrame, bound: Bound, todo: list[tuple[str, Region, int]], cells: list[Region], known: list[np.ndarray], local: str, single: bool) -> DataFrame:
     """One Spark job: the frontier of every ready cell against what is known. Adds __cell, a number into ``todo``."""
     by_zone: dict[int, list[int]] = {}
     for k, (_, _, z) in enumerate(todo):
         by_zone.setdefault(z, []).append(k)
-    names = d_cols(d)
+    d, names = bound.d, d_cols(bound.d)
+
     def place(t):
         import pyarrow as pa
 
@@ -235,44 +286,65 @@ def _run_wave(rows: DataFrame, d: int, todo: list[tuple[str, Region, int]], cell
         return local_frontiers(d, "__cell", local, known if len(known[0]) else None)(placed())
 
     spec = schema_of(rows) + ", __cell long"
-    # the zones of a wave reach the scan as a filter on the stored zone column of a zoned layout
-    some = rows.where(F.col("__zone").isin([int(z) for z in by_zone]))
+    # the wave's zones reach the scan of a zoned layout as a filter on its zone column, their hull as ranges of raw columns
+    some = rows.where(F.col("__zone").isin([int(z) for z in by_zone]) & raw_ranges(bound, cells))
     out = some.mapInArrow(first, spec)
+    if single:
+        return out
     parts = min(len(todo), max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
     return out.repartition(parts, "__cell").mapInArrow(local_frontiers(d, "__cell", local), spec)
 
 
-def steps(df: DataFrame, prefs: str | list[Pref], box: dict | None = None, zones: Zones | str | int | None = None, mode: str = "waves", local: str = "sfs", prune: bool = True, shared: bool = True, n: int = 64, evaluation: list | None = None) -> Iterator[DataFrame]:
+def steps(df: DataFrame, prefs: str | list[Pref], box: dict | None = None, zones: Zones | str | int | None = None, mode: str = "waves", local: str = "sfs", prune: bool = True, shared: bool = True, n: int = 64, evaluation: list | None = None, most_held: int = MAX_DRIVER_FRONTIER) -> Iterator[DataFrame]:
     """The ordered method, progressively: each frame has final rows only, with __step and __zone.
 
     ``mode`` waves follows the recursive regions; zone_order takes each zone as soon as all zones that can
-    dominate it are done. A wave is one Spark job over the zones of an antichain; rows of zones whose
-    corner a known tuple dominates are never read. ``shared`` hands every wave all tuples found so far, else
-    what its predecessors have sent. The evaluation (events, points) is appended to ``evaluation``.
+    dominate it are done. A wave is one Spark job over the zones of an antichain. In a zoned layout
+    (column __zone) a wave's scan opens its own zones only, so zones whose corner a known tuple dominates are
+    never read. Any other table is read once: its partitions' frontiers are kept, and the waves run over them.
+    ``shared`` lets a wave skip by all tuples found so far, and filter by them; else by what its predecessors have
+    sent. The evaluation (events, points) is appended to ``evaluation``. When the tuples found outgrow
+    ``most_held`` bytes on the driver, what is left comes in one last step by :func:`bulk`.
     """
     b = bind(df, prefs, box)
     ship(df.sparkSession)
-    zones = make_zones(b, zones, n)
     lo, hi = box_corners(b, b.prefs, box)
+    names = d_cols(b.d)
+    if "__zone" in b.df.columns:
+        zones, rows, single = make_zones(b, zones, n), b.df, False
+    else:
+        b, bounds, _ = survivors(b, local)
+        zones = make_zones(b, zones, n, bounds=bounds)
+        rows = zones.with_zone(b)
+        single = b.df.rdd.getNumPartitions() == 1
     run = ZoneOrder(lo, hi, zones, prune) if mode == "zone_order" else Recursion(lo, hi, zones, prune, shared)
     if evaluation is not None:
         evaluation.append(run)
-    rows = zones.with_zone(b) if "__zone" not in b.df.columns else b.df
-    names = d_cols(b.d)
-    step, held = 0, [np.empty(0) for _ in names]
+    step, held, emitted = 0, [np.empty(0) for _ in names], []
     while todo := run.ready():
-        # every tuple found is final, so all of them may filter, whatever messages would have carried
-        out = cut(_run_wave(rows, b.d, todo, [run.cell(r, z) for _, r, z in todo], held, local))
+        # with shared=False a region filters by the tuples that messages have brought to every region of its wave
+        known = held
+        if not shared and mode != "zone_order":
+            sent = set.intersection(*[set(run.upstream(path).tolist()) for path, _, _ in todo])
+            known = [x[sorted(sent)] for x in held]
+        out = _run_wave(rows, b, todo, [run.cell(r, z) for _, r, z in todo], known, local, single)
+        out = out if single else cut(out)  # over one checkpointed partition a wave is cheap to repeat
         found = out.select("__cell", *names).toPandas()
         cell, new = found["__cell"].to_numpy(), [found[n].to_numpy() for n in names]
-        held = [np.concatenate([x.astype(y.dtype), y]) for x, y in zip(held, new)]
-        if len(held[0]) * b.d * 8 > MAX_DRIVER_FRONTIER:
-            raise MemoryError("the frontier outgrows the driver; use method='bulk'")
+        order = np.concatenate([np.flatnonzero(cell == k) for k in range(len(todo))]) if len(cell) else np.empty(0, int)
+        held = [np.concatenate([x.astype(y.dtype), y[order]]) for x, y in zip(held, new)]  # numbered as run numbers them
         points = np.stack([x.astype(np.float64) for x in new], axis=1)
         for k, (path, _, _) in enumerate(todo):
             run.report(path, points[cell == k])
         step += 1
+        emitted.append(out.select(*names))
         yield out.select(*[c(x) for x in b.payload], F.lit(step).alias("__step"), F.col("__zone"))
+        if len(held[0]) * b.d * 8 > most_held:
+            rest = _finish(rows, b, zones, local)
+            for part in emitted:  # equal tuples come out in one step, so a step's tuples are out with all their equals
+                rest = rest.join(part.distinct(), names, "left_anti")
+            yield rest.select(*[c(x) for x in b.payload], F.lit(step + 1).alias("__step"), F.col("__zone"))
+            return
 
 
 def ordered(df: DataFrame, prefs: str | list[Pref], box: dict | None = None, zones: Zones | str | int | None = None, **options) -> DataFrame:
@@ -297,83 +369,116 @@ def first_k(df: DataFrame, prefs: str | list[Pref], k: int, box: dict | None = N
 # -- bulk ---------------------------------------------------------------------------------------------------------
 
 
-def seed_tuples(b: Bound, rows: int = 2000) -> np.ndarray:
-    """The frontier of a bounded sample: real tuples, so whatever they dominate is out. A pruning aid only."""
-    few = b.df.select(*d_cols(b.d)).orderBy(F.xxhash64(*d_cols(b.d))).limit(rows).toPandas()
-    cols = [few[n].to_numpy() for n in few.columns]
-    return [x[frontier(cols)] for x in cols] if len(few) else cols
-
+def bulk(df: DataFrame, prefs: str | list[Pref], box: dict | None = None, zones: Zones | str | int | None = None, local: str = "sfs", order: bool = True, n: int | None = None, most_broadcast: int = 64 << 20, seed_rows: int = 2000) -> DataFrame:
+    """The form for very large tables: one pass over them, few jobs, not progressive.
 
-def bulk(df: DataFrame, prefs: str | list[Pref], box: dict | None = None, zones: Zones | str | int | None = None, local: str = "sfs", order: bool = True, n: int = 64, most_broadcast: int = 64 << 20, seed_rows: int = 2000) -> DataFrame:
-    """The form for very large tables: few jobs, not progressive.
-
-    Zone corners and counts in one aggregate; zones whose low corner another zone's high corner or a
-    seed tuple dominates are dropped; partial frontiers of the rest in one job; then each candidate is held
-    against the candidates of zones that can dominate its own. Those travel as a broadcast if they fit
-    ``most_broadcast`` bytes, else each zone is joined with the zones before it. ``order=False`` leaves
-    the cross-check to one merge in the end.
+    Each partition's frontier, without what the frontier of the first ``seed_rows`` rows dominates, is
+    checkpointed; the rest works on these candidates. Zones whose low corner another zone's high corner
+    dominates are dropped, every zone left is reduced to its own frontier, and each candidate is held against
+    the candidates of zones that can dominate its own. Those travel as a broadcast if they fit ``most_broadcast``
+    bytes; beyond, blocks of zones of that size are compared two by two. ``order=False`` leaves the cross-check to
+    one merge in the end. ``n`` zones, by default as many as the candidates' bytes ask for.
     """
     b = bind(df, prefs, box)
     ship(df.sparkSession)
-    names = d_cols(b.d)
     seeds = seed_tuples(b, seed_rows)
-    zones = make_zones(b, zones, n)
-    rows = zones.with_zone(b)
-    stats = rows.groupBy("__zone").agg(F.count("*").alias("n"), *[f(x).cast("double") for x in names for f in (F.min, F.max)]).collect()  # a row a zone
+    b, bounds, kept = survivors(b, local, seeds if len(seeds[0]) else None)
+    zones = make_zones(b, zones, n or max(2**b.d, auto_zones(kept * b.d * 8, 8 << 20)), bounds=bounds)
+    return _plain(b, _finish(zones.with_zone(b), b, zones, local, order, most_broadcast))
+
+
+def _finish(rows: DataFrame, b: Bound, zones: Zones, local: str, order: bool = True, most_broadcast: int = 64 << 20) -> DataFrame:
+    """The frontier of zoned rows: corners, each zone's own frontier, then the check across zones."""
+    names, spark = d_cols(b.d), rows.sparkSession
+    stats = rows.groupBy("__zone").agg(*[f(x).cast("double") for x in names for f in (F.min, F.max)]).collect()  # a row a zone
     if not stats:
-        return _plain(b, b.df.limit(0))
+        return rows.limit(0)
     ids = np.array([r[0] for r in stats])
-    low = np.array([[r[2 + 2 * j] for j in range(b.d)] for r in stats])
-    high = np.array([[r[3 + 2 * j] for j in range(b.d)] for r in stats])
-    known = np.stack([np.asarray(x, dtype=np.float64) for x in seeds], axis=1) if len(seeds[0]) else np.empty((0, b.d))
-    witness = np.concatenate([high, known])
-    alive = np.array([not corner_dominated(witness, x) for x in low])
+    low = np.array([[r[1 + 2 * j] for j in range(b.d)] for r in stats])
+    high = np.array([[r[2 + 2 * j] for j in range(b.d)] for r in stats])
+    alive = np.array([not corner_dominated(high, x) for x in low])
     ids, low, high = ids[alive], low[alive], high[alive]
     spec = schema_of(rows)
-    some = rows.where(F.col("__zone").isin([int(z) for z in ids]))
-    candidates = some.mapInArrow(local_frontiers(b.d, "__zone", local, seeds if len(seeds[0]) else None), spec)
-    shuffles = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    candidates = cut(candidates.repartition(min(shuffles, len(ids)), "__zone").mapInArrow(local_frontiers(b.d, "__zone", local), spec))
+    candidates = rows.where(F.col("__zone").isin([int(z) for z in ids]))
+    if rows.rdd.getNumPartitions() > 1:
+        candidates = candidates.mapInArrow(local_frontiers(b.d, "__zone", local), spec)
+        shuffles = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+        candidates = candidates.repartition(min(shuffles, len(ids)), "__zone")
+    candidates = cut(candidates.mapInArrow(local_frontiers(b.d, "__zone", local), spec))
     if not order:
-        return _plain(b, candidates.drop("__zone").coalesce(1).mapInArrow(local_frontiers(b.d, None, local), schema_of(b.df)))
-    before = {int(z): [int(y) for y, l in zip(ids, low) if y != z and (l <= h).all()] for z, h in zip(ids, high)}
-    size = candidates.count() * b.d * 8
-    if size <= most_broadcast:
-        got = candidates.select("__zone", *names).toPandas()
-        zone_of, cols = got["__zone"].to_numpy(), [got[x].to_numpy() for x in names]
-
-        def check(batches: Iterator) -> Iterator:
-            import pyarrow as pa
-
-            for t in batches:
-                zone = t.column("__zone").to_numpy()
-                mine = [t.column(x).to_numpy() for x in names]
-                keep = np.ones(t.num_rows, bool)
-                for z in np.unique(zone):
-                    at, ups = np.flatnonzero(zone == z), np.flatnonzero(np.isin(zone_of, before[int(z)]))
-                    if len(ups):
-                        r = ranked([np.concatenate([m[at], x[ups]]) for m, x in zip(mine, cols)])
-                        keep[at] = ~dominated_by(r[: len(at)], r[len(at) :])
-                yield t.filter(pa.array(keep))
-
-        return _plain(b, candidates.mapInArrow(check, spec))
-    edges = df.sparkSession.createDataFrame([(z, y) for y, zs in before.items() for z in zs], "__zone long, __to long")
-    upstream = cut(candidates.select("__zone", *names).join(edges, "__zone").select(F.col("__to").alias("__zone"), *names))
-
-    both = candidates.withColumn("__up", F.lit(False)).unionByName(upstream.withColumn("__up", F.lit(True)), allowMissingColumns=True)
-
-    def pair(rows):
+        return candidates.coalesce(1).mapInArrow(local_frontiers(b.d, None, local), spec)
+    counts = {r[0]: r[1] for r in candidates.groupBy("__zone").count().collect()}  # a row a zone
+    if sum(counts.values()) * b.d * 8 <= most_broadcast:
+        return _check_by_broadcast(candidates, names, ids, low, high, spec)
+    return _check_by_blocks(candidates, names, ids, low, high, counts, max(1, most_broadcast // (8 * b.d)), spec)
+
+
+def _check_by_broadcast(candidates: DataFrame, names: list[str], ids: np.ndarray, low: np.ndarray, high: np.ndarray, spec: str) -> DataFrame:
+    got = candidates.select("__zone", *names).toPandas()
+    zone_of, cols = got["__zone"].to_numpy(), [got[x].to_numpy() for x in names]
+    place = {int(z): i for i, z in enumerate(ids)}
+
+    def check(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for t in batches:
+            zone = t.column("__zone").to_numpy()
+            mine = [t.column(x).to_numpy() for x in names]
+            keep = np.ones(t.num_rows, bool)
+            for z in np.unique(zone):
+                before = ids[(low <= high[place[int(z)]]).all(axis=1) & (ids != z)]
+                at, ups = np.flatnonzero(zone == z), np.flatnonzero(np.isin(zone_of, before))
+                if len(ups):
+                    r = ranked([np.concatenate([m[at], x[ups]]) for m, x in zip(mine, cols)])
+                    keep[at] = ~dominated_by(r[: len(at)], r[len(at) :])
+            yield t.filter(pa.array(keep))
+
+    return candidates.mapInArrow(check, spec)
+
+
+def _check_by_blocks(candidates: DataFrame, names: list[str], ids: np.ndarray, low: np.ndarray, high: np.ndarray, counts: dict[int, int], most: int, spec: str) -> DataFrame:
+    """Zones in blocks of at most ``most`` rows (a larger zone in blocks of its own); a task holds two blocks.
+
+    A row travels to the blocks that hold possible dominators, or victims, of its own block: as many copies
+    as there are blocks at most, not as many as zones.
+    """
+    spark = candidates.sparkSession
+    blocks, spread, held = [], [], most + 1  # blocks: (low corner, high corner, zone or -1 for several)
+    for i in np.argsort(ids):
+        z, k = int(ids[i]), counts.get(int(ids[i]), 0)
+        ways = -(-k // most)
+        if ways > 1:
+            spread.append((z, len(blocks), ways))
+            blocks += [(low[i], high[i], z)] * ways
+            held = most + 1
+        elif k:
+            if held + k > most:
+                blocks.append((low[i], high[i], -1))
+                held = 0
+            a, e, _ = blocks[-1]
+            blocks[-1] = (np.minimum(a, low[i]), np.maximum(e, high[i]), -1)
+            spread.append((z, len(blocks) - 1, 1))
+            held += k
+    able = [(i, j) for i, x in enumerate(blocks) for j, y in enumerate(blocks) if (x[0] <= y[1]).all() and (x[2] < 0 or x[2] != y[2])]  # i may dominate in j
+    where = F.broadcast(spark.createDataFrame(spread, "__zone long, __first long, __ways long"))  # a row a zone
+    pairs = F.broadcast(spark.createDataFrame([(i, i, j, True) for i, j in able] + [(j, i, j, False) for i, j in able], "__block long, __from long, __into long, __up boolean"))
+    rows = candidates.withColumn("__row", F.monotonically_increasing_id())
+    placed = rows.select("__row", "__zone", *names).join(where, "__zone").withColumn("__block", F.col("__first") + F.pmod(F.xxhash64("__row"), F.col("__ways")))
+
+    def pair(t):
         import pyarrow as pa
         import pyarrow.compute as pc
 
-        up = rows.column("__up")
-        left, right = rows.filter(pc.invert(up)).drop_columns(["__up"]), rows.filter(up)
-        mine = [left.column(x).to_numpy() for x in names]
-        ups = [right.column(x).to_numpy() for x in names]
-        r = ranked([np.concatenate(p) for p in zip(mine, ups)])
-        return left.filter(pa.array(~dominated_by(r[: left.num_rows], r[left.num_rows :])))
+        up = t.column("__up")
+        left, right = t.filter(pc.invert(up)), t.filter(up)
+        r = ranked([np.concatenate([left.column(x).to_numpy(), right.column(x).to_numpy()]) for x in names])
+        beaten = np.zeros(left.num_rows, bool)
+        if left.num_rows and right.num_rows:
+            beaten = dominated_by(r[: left.num_rows], r[left.num_rows :])
+        return left.filter(pa.array(beaten)).select(["__row"])
 
-    return _plain(b, both.groupBy("__zone").applyInArrow(pair, spec))
+    beaten = placed.drop("__zone", "__first", "__ways").join(pairs, "__block").groupBy("__from", "__into").applyInArrow(pair, "__row long").distinct()
+    return rows.join(beaten, "__row", "left_anti").drop("__row")
 
 
 # -- extras -------------------------------------------------------------------------------------------------------
@@ -405,15 +510,23 @@ def dominator_counts(df: DataFrame, prefs: str | list[Pref], box: dict | None =
 
 
 def skyband(df: DataFrame, prefs: str | list[Pref], k: int, box: dict | None = None) -> DataFrame:
-    """Rows that fewer than ``k`` rows dominate."""
-    return dominator_counts(df, prefs, box).where(F.col("n_dominators") < k).drop("n_dominators")
+    """Rows that fewer than ``k`` rows dominate.
+
+    Each partition keeps the rows that fewer than ``k`` of its own dominate, and the rows kept are held against
+    each other in one task: a row that k rows dominate has k dominators among the rows that stay.
+    """
+    b = bind(df, prefs, box)
+    ship(df.sparkSession)
+    kernel = lambda r: band(r, k)
+    spec = schema_of(b.df)
+    return _plain(b, b.df.mapInArrow(local_frontiers(b.d, None, kernel), spec).coalesce(1).mapInArrow(local_frontiers(b.d, None, kernel), spec))
 
 
 def layers(df: DataFrame, prefs: str | list[Pref], k: int) -> DataFrame:
     """The first ``k`` layers: the frontier, the frontier of the rest, and so on, numbered from 1."""
     left, out = cut(df), None
     for i in range(1, k + 1):
-        top = cut(skyline(left, prefs, method="central"))
+        top = cut(skyline(left, prefs, method="partial"))
         names = [p.col for p in parse_prefs(prefs)]
         left = cut(left.join(top.select(*names).distinct(), names, "left_anti"))
         part = top.withColumn("layer", F.lit(i))

@@ -240,48 +240,54 @@ class ZoneOrder:
         self.points = np.empty((0, len(lo)))
         self.events: list[tuple] = []
         self.ids = zones.overlap(lo, hi)
-        zl, zh = np.array([zones.zones[i].lo for i in self.ids]), np.array([zones.zones[i].hi for i in self.ids])
-        before = (zl[:, None] < zh[None]).all(axis=2)  # [m, z]: m can dominate in z
-        np.fill_diagonal(before, False)
-        self.before, self.left = before, before.sum(axis=0)
-        self.state = np.zeros(len(self.ids), int)  # 0 waits, 1 runs, 2 done
+        self.place = {z: i for i, z in enumerate(self.ids)}
+        before = zones.before(self.ids)
+        self.after: list[list[int]] = [[] for _ in self.ids]
+        for i, some in enumerate(before):
+            for m in some:
+                self.after[m].append(i)
+        self.left = [len(x) for x in before]
+        self.queue: deque[int] = deque(i for i, n in enumerate(self.left) if not n)
+        self.running = self.finished = 0
 
     @property
     def done(self) -> bool:
-        return bool((self.state == 2).all())
+        return self.finished == len(self.ids)
 
     def ready(self) -> list[tuple[str, Region, int]]:
         out = []
-        while True:
-            now = np.flatnonzero((self.state == 0) & (self.left == 0))
-            if not len(now):
-                if not out and not self.done and not (self.state == 1).any():
-                    raise ValueError("zones depend on each other in a circle; use the recursion")
-                return out
-            for i in now:
-                z = self.zones.zones[self.ids[i]]
-                lo = tuple(max(a, b) for a, b in zip(z.lo, self.box.lo))
-                hi = tuple(min(a, b) for a, b in zip(z.hi, self.box.hi))
-                cell = Region(lo, hi, tuple(h == b and (a > b or a == float("inf")) for h, a, b in zip(hi, z.hi, self.box.hi)), str(z.zone_id))
-                if self.prune and corner_dominated(self.points, lo):
-                    self.events.append(("skip", z.zone_id, z.zone_id, cell.code, cell.code, 0, 0))
-                    self._finish(i)
-                else:
-                    self.state[i] = 1
-                    out.append((cell.code, cell, z.zone_id))
+        while self.queue:
+            i = self.queue.popleft()
+            z = self.zones.zones[self.ids[i]]
+            lo = tuple(max(a, b) for a, b in zip(z.lo, self.box.lo))
+            hi = tuple(min(a, b) for a, b in zip(z.hi, self.box.hi))
+            cell = Region(lo, hi, tuple(h == b and (a > b or a == float("inf")) for h, a, b in zip(hi, z.hi, self.box.hi)), str(z.zone_id))
+            if self.prune and corner_dominated(self.points, lo):
+                self.events.append(("skip", z.zone_id, z.zone_id, cell.code, cell.code, 0, 0))
+                self._finish(i)
+            else:
+                self.running += 1
+                out.append((cell.code, cell, z.zone_id))
+        if not out and not self.done and not self.running:
+            raise ValueError("zones depend on each other in a circle; use the recursion")
+        return out
 
     def cell(self, region: Region, zone: int) -> Region:
         return region
 
     def _finish(self, i: int) -> None:
-        self.state[i] = 2
-        self.left = self.left - self.before[i]
+        self.finished += 1
+        for k in self.after[i]:
+            self.left[k] -= 1
+            if not self.left[k]:
+                self.queue.append(k)
 
     def report(self, path: str, rows: np.ndarray) -> None:
         first = len(self.points)
         self.points = np.concatenate([self.points, rows.reshape(-1, self.points.shape[1])])
         self.events.append(("local", int(path), int(path), path, path, len(rows), ((1 << len(rows)) - 1) << first))
-        self._finish(self.ids.index(int(path)))
+        self.running -= 1
+        self._finish(self.place[int(path)])
 
 
 def plan_table(spark, region: Region, zones: Zones):

@@ -40,6 +40,16 @@ class Zones:
         """Zones that meet the closed box."""
         return [z.zone_id for z in self.zones if all(a <= h and l < b for a, b, l, h in zip(z.lo, z.hi, lo, hi))]
 
+    def before(self, ids: list[int]) -> list[list[int]]:
+        """For each of ``ids`` the places in ``ids`` of the other zones that can hold a dominator of one of its points."""
+        lo, hi = np.array([self.zones[i].lo for i in ids]), np.array([self.zones[i].hi for i in ids])
+        out = []
+        for k in range(len(ids)):
+            hit = (lo < hi[k]).all(axis=1)
+            hit[k] = False
+            out.append(np.flatnonzero(hit).tolist())
+        return out
+
     def neighbours(self) -> dict[int, list[int]]:
         """Zones that share a face."""
         lo, hi = np.array([z.lo for z in self.zones]), np.array([z.hi for z in self.zones])
@@ -85,6 +95,19 @@ class GridZones(Zones):
     def find(self, point) -> int:
         return sum(bisect_right(x, p) * k for x, p, k in zip(self.sorted_cuts, point, self.strides))
 
+    def overlap(self, lo, hi) -> list[int]:
+        """By ranges of cells an axis: no look at the other zones."""
+        ids = [0]
+        for x, a, b, k in reversed(list(zip(self.sorted_cuts, lo, hi, self.strides))):
+            # a zone meets the box when it starts at or before the high end and ends after the low one
+            ids = [i + c * k for i in ids for c in range(bisect_right(x, a), bisect_right(x, b) + 1)]
+        return ids
+
+    def before(self, ids: list[int]) -> list[list[int]]:
+        """For each of ``ids`` (a box's zones) the places in ``ids`` of the zones right before it, one step back on one axis."""
+        at = {z: i for i, z in enumerate(ids)}
+        return [[at[z - k] for k in self.strides if z // k % self.g and z - k in at] for z in ids]
+
     def assign(self, x: np.ndarray) -> np.ndarray:
         return sum((np.searchsorted(c, x[:, j], side="right") * self.g**j for j, c in enumerate(self.cuts)), np.zeros(len(x), np.int64))
 
@@ -283,6 +306,6 @@ class Bounds:
         return (x - lo) / np.where(hi > lo, hi - lo, 1)
 
 
-def auto_zones(total_bytes: int) -> int:
-    """Zones of about 256 MB, at most 10,000."""
-    return max(1, min(10_000, total_bytes // (256 << 20)))
+def auto_zones(total_bytes: int, each: int = 256 << 20) -> int:
+    """Zones of about ``each`` bytes, at most 10,000."""
+    return max(1, min(10_000, total_bytes // each))
