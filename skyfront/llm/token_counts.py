@@ -5,12 +5,14 @@ tokenizer's pre-tokens) start, now or one character back: the split pattern as a
 states. A stream of texts is cut into chunks of equal length; each chunk is turned into its map from
 entry state to exit state, all chunks in step, the maps are composed by a parallel prefix scan, and
 with every chunk's entry state known the marks are emitted, again all chunks in step. The second
-transducer is a lexicon from words to emitted-token counts, the emission on the last transition,
-compiled as words turn up: merges never cross words, so a text's count is the sum over its words.
+transducer (:mod:`.automaton`) reads the bytes of words, each transition annotated with the tokens it emits;
+a word start is its reset, so all words of a batch run in step. Merges never cross words, so a text's
+count is the sum over its words.
 """
 
 from __future__ import annotations
 
+import json
 import unicodedata
 from collections.abc import Iterator
 from functools import lru_cache
@@ -20,8 +22,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import ship, without
+from .automaton import Transducer
 from .common import text_of
-from .word_ids import spelled
 
 END, LETTER, STMD, RV, ELL, EE, NUMBER, SPACE, BLANK, APOSTROPHE, OTHER = range(11)
 #: States: between words; in letters, numbers, other marks; one blank, one space, more ending in a blank,
@@ -121,14 +123,10 @@ def word_starts(classes: np.ndarray, chunk: int = CHUNK) -> np.ndarray:
 class TokenCounter:
     """Counts as the library gives them for a byte-level vocabulary file, special strings included."""
 
-    def __init__(self, path: str, most: int = 1_000_000):
-        from tokenizers import Tokenizer
-
-        tokenizer = Tokenizer.from_file(path)
-        self.merge = tokenizer.model.tokenize
-        self.special = [t.content for t in tokenizer.get_added_tokens_decoder().values()]
-        self.lexicon: dict[str, int] = {}
-        self.most = most
+    def __init__(self, path: str, most_states: int = 120_000):
+        with open(path, encoding="utf-8") as f:
+            self.special = [t["content"] for t in json.load(f)["added_tokens"]]
+        self.words = Transducer(path, most_states)
 
     def count(self, texts: list[str]) -> np.ndarray:
         parts, owner, extra = [], [], np.zeros(len(texts), np.int64)
@@ -147,19 +145,15 @@ class TokenCounter:
         ends = np.cumsum(sizes) - 1
         classes[ends] = END
         starts = word_starts(classes)
+        if not len(starts):
+            return extra
         which = np.searchsorted(ends, starts)
-        stops = np.append(starts[1:], len(stream))
-        stops = np.minimum(stops, ends[which]) if len(starts) else stops[:0]
-        words = [stream[a:b] for a, b in zip(starts.tolist(), stops.tolist())]
-        known = self.lexicon
-        new = {w for w in words if w not in known}
-        if len(known) + len(new) > self.most:
-            known.clear()
-            new = set(words)
-        for w in new:
-            known[w] = len(self.merge(spelled(w)))
-        counts = np.fromiter(map(known.__getitem__, words), np.int64, len(words))
-        totals = np.bincount(which, weights=counts, minlength=len(parts)) if len(words) else np.zeros(len(parts))
+        stops = np.minimum(np.append(starts[1:], len(codes)), ends[which])
+        # every word start sets the second transducer back to its first state: pieces that begin there need no composing
+        width = np.ones(len(codes), np.int8) + (codes >= 0x80) + (codes >= 0x800) + (codes >= 0x10000)
+        place = np.concatenate([[0], np.cumsum(width, dtype=np.int64)])
+        tokens = self.words.follow(np.frombuffer(stream.encode("utf-8", "surrogatepass"), np.uint8), place[starts], place[stops])
+        totals = np.bincount(which, weights=tokens, minlength=len(parts))
         np.add.at(extra, np.array(owner), totals.astype(np.int64))
         return extra
 
@@ -188,7 +182,7 @@ def count_tokens(df: DataFrame, tokenizer_path: str, text_col: str = "text", lim
             for t in texts:
                 some.append(t.as_py() or "")
                 held += len(some[-1])
-                if held > 2_000_000:
+                if held > 1_000_000:
                     out.append(counter(tokenizer_path).count(some))
                     some, held = [], 0
             if some:

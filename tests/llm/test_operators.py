@@ -8,7 +8,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from skyfront.llm import common, exact_dedup, language_id, near_copies, packing, pieces_codec, sharding, simhash, token_counts, toxicity, url_filter, vector_dedup
+from skyfront.llm import automaton, common, exact_dedup, language_id, near_copies, packing, pieces_codec, sharding, simhash, token_counts, toxicity, url_filter, vector_dedup
 from skyfront.llm.queries import queries, tokenizer_file
 from skyfront.llm.word_ids import WordIds
 
@@ -363,6 +363,18 @@ def test_token_counts_equal_the_library(spark, texts):
     assert out.count() == 2 * len(ODD) and out.where("text is null").first()["n_tokens"] == 0
 
 
+def test_transitions_emit_what_merging_gives():
+    """Every prefix of random byte strings: the changes along the path add up to the number of merged tokens."""
+    machine = automaton.Transducer(tokenizer_file("byte_bpe_50k.json"), most_states=500)
+    rng = random.Random(8)
+    words = [bytes(rng.choice(b" theaionrsl,\xc3\xa9\xe6\x97\xa50=-") for _ in range(rng.randrange(1, 40))) for _ in range(400)] + [b"a" * 90, b"ha" * 40, b" " * 50]
+    stream, stops = np.frombuffer(b"".join(words), np.uint8), np.cumsum([len(w) for w in words])
+    starts = np.concatenate([[0], stops[:-1]])
+    for length in (1, 3, 1000):  # the second and third run start after the states were forgotten
+        ends = np.minimum(starts + length, stops)
+        assert machine.follow(stream, starts, ends).tolist() == [len(machine.merges.merge(w[:length])) for w in words]
+
+
 def test_prefix_scan_composes():
     rng = np.random.default_rng(7)
     maps = rng.integers(0, 11, (37, 11))
