@@ -1,21 +1,17 @@
-"""SentencePiece encoding and decoding in batched numpy.
-
-A text is cut before each run of spaces; no piece reaches across such a cut. Distinct words are
-encoded once per worker, words of one length together: rolling hashes of all their substrings probe
-the sorted hashes of the pieces (a hit is verified letter by letter), which gives the score of every
-substring. For a unigram model all words then advance one position at a time, the best score and
-its backpointer being vectorised maxima over the piece lengths. The model file at hand is a BPE
-model, whose ids the best-scoring path does not give; for that kind the same score table is used
-to merge, in each round, every word's best-scoring adjacent pair (the leftmost of equals).
+"""SentencePiece encoding and decoding by batched numpy Viterbi.
+
+A text is cut before each run of spaces; no piece reaches across such a cut. Distinct words are encoded once per
+worker and batch, words of one length advancing together: rolling hashes of all their substrings probe the sorted
+hashes of the pieces (a hit is verified letter by letter), and at every position vectorised maxima over the pieces
+that end there store the backpointers. In a unigram model every piece may follow every other. In a BPE model a piece
+may follow another only if merging the letters of both gives the two back: of all paths that keep to this there is
+one for each word, the one that merging gives.
 """
 
 from __future__ import annotations
 
-import heapq
 import re
-import sys
 import zlib
-from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import c, ship
+from .automaton import LongMap
 from .common import text_of
 
 UNIGRAM, BPE = 1, 2
@@ -71,7 +68,7 @@ def model_type(proto: bytes) -> int:
 
 
 class PieceCodec:
-    def __init__(self, path: str | None = None, proto: bytes | None = None, most: int = 700_000):
+    def __init__(self, path: str | None = None, proto: bytes | None = None, most: int = 200_000):
         from sentencepiece import SentencePieceProcessor
 
         if proto is None:
@@ -99,7 +96,6 @@ class PieceCodec:
         self.maybe = np.zeros(1 << 20, bool)
         self.maybe[self.keys >> np.uint64(44)] = True
         self.floor = self.scores.min() - UNKNOWN_PENALTY
-        self.id_of = dict(zip(text, usable))
         self.score_of = {t: sp.get_score(i) for t, i in zip(text, usable)}
         self.bytes_of = [b""] * n
         for i, t in zip(usable, text):
@@ -108,17 +104,20 @@ class PieceCodec:
             if self.bytes_known:
                 self.bytes_of[i] = bytes([b])
         self.bytes_of[self.unknown] = " ⁇ ".encode()
+        self.size, self.text_of = n, {i: t for i, t in zip(usable, text)}
+        self.pairs = LongMap()
         self.known: dict[str, bytes] = {}
-        self.lossy: set[str] = set()
         self.most = most
 
-    def table(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """For words (rows of equal length) the score and id of each substring [start, length - 1]; -inf and -1 if no piece."""
+    def pieces_in(self, codes: np.ndarray) -> tuple[np.ndarray, ...]:
+        """Pieces in words (rows of equal length): row, start, length, id and score of each, by the place where it ends.
+
+        A letter that is no piece is one as well, of the lowest score, its id lying behind the vocabulary's.
+        """
         rows, n = codes.shape
-        depth = min(self.longest, n)
-        score, piece = np.full((rows, n, depth), -np.inf), np.full((rows, n, depth), -1)
         key = np.zeros((rows, n), np.uint64)
-        for l in range(depth):
+        found = []
+        for l in range(min(self.longest, n)):
             wide = n - l
             key = key[:, :wide] * np.uint64(MULTIPLIER) + codes[:, l:].astype(np.uint64) + np.uint64(1)
             r, s = np.nonzero(self.maybe[key >> np.uint64(44)])
@@ -128,81 +127,79 @@ class PieceCodec:
             r, s, k = r[hit], s[hit], k[hit]
             same = np.all(self.codes[k, : l + 1] == codes[r[:, None], s[:, None] + np.arange(l + 1)], axis=1)
             r, s, k = r[same], s[same], k[same]
-            score[r, s, l], piece[r, s, l] = self.scores[k], self.ids[k]
-        return score, piece
-
-    def viterbi(self, codes: np.ndarray) -> np.ndarray:
-        """[row, end]: the length of the piece that ends there on the best path. Ties go to the longer last piece."""
-        score, _ = self.table(codes)
+            found.append((r, s, np.full(len(r), l + 1), self.ids[k], self.scores[k]))
+            if l == 0:
+                other = np.ones((rows, n), bool)
+                other[r, s] = False
+                r, s = np.nonzero(other)
+                found.append((r, s, np.ones(len(r), np.int64), self.size + codes[r, s].astype(np.int64), np.full(len(r), self.floor)))
+        columns = [np.concatenate(x) for x in zip(*found)]
+        order = np.argsort(columns[1] + columns[2], kind="stable")
+        return tuple(x[order] for x in columns)
+
+    def spelled(self, unit: int) -> str:
+        return self.text_of[unit] if unit < self.size else chr(unit - self.size)
+
+    def merge(self, text: str) -> list[str]:
+        """Pieces of a short text: the best-scoring adjacent pair merges, the leftmost of equals, until none is a piece."""
+        parts, score = list(text), self.score_of
+        while len(parts) > 1:
+            best, at = min((-score.get(a + b, -np.inf), i) for i, (a, b) in enumerate(zip(parts, parts[1:])))
+            if best == np.inf:
+                break
+            parts[at : at + 2] = [parts[at] + parts[at + 1]]
+        return parts
+
+    def may_follow(self, last: np.ndarray, unit: np.ndarray) -> np.ndarray:
+        """Whether each unit may stand behind ``last`` (-1: the word's beginning), by merging, remembered by pair."""
+        key = (last + 1) << 22 | unit
+        got = self.pairs.get(key)
+        missing = np.unique(key[got < 0])
+        if len(missing):
+            if self.pairs.size + len(missing) > 1_000_000:
+                self.pairs = LongMap()
+                missing = np.unique(key)
+            answers = []
+            for k in missing.tolist():
+                before, b = (k >> 22) - 1, self.spelled(k & (1 << 22) - 1)
+                pair = [b] if before < 0 else [self.spelled(before), b]
+                answers.append(self.merge("".join(pair)) == pair)
+            self.pairs.put(missing, np.array(answers, np.int64))
+            got = self.pairs.get(key)
+        return got > 0
+
+    def viterbi(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """[row, end]: length and id of the piece that ends there on the best path. Ties go to the longer last piece."""
         rows, n = codes.shape
-        score[:, :, 0] = np.where(np.isfinite(score[:, :, 0]), score[:, :, 0], self.floor)
+        row, start, length, unit, score = self.pieces_in(codes)
+        edge = np.searchsorted(start + length, np.arange(1, n + 2))
         best, back = np.full((rows, n + 1), -np.inf), np.zeros((rows, n + 1), np.int64)
+        last = np.full((rows, n + 1), -1)
         best[:, 0] = 0
         for end in range(1, n + 1):
-            lengths = np.arange(min(score.shape[2], end), 0, -1)
-            total = best[:, end - lengths] + score[:, end - lengths, lengths - 1]
-            k = total.argmax(axis=1)
-            best[:, end], back[:, end] = total[np.arange(rows), k], lengths[k]
-        return back
-
-    def merged(self, codes: np.ndarray) -> np.ndarray:
-        """[row, start]: where the symbol that starts there ends after all merges, 0 if none starts there."""
-        score, _ = self.table(codes)
-        rows, n = codes.shape
-        stop = np.tile(np.append(np.arange(1, n + 1), n), (rows, 1))
-        live = np.ones((rows, n), bool)
-        todo = np.arange(rows)
-        while len(todo):
-            e = stop[todo]
-            far = np.take_along_axis(e, e[:, :n], axis=1)
-            size = far - np.arange(n)
-            ok = live[todo] & (e[:, :n] < n) & (size <= score.shape[2])
-            value = np.where(ok, score[todo[:, None], np.arange(n), np.minimum(size, score.shape[2]) - 1], -np.inf)
-            k = value.argmax(axis=1)
-            hit = np.isfinite(value[np.arange(len(todo)), k])
-            todo, k, far, e = todo[hit], k[hit], far[hit], e[hit]
-            i = np.arange(len(todo))
-            live[todo, e[i, k]] = False
-            stop[todo, k] = far[i, k]
-        return np.where(live, stop[:, :n], 0)
-
-    def merged_long(self, word: str) -> list[str]:
-        """One long word by a heap of adjacent pairs."""
-        text, after, before = list(word), [*range(1, len(word)), -1], list(range(-1, len(word) - 1))
-        heap: list[tuple[float, int, str]] = []
-
-        def offer(i: int) -> None:
-            j = after[i]
-            if j >= 0 and (s := self.score_of.get(text[i] + text[j])) is not None:
-                heapq.heappush(heap, (-s, i, text[i] + text[j]))
-
-        for i in range(len(text)):
-            offer(i)
-        while heap:
-            _, i, both = heapq.heappop(heap)
-            j = after[i] if text[i] else -1
-            if j < 0 or text[i] + text[j] != both:
-                continue
-            text[i], text[j] = both, ""
-            after[i] = after[j]
-            if after[i] >= 0:
-                before[after[i]] = i
-            offer(i)
-            if before[i] >= 0:
-                offer(before[i])
-        return [t for t in text if t]
-
-    def ids_of(self, symbols: list[str]) -> bytes:
+            some = slice(edge[end - 1], edge[end])
+            r, s, l, u = row[some], start[some], length[some], unit[some]
+            total = best[r, s] + score[some]
+            if self.kind == BPE:
+                total[~self.may_follow(last[r, s], u)] = -np.inf
+            top = np.full(rows, -np.inf)
+            np.maximum.at(top, r, total)
+            hit = np.flatnonzero(np.isfinite(total) & (total == top[r]))  # in order of length: of equals the longest stays
+            best[:, end] = top
+            back[r[hit], end], last[r[hit], end] = l[hit], u[hit]
+        return back, last
+
+    def bytes_of_units(self, units: list[int]) -> bytes:
+        """Ids of a word's pieces, letters that are none spelled in bytes or, without these, unknown."""
         out: list[int] = []
-        for s in symbols:
-            i = self.id_of.get(s)
-            if i is not None:
-                out.append(i)
+        for u in units:
+            if u < self.size:
+                out.append(u)
             elif self.bytes_known:
-                out += [self.byte_ids[b] for b in s.encode()]
+                out += [self.byte_ids[b] for b in chr(u - self.size).encode()]
             elif self.kind != UNIGRAM or not out or out[-1] != self.unknown:
                 out.append(self.unknown)
-        return array("I", out).tobytes() if sys.byteorder == "little" else np.array(out, "<u4").tobytes()
+        return np.array(out, "<u4").tobytes()
 
     def learn(self, words: list[str]) -> None:
         """Encode words given without the space before them."""
@@ -210,32 +207,26 @@ class PieceCodec:
         for w in words:
             by_size.setdefault(len(w) + 1, []).append(w)
         for n, same in by_size.items():
-            if n > 200 and self.kind == BPE:
-                for w in same:
-                    self.keep(w, self.ids_of(self.merged_long("▁" + w.replace(" ", "▁"))))
-                continue
-            step = max(1, 200_000 // (n * min(n, self.longest)))
+            step = max(1, 400_000 // n)
             for k in range(0, len(same), step):
-                some = ["▁" + w.replace(" ", "▁") for w in same[k : k + step]]
-                codes = np.frombuffer("".join(some).encode("utf-32-le"), np.uint32).reshape(len(some), n)
-                if self.kind == BPE:
-                    ends = self.merged(codes).tolist()
-                    cut = [[w[i:e] for i, e in enumerate(row) if e] for w, row in zip(some, ends)]
-                else:
-                    cut = []
-                    for w, row in zip(some, self.viterbi(codes).tolist()):
-                        at, parts = n, []
-                        while at:
-                            parts.append(w[at - row[at] : at])
-                            at -= row[at]
-                        cut.append(parts[::-1])
-                for w, parts in zip(same[k : k + step], cut):
-                    self.keep(w, self.ids_of(parts))
-
-    def keep(self, word: str, ids: bytes) -> None:
-        self.known[word] = ids
-        if self.decode(ids) != word:
-            self.lossy.add(word)
+                some = same[k : k + step]
+                codes = np.frombuffer("".join(["▁" + w.replace(" ", "▁") for w in some]).encode("utf-32-le"), np.uint32).reshape(len(some), n)
+                back, last = self.viterbi(codes)
+                at, todo = np.full(len(some), n), np.arange(len(some))
+                rows, units = [], []
+                while len(todo):  # all words walk back one piece at a time
+                    rows.append(todo)
+                    units.append(last[todo, at[todo]])
+                    at[todo] -= back[todo, at[todo]]
+                    todo = todo[at[todo] > 0]
+                row, unit = np.concatenate(rows[::-1]), np.concatenate(units[::-1])
+                order = np.argsort(row, kind="stable")
+                row, unit = row[order], unit[order]
+                ends = np.searchsorted(row, np.arange(len(some) + 1))
+                plain, odd = unit.astype("<u4").tobytes(), set(row[unit >= self.size].tolist())
+                for i, w in enumerate(some):
+                    a, e = int(ends[i]), int(ends[i + 1])
+                    self.known[w] = self.bytes_of_units(unit[a:e].tolist()) if i in odd else plain[4 * a : 4 * e]
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit numbers, a space put before the text."""
@@ -247,7 +238,6 @@ class PieceCodec:
         new = {w for words in split for w in words if w not in self.known}
         if len(self.known) + len(new) > self.most:
             self.known.clear()
-            self.lossy.clear()
             new = {w for words in split for w in words}
         self.learn(sorted(new))
         return [b"".join(map(self.known.__getitem__, words)) for words in split]
@@ -259,10 +249,6 @@ class PieceCodec:
             return [w[1:] for w in WORDS.findall(" " + text)]
         return text.split(" ")
 
-    def same_after(self, text: str) -> bool:
-        """Whether decoding the text's ids gives it back: ids decode one by one, so it does if all its words do."""
-        return not text or ("▁" not in text and (not self.lossy or self.lossy.isdisjoint(self.words(text))))
-
     def decode(self, ids: bytes) -> str:
         """The text of ids, without the space put before it."""
         out = b"".join(map(self.bytes_of.__getitem__, np.frombuffer(ids, "<u4").tolist()))
@@ -278,11 +264,11 @@ def codec(path: str) -> PieceCodec:
     return _OPEN[path]
 
 
-def encode(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = True) -> DataFrame:
-    """doc_id, ids (binary, little-endian unsigned 32-bit; if wanted), n_pieces, ids_crc32 and decoded_same per row.
+def encode(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, ids (binary, little-endian unsigned 32-bit), n_pieces, ids_crc32 and decoded_same per row.
 
-    ids are those of the library for the model, without begin or end. decoded_same says whether decoding gives
-    the text back. Null and empty texts have no ids. Other columns are not carried.
+    ids are those of the library for the model, without begin or end. decoded_same says whether decoding the
+    ids of the whole text gives it back. Null and empty texts have no ids. Other columns are not carried.
     """
     ship(df.sparkSession)
 
@@ -291,20 +277,21 @@ def encode(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str
 
         m = codec(model_path)
         for b in batches:
-            texts = [t.as_py() or "" for t in b.column("t")]
-            ids, some, held = [], [], 0
-            for t in texts:
-                some.append(t)
-                held += len(t)
-                if held > 4_000_000:
-                    ids += m.encode_batch(some)
-                    some, held = [], 0
-            ids += m.encode_batch(some)
-            cols = [b.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array([m.same_after(t) for t in texts], pa.bool_())]
-            yield pa.RecordBatch.from_arrays([*cols, *[pa.array(ids, pa.binary())] * with_ids], ["doc_id", "n_pieces", "ids_crc32", "decoded_same", *["ids"] * with_ids])
+            column = b.column("t")
+            at = 0
+            while at < b.num_rows:
+                texts, first, held = [], at, 0
+                while at < b.num_rows and held < 1_000_000:
+                    texts.append(column[at].as_py() or "")
+                    held += len(texts[-1])
+                    at += 1
+                ids = m.encode_batch(texts)
+                same = [m.decode(x) == t for x, t in zip(ids, texts)]
+                cols = [b.column(0).slice(first, at - first), pa.array(ids, pa.binary()), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array(same, pa.bool_())]
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "ids", "n_pieces", "ids_crc32", "decoded_same"])
 
     kind = df.schema[id_col].dataType.simpleString()
-    return df.select(c(id_col).alias("doc_id"), text_of(text_col).alias("t")).mapInArrow(run, f"doc_id {kind}, n_pieces long, ids_crc32 long, decoded_same boolean" + ", ids binary" * with_ids)
+    return df.select(c(id_col).alias("doc_id"), text_of(text_col).alias("t")).mapInArrow(run, f"doc_id {kind}, ids binary, n_pieces long, ids_crc32 long, decoded_same boolean")
 
 
 def decode(df: DataFrame, model_path: str, ids_col: str = "ids") -> DataFrame:

@@ -398,7 +398,7 @@ def test_pieces_equal_the_library(texts):
 
     m = pieces_codec.PieceCodec(tokenizer_file("piece_bpe_32k.model"))
     lib = sentencepiece.SentencePieceProcessor(model_file=tokenizer_file("piece_bpe_32k.model"))
-    for t in [*list(texts.values())[:40], *[x or "" for x in ODD if "\0" not in (x or "")], "ab" * 300 + " " + "xyz" * 200]:
+    for t in [*list(texts.values())[:40], *[x or "" for x in ODD], "ab" * 300 + " " + "xyz" * 200, "=-" * 150 + "ha" * 300]:
         ids = m.encode(t)
         assert np.frombuffer(ids, "<u4").tolist() == lib.encode(t), t
         if "▁" not in t:
@@ -429,17 +429,25 @@ def test_viterbi_equals_the_library_and_brute_force(texts):
                     parts.append(t[at:i])
                     at = i
             best = max(best, sum(m.score_of.get(p, m.floor if len(p) == 1 else -1e18) for p in parts))
-        back, at, total = m.viterbi(np.array([[ord(x) for x in t]], np.uint32))[0], len(t), 0.0
+        back, at, total = m.viterbi(np.array([[ord(x) for x in t]], np.uint32))[0][0], len(t), 0.0
         while at:
             total += m.score_of.get(t[at - back[at] : at], m.floor)
             at -= back[at]
         assert abs(total - best) < 1e-6
 
 
+def test_forgetting_changes_no_ids(texts):
+    path = tokenizer_file("piece_bpe_32k.model")
+    few, many = pieces_codec.PieceCodec(path, most=50), pieces_codec.PieceCodec(path)
+    some = list(texts.values())[:30]
+    assert [few.encode(t) for t in some] == many.encode_batch(some)
+
+
 def test_codec_frames(spark):
     path = tokenizer_file("piece_bpe_32k.model")
     out = pieces_codec.encode(odd(spark), path)
-    assert out.count() == 2 * len(ODD)
+    assert out.count() == 2 * len(ODD) and pieces_codec.encode(odd(spark).limit(0), path).count() == 0
+    assert out.where("not decoded_same").count() == 2 * sum("▁" in (t or "") for t in ODD)  # the mark itself reads as a space
     back = [r["text"] for r in pieces_codec.decode(out, path).collect()]
     assert sorted(back) == sorted([(t or "").replace("▁", " ") for t in ODD] * 2)
 
