@@ -3,9 +3,11 @@
 Equal vectors are one class. Classes are dealt over shards by hash; each shard's task builds a graph over its
 classes and streams the classes of all shards through it. A search keeps a beam of its best
 vectors and expands them until none is left to expand; while a whole beam lies within the threshold
-it is doubled and the search goes on, so large groups are found whole. Before the stream, an audit
-searches a sample of queries and compares with brute force; the beam of all queries doubles until
-the audit finds the wanted share of links. Every hit is verified in double precision.
+it is doubled and the search goes on, so large groups are found whole. Vectors that no path leads to are
+linked from their nearest. Before the stream, an audit searches for vectors of all shards and for
+probes set at the threshold from vectors of the shard, and compares with brute force, no vector counting as
+its own link; the beam of all queries doubles until the audit finds the wanted share of links, over all
+and in the mean by query. Every hit is verified in double precision.
 
 Graphs are built and searched in batches: all queries of a batch take each step together.
 """
@@ -34,9 +36,40 @@ class Graph:
         self.x, self.label = vectors[order], order
         level = level[order]
         self.counts = [int((level >= k).sum()) for k in range(int(level.max(initial=0)) + 1)]
-        self.near = [np.full((m, links * (2 if k == 0 else 1)), -1, np.int64) for k, m in enumerate(self.counts)]
+        self.near = [np.full((m, links * (2 if k == 0 else 1)), -1, np.int32) for k, m in enumerate(self.counts)]
         for k in range(len(self.counts) - 1, -1, -1):
             self._build(k, beam)
+        self._repair(beam)
+
+    def reached(self) -> np.ndarray:
+        """Which vectors some path of layer 0 leads to from where searches enter it."""
+        seen = np.zeros(len(self.x), bool)
+        todo = np.arange(self.counts[1] if len(self.counts) > 1 else min(1, len(self.x)))
+        while len(todo):
+            seen[todo] = True
+            found = np.unique(self.near[0][todo])
+            todo = found[(found >= 0) & ~seen[np.maximum(found, 0)]]
+        return seen
+
+    def _repair(self, beam: int) -> None:
+        """Give every vector out of reach a link from the nearest one found in reach."""
+        seen = self.reached()
+        while not seen.all():
+            lost = np.flatnonzero(~seen)
+            for s in range(0, len(lost), 1024):
+                some = lost[s : s + 1024]
+                hosts = self.beam(self.x[some], 0, beam)[0][:, 0]  # a search meets vectors in reach only
+                while len(some):
+                    free = (self.near[0][hosts] < 0).argmax(axis=1)
+                    if (self.near[0][hosts, free] >= 0).any():
+                        self.near[0] = np.concatenate([self.near[0], np.full((len(self.x), 2), -1, self.near[0].dtype)], axis=1)
+                        continue
+                    once = np.unique(hosts, return_index=True)[1]  # a host takes one at a time
+                    self.near[0][hosts[once], free[once]] = some[once]
+                    left = np.ones(len(some), bool)
+                    left[once] = False
+                    some, hosts = some[left], hosts[left]
+            seen = self.reached()
 
     def _build(self, k: int, beam: int) -> None:
         m, near = self.counts[k], self.near[k]
@@ -73,7 +106,7 @@ class Graph:
         chosen = np.zeros((rows, width), bool)
         for j in range(width):
             blocked = (chosen[:, :j] & (between[:, j, :j] > sims[:, j, None])).any(axis=1) if j else False
-            chosen[:, j] = (ids[:, j] >= 0) & ~blocked & (chosen[:, :j].sum(axis=1) < most)
+            chosen[:, j] = (ids[:, j] >= 0) & np.logical_not(blocked) & (chosen[:, :j].sum(axis=1) < most)
         rank = np.where(chosen, 0, 1) * width + np.arange(width)
         take = np.argsort(rank, axis=1)[:, :most]
         out = np.take_along_axis(ids, take, axis=1)
@@ -157,16 +190,49 @@ class Graph:
         return np.concatenate(out_q) if out_q else todo, np.concatenate(out_v) if out_v else todo
 
 
-def audited_width(graph: Graph, q: np.ndarray, least: float, wanted: float, width: int = 16) -> int:
-    """The smallest beam, doubling, that finds the wanted share of the links of ``q`` that brute force finds."""
-    truth = sum(int((q[i : i + 64] @ graph.x.T >= least).sum()) for i in range(0, len(q), 64))
-    while truth and width < len(graph.x) and len(graph.within(q, least, width)[0]) < wanted * truth:
+def probes(x: np.ndarray, least: float, seed: int = 9) -> np.ndarray:
+    """For each unit vector one at a cosine between ``least`` and half-way to 1, in a random direction: a link that a search has to find."""
+    rng = np.random.default_rng(seed)
+    side = rng.normal(size=x.shape)
+    side -= (side * x).sum(axis=1, keepdims=True) * x
+    side /= np.maximum(np.sqrt((side * side).sum(axis=1, keepdims=True)), 1e-12)
+    cosine = least + (1 - least) * rng.uniform(0.02, 0.5, (len(x), 1))
+    out = cosine * x + np.sqrt(1 - cosine**2) * side
+    return out / np.sqrt((out * out).sum(axis=1, keepdims=True))
+
+
+def audit(graph: Graph, q: np.ndarray, own: np.ndarray, least: float, width: int) -> tuple[float, float, int]:
+    """(share of links found, the same in the mean by query, links) of ``q`` against brute force; ``own`` is the place of a query's own vector, or -1."""
+    truth = np.zeros(len(q), np.int64)
+    for i in range(0, len(q), 64):
+        hit = q[i : i + 64] @ graph.x.T >= least
+        mine = own[i : i + 64]
+        inside = np.flatnonzero(mine >= 0)
+        hit[inside, mine[inside]] = False
+        truth[i : i + 64] = hit.sum(axis=1)
+    a, b = graph.within(q, least, width)
+    place = np.empty(len(graph.x), np.int64)
+    place[graph.label] = np.arange(len(graph.x))
+    found = np.bincount(a[place[b] != own[a]], minlength=len(q))
+    some = truth > 0
+    if not some.any():
+        return 1.0, 1.0, 0
+    share = np.minimum(found[some], truth[some]) / truth[some]
+    return float(np.minimum(found, truth).sum() / truth.sum()), float(share.mean()), int(truth.sum())
+
+
+def audited_width(graph: Graph, q: np.ndarray, own: np.ndarray, least: float, wanted: float, width: int = 16) -> int:
+    """The smallest beam, doubling, that finds the wanted share of the links of ``q``, over all and by query."""
+    while width < len(graph.x) and min(audit(graph, q, own, least, width)[:2]) < wanted:
         width *= 2
     return width
 
 
-def search_shard(index: np.ndarray, index_id: np.ndarray, weight: np.ndarray, queries: Iterator[tuple[np.ndarray, np.ndarray]], least: float, wanted: float, audit: int = 256) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
-    """For each block of queries: their ids, the weights of what they link to, and links reduced to a forest."""
+def search_shard(index: np.ndarray, index_id: np.ndarray, weight: np.ndarray, queries: Iterator[tuple[np.ndarray, np.ndarray]], least: float, wanted: float, sample: tuple[np.ndarray, np.ndarray] | None = None, audited: int = 512) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """For each block of queries: their ids, the weights of what they link to, and links reduced to a forest.
+
+    ``sample`` (ids, vectors) are audited besides probes around ``audited`` vectors of the shard.
+    """
 
     def unit(v: np.ndarray) -> np.ndarray:
         d = v.astype(np.float64)
@@ -176,8 +242,14 @@ def search_shard(index: np.ndarray, index_id: np.ndarray, weight: np.ndarray, qu
     exact = unit(index)
     graph = Graph(exact.astype(np.float32))
     near = least - 1e-5  # single precision decides what is verified, double precision what is linked
-    sample = np.random.default_rng(9).permutation(len(exact))[:audit]
-    width = audited_width(graph, exact[sample].astype(np.float32), near, wanted)
+    some = np.random.default_rng(9).permutation(len(exact))[:audited]
+    q, own = probes(exact[some], least), np.full(len(some), -1)
+    if sample is not None and len(sample[0]):
+        place = np.empty(len(exact), np.int64)
+        place[graph.label] = np.arange(len(exact))
+        at = {int(i): int(place[k]) for k, i in enumerate(index_id)}
+        q, own = np.concatenate([q, unit(sample[1])]), np.concatenate([own, [at.get(int(i), -1) for i in sample[0]]])
+    width = audited_width(graph, q.astype(np.float32), own, near, wanted)
     for ids, vectors in queries:
         q = unit(vectors)
         a, b = graph.within(q.astype(np.float32), near, width)
@@ -190,14 +262,15 @@ def search_shard(index: np.ndarray, index_id: np.ndarray, weight: np.ndarray, qu
         yield ids, linked, *forest(ids[a], index_id[b])
 
 
-def near_duplicate_vectors(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", least: float = 0.95, shards: int = 8, shard_rows: int = 200_000, wanted: float = 0.98) -> DataFrame:
+def near_duplicate_vectors(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", least: float = 0.95, shards: int = 8, shard_rows: int = 500_000, wanted: float = 0.98, sampled: int = 1024) -> DataFrame:
     """One row per input row: id, n_links, component_id, kept.
 
     Rows with a cosine of ``least`` or more are linked (found by search; never below it). n_links counts other
     rows, copies included; component_id is the smallest id reachable. Vectors that are null, zero, or
     hold nulls or non-finite components link with nothing, nor do vectors of different lengths. A
     null id counts as no id: it cannot name a component. Repeated ids are rows like others. There
-    are ``shards`` shards, or as many as keep each to ``shard_rows`` distinct vectors.
+    are ``shards`` shards, or as many as keep each to ``shard_rows`` distinct vectors; every vector is sent to
+    each, single-precision ones as they are. ``sampled`` vectors of all shards are in every shard's audit.
     """
     ship(df.sparkSession)
     v = F.transform(c(vector_col), lambda x: x.cast("double"))
@@ -210,7 +283,13 @@ def near_duplicate_vectors(df: DataFrame, id_col: str = "vec_id", vector_col: st
     count = classes.count()
     n_shards = max(shards, -(-count // shard_rows))
     home = F.pmod(F.xxhash64(F.lit(9), "node"), F.lit(n_shards)).cast("int")
-    fields = ["node", "n", F.col("__v").alias("v")]
+    single = df.schema[vector_col].dataType.simpleString() == "array<float>"
+    fields = ["node", "n", F.col("__v").cast("array<float>" if single else "array<double>").alias("v")]
+    drawn = classes.select("node", "__v").orderBy(F.xxhash64(F.lit(11), "node")).limit(sampled).collect()
+    samples: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+    for size in {len(r["__v"]) for r in drawn}:
+        mine = [r for r in drawn if len(r["__v"]) == size]
+        samples[size] = np.array([r["node"] for r in mine]), np.array([r["__v"] for r in mine])
     index = classes.select(home.alias("shard"), F.lit(0).alias("query"), *fields)
     asked = classes.select(F.explode(F.sequence(F.lit(0), F.lit(n_shards - 1))).alias("shard"), F.lit(1).alias("query"), *fields)
     dealt = index.unionByName(asked).repartitionById(n_shards, F.col("shard")).sortWithinPartitions("query")
@@ -251,7 +330,7 @@ def near_duplicate_vectors(df: DataFrame, id_col: str = "vec_id", vector_col: st
 
         for size, b in by_length(whole).items():
             blocks[size] = []
-            engines[size] = search_shard(matrix(b.column("v")), b.column("node").to_numpy(), b.column("n").to_numpy(), queue(size), least, wanted)
+            engines[size] = search_shard(matrix(b.column("v")), b.column("node").to_numpy(), b.column("n").to_numpy(), queue(size), least, wanted, samples.get(size))
         block: object = first
         while block is not None:
             for size, b in by_length(block).items():

@@ -525,15 +525,42 @@ def test_vectors(spark):
     assert vector_dedup.near_duplicate_vectors(df.limit(0)).count() == 0
 
 
-def test_graph_recall():
-    rng = np.random.default_rng(10)
-    x = rng.normal(size=(3000, 24)).astype(np.float32)
-    x[1::3] = x[::3] + 0.08 * rng.normal(size=x[::3].shape)
-    x /= np.linalg.norm(x, axis=1, keepdims=True)
+def close_pairs(rng, n, d, every, noise):
+    x = rng.normal(size=(n, d))
+    x[1::every] = x[::every][: len(x[1::every])] + noise * rng.normal(size=x[1::every].shape)
+    return (x / np.linalg.norm(x, axis=1, keepdims=True)).astype(np.float32)
+
+
+@pytest.mark.parametrize(("n", "d", "every"), [(3000, 24, 3), (6000, 64, 200)])  # many links, and few among vectors without
+def test_graph_recall_without_own_hits(n, d, every):
+    x = close_pairs(np.random.default_rng(10), n, d, every, 0.02)
+    g = vector_dedup.Graph(x)
+    some = np.arange(0, n, 12)
+    q = vector_dedup.probes(x[some].astype(float), 0.95).astype(np.float32)
+    assert ((q * x[some]).sum(axis=1) >= 0.95).all()
+    width = vector_dedup.audited_width(g, q, np.full(len(some), -1), 0.95, 0.98)
+    a, b = g.within(x, 0.95, width)
+    got = set(zip(a[a != b].tolist(), b[a != b].tolist()))
+    near = x @ x.T >= 0.95
+    np.fill_diagonal(near, False)
+    want = set(zip(*[v.tolist() for v in np.nonzero(near)]))
+    assert len(want) >= n // every and len(got & want) >= 0.98 * len(want)
+
+
+def test_every_vector_is_in_reach():
+    rng = np.random.default_rng(12)
+    x = np.concatenate([close_pairs(rng, 4000, 8, 2, 0.001), close_pairs(rng, 4000, 8, 2, 0.3)])
+    g = vector_dedup.Graph(x, links=4, beam=8)
+    assert g.reached().all()
+
+
+def test_an_audit_counts_no_vector_as_its_own_link():
+    x = np.eye(40, 64, dtype=np.float32)
     g = vector_dedup.Graph(x)
-    q, v = g.within(x, 0.9, vector_dedup.audited_width(g, x[:300], 0.9, 0.98))
-    truth = (x @ x.T >= 0.9).sum()
-    assert len(q) >= 0.97 * truth and (np.einsum("ij,ij->i", x[q], x[v]) >= 0.9 - 1e-5).all()
+    place = np.empty(40, np.int64)
+    place[g.label] = np.arange(40)
+    assert vector_dedup.audit(g, x, place, 0.95, 16) == (1.0, 1.0, 0)
+    assert vector_dedup.audit(g, x, np.full(40, -1), 0.95, 16)[2] == 40
 
 
 # -- pipeline
