@@ -71,7 +71,11 @@ class LongMap:
 
 
 class Merges:
-    """The merges of a byte-level vocabulary, over bytes."""
+    """The merges of a byte-level vocabulary, over bytes.
+
+    Every token is made by one merge, later than its parts are: so merges run in the order of their ranks, and the
+    piece at a token's edge is, until merge m, the last of its chain of halves made before m.
+    """
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
@@ -79,47 +83,72 @@ class Merges:
         byte_of = {letter: b for b, letter in enumerate(byte_letters())}
         raw = lambda s: bytes(map(byte_of.__getitem__, s))
         self.rank: dict[tuple[bytes, bytes], int] = {}
+        self.halves: dict[bytes, tuple[bytes, bytes]] = {}
         for i, pair in enumerate(model["merges"]):
-            a, b = pair if isinstance(pair, list) else pair.split(" ")
-            self.rank[raw(a), raw(b)] = i
+            a, b = map(raw, pair if isinstance(pair, list) else pair.split(" "))
+            self.rank[a, b] = i
+            if a + b in self.halves or any(x in self.halves and self.rank[self.halves[x]] > i for x in (a, b)):
+                raise ValueError("a vocabulary with two ways to a token, or parts later than the whole")
+            self.halves[a + b] = a, b
         usable = {raw(t) for t in model["vocab"] if all(x in byte_of for x in t)}
-        # tokens that merging their own bytes does not give are never emitted
-        self.tokens = {t for t in usable if len(t) == 1 or any((t[:k], t[k:]) in self.rank for k in range(1, len(t)))}
+        self.edges: dict[tuple[bytes, int], list[tuple[bytes, int]]] = {}
+        # a token that merging its own bytes does not give is never emitted; parts come before wholes
+        self.tokens = {bytes((b,)) for b in range(256)} & usable
+        for t, (a, b) in self.halves.items():
+            if t in usable and a in self.tokens and b in self.tokens and self._first_across(a, b) == self.rank[a, b]:
+                self.tokens.add(t)
         self.prefixes = {t[:k] for t in self.tokens for k in range(1, len(t))}
-        self.whole: dict[bytes, bool] = {}
         self.apart: dict[tuple[bytes, bytes], bool] = {}
 
+    def _edge(self, token: bytes, side: int) -> list[tuple[bytes, int]]:
+        """The pieces at the token's left (0) or right (1) end, the whole first, each with the merge that takes it in."""
+        got = self.edges.get((token, side))
+        if got is None:
+            got, until = [], 1 << 60
+            while True:
+                got.append((token, until))
+                if token not in self.halves:
+                    break
+                pair = self.halves[token]
+                until, token = self.rank[pair], pair[side]
+            self.edges[got[0][0], side] = got
+        return got
+
+    def _first_across(self, a: bytes, b: bytes) -> int | None:
+        """The first merge across the border when the bytes of tokens a and b are merged, if there is one."""
+        best = None
+        for x, x_until in self._edge(a, 1):
+            for y, y_until in self._edge(b, 0):
+                m = self.rank.get((x, y))
+                # of equal merges the leftmost runs first: before this one on the left, after it on the right
+                if m is not None and m < x_until and m <= y_until and (best is None or m < best):
+                    best = m
+        return best
+
     def merge(self, text: bytes) -> list[bytes]:
-        """Tokens of a short text: the lowest-ranked adjacent pair merges, the leftmost of equals, until none is left."""
+        """Tokens of a text by definition: the lowest-ranked adjacent pair merges, the leftmost of equals, until none is left."""
         parts = [text[i : i + 1] for i in range(len(text))]
-        rank = self.rank
         while len(parts) > 1:
-            best, at = min((rank.get(p, 1 << 60), i) for i, p in enumerate(zip(parts, parts[1:])))
+            best, at = min((self.rank.get(p, 1 << 60), i) for i, p in enumerate(zip(parts, parts[1:])))
             if best == 1 << 60:
                 break
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
         return parts
 
-    def is_token(self, t: bytes) -> bool:
-        if t not in self.tokens:
-            return False
-        if t not in self.whole:
-            self.whole[t] = self.merge(t) == [t]
-        return self.whole[t]
-
     def stay_apart(self, a: bytes | None, b: bytes) -> bool:
+        """Whether merging the bytes of tokens a and b gives the two back."""
         if a is None:
             return True
         known = self.apart.get((a, b))
         if known is None:
-            known = self.apart[a, b] = self.merge(a + b) == [a, b]
+            known = self.apart[a, b] = self._first_across(a, b) is None
         return known
 
 
 class Transducer:
     """States are numbers, 0 the start of a word. ``follow`` runs many words in step."""
 
-    def __init__(self, path: str, most_states: int = 120_000):
+    def __init__(self, path: str, most_states: int = 200_000):
         self.merges, self.most = Merges(path), most_states
         self.clear()
 
@@ -142,10 +171,10 @@ class Transducer:
         m = self.merges
         suffix, open_ = self.states[state]
         longer = suffix + bytes((byte,))
-        n = len(longer)
+        n, tokens = len(longer), m.tokens
         for size, last, since in open_:  # longest suffix first
             token = longer[n - size - 1 :]
-            if m.is_token(token) and m.stay_apart(last, token):
+            if token in tokens and m.stay_apart(last, token):
                 change = 1 - since
                 break
         else:

@@ -123,7 +123,7 @@ def word_starts(classes: np.ndarray, chunk: int = CHUNK) -> np.ndarray:
 class TokenCounter:
     """Counts as the library gives them for a byte-level vocabulary file, special strings included."""
 
-    def __init__(self, path: str, most_states: int = 120_000):
+    def __init__(self, path: str, most_states: int = 200_000):
         with open(path, encoding="utf-8") as f:
             self.special = [t["content"] for t in json.load(f)["added_tokens"]]
         self.words = Transducer(path, most_states)
