@@ -44,6 +44,14 @@ def c(name: str) -> Column:
     return F.col("`" + name.replace("`", "``") + "`")
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, or a longer one that no column of ``df`` has, whatever its case."""
+    taken = {x.lower() for x in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def without(df: DataFrame, reserved: list[str]) -> list[Column]:
     """The columns of ``df`` whose names do not clash (whatever their case) with ``reserved``."""
     taken = {r.lower() for r in reserved}
