@@ -2,9 +2,9 @@
 
 A window of bytes goes through filters of several widths over byte embeddings, the maximum of each
 filter over the window, and a softmax layer. At prediction the embedding and filters are folded into
-tables of byte pairs and triples, so a filter costs one or two look-ups a position. A text is cut
-into windows of a fixed length that cover all of it; its log probabilities are the windows' mean,
-weighted by their lengths.
+tables of byte pairs, so a filter costs one or two look-ups a position. A text is cut into windows of a fixed
+length that cover all of it; its log probabilities are the windows' mean, weighted by their lengths.
+Training sees windows of the same length from random places of whole texts.
 """
 
 from __future__ import annotations
@@ -16,85 +16,70 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, ship, without
+from ..runtime import c, free_name, ship, without
 from .common import text_of
 
 WINDOW = 256
 WIDTHS = (2, 3, 4)
 FILTERS = 8
-CLASSES = 64
+BYTES = 256  # 0 is padding too
 #: Default for the stage: a text stays when one language is likelier than all others together.
 LEAST_SCORE = 0.5
 
 
-def byte_classes() -> np.ndarray:
-    """64 classes of bytes: padding 0, a-z (either case), the low six bits of UTF-8 continuation bytes folded
-    over 30, lead bytes, white space, digits, the rest."""
-    k = np.full(256, 63, np.uint8)
-    k[0] = 0
-    for i in range(26):
-        k[ord("a") + i] = k[ord("A") + i] = 1 + i
-    for b in range(0x80, 0xC0):
-        k[b] = 27 + (b & 31)  # capitals of the Latin supplement lie 32 below their small letters
-    k[0xC0:] = 59
-    k[[9, 10, 11, 12, 13, 32]] = 60
-    k[ord("0") : ord("9") + 1] = 61
-    return k
-
-
 @dataclass
 class ByteNetwork:
     languages: list[str]
-    embedding: np.ndarray  # CLASSES x E
+    embedding: np.ndarray  # BYTES x E
     filters: list[np.ndarray]  # (w * E) x FILTERS
     bias: np.ndarray  # one for each filter
     out: np.ndarray  # filters x languages
     out_bias: np.ndarray
 
-    def tables(self) -> list[np.ndarray]:
-        """Per width the output of its first two (or three) bytes by their joint class, and of the rest."""
+    def tables(self) -> list[list[np.ndarray]]:
+        """Per width the output of its bytes by twos: [first * 256 + second], and of a last odd one by itself."""
         e = self.embedding.shape[1]
         folded = []
         for w, f in zip(WIDTHS, self.filters):
-            by_byte = [self.embedding @ f[j * e : (j + 1) * e] for j in range(w)]
-            add = lambda x, y: (x[:, None, :] + y[None, :, :]).reshape(-1, FILTERS)
-            if w == 3:
-                folded.append([np.ascontiguousarray(add(add(by_byte[0], by_byte[1]), by_byte[2]), np.float32)])
-            else:
-                folded.append([np.ascontiguousarray(add(by_byte[j], by_byte[j + 1]), np.float32) for j in range(0, w, 2)])
+            one = [self.embedding @ f[j * e : (j + 1) * e] for j in range(w)]
+            pair = lambda x, y: np.ascontiguousarray((x[:, None, :] + y[None, :, :]).reshape(-1, FILTERS), np.float32)
+            folded.append([pair(*one[j : j + 2]) if j + 1 < w else one[j].astype(np.float32) for j in range(0, w, 2)])
         return folded
 
-    def window_log_probs(self, windows: np.ndarray, tables: list[np.ndarray]) -> np.ndarray:
-        """Log probabilities by language for each row of byte classes."""
+    def window_log_probs(self, windows: np.ndarray, tables: list[list[np.ndarray]]) -> np.ndarray:
+        """Log probabilities by language for each row of bytes."""
         one = windows.astype(np.int32)
-        two = one[:, :-1] * CLASSES + one[:, 1:]
-        pooled = np.maximum(tables[0][0].take(two, axis=0).max(axis=1), -1e30)
-        three = tables[1][0].take(two[:, :-1] * CLASSES + one[:, 2:], axis=0).max(axis=1)
-        four = tables[2][0].take(two[:, :-2], axis=0)
-        four += tables[2][1].take(two[:, 2:], axis=0)
-        h = np.maximum(np.concatenate([pooled, three, four.max(axis=1)], axis=1) + self.bias, 0)
+        two = one[:, :-1] * BYTES + one[:, 1:]
+        n, pooled = windows.shape[1], []
+        for w, parts in zip(WIDTHS, tables):
+            conv = None
+            for j, t in enumerate(parts):
+                at = 2 * j
+                got = t.take((two if at + 1 < w else one)[:, at : at + n - w + 1], axis=0)
+                conv = got if conv is None else np.add(conv, got, out=conv)
+            pooled.append(conv.max(axis=1))
+        h = np.maximum(np.concatenate(pooled, axis=1) + self.bias, 0)
         z = h @ self.out + self.out_bias
         z -= z.max(axis=1, keepdims=True)
         return z - np.log(np.exp(z).sum(axis=1, keepdims=True))
 
 
-def windows_of(text: bytes, classes: np.ndarray, length: int = WINDOW) -> np.ndarray:
-    """The whole text in rows of ``length`` byte classes, the last one padded."""
+def windows_of(text: bytes, length: int = WINDOW) -> np.ndarray:
+    """The whole text in rows of ``length`` bytes, the last one padded."""
     n = max(1, -(-len(text) // length))
     flat = np.zeros(n * length, np.uint8)
-    flat[: len(text)] = classes[np.frombuffer(text, np.uint8)]
+    flat[: len(text)] = np.frombuffer(text, np.uint8)
     return flat.reshape(n, length)
 
 
-def train(texts: list[bytes], labels: list[str], epochs: int = 14, batch: int = 64, size: int = 8, rate: float = 0.004, seed: int = 4) -> ByteNetwork:
-    """Adam on cross-entropy, one window per text and epoch at a random place."""
+def train(texts: list[list[bytes]], labels: list[str], seen: int = 50_000, batch: int = 64, size: int = 8, rate: float = 0.004, seed: int = 4) -> ByteNetwork:
+    """Adam on cross-entropy. A text is a list of windows of at most WINDOW bytes; each epoch takes the next window of every text, until ``seen`` have been."""
     rng = np.random.default_rng(seed)
     languages = sorted(set(labels))
     y = np.array([languages.index(x) for x in labels], np.int64)
-    classes = byte_classes()
-    coded = [classes[np.frombuffer(t, np.uint8)] for t in texts]
+    epochs = -(-seen // max(1, len(y)))
     k = FILTERS * len(WIDTHS)
-    p = {"e": rng.normal(0, 0.3, (CLASSES, size)), "out": rng.normal(0, 0.2, (k, len(languages))), "b": np.zeros(k), "ob": np.zeros(len(languages))}
+    p = {"e": rng.normal(0, 0.3, (BYTES, size)), "out": rng.normal(0, 0.2, (k, len(languages))), "b": np.zeros(k), "ob": np.zeros(len(languages))}
     for w in WIDTHS:
         p[f"f{w}"] = rng.normal(0, 0.5 / np.sqrt(w), (w * size, FILTERS))
     m = {n: [np.zeros_like(v), np.zeros_like(v)] for n, v in p.items()}
@@ -103,12 +88,10 @@ def train(texts: list[bytes], labels: list[str], epochs: int = 14, batch: int =
         order = rng.permutation(len(y))
         for s in range(0, len(y), batch):
             idx = order[s : s + batch]
-            x = np.zeros((len(idx), WINDOW // 2), np.int64)
+            x = np.zeros((len(idx), WINDOW), np.int64)
             for r, i in enumerate(idx):
-                full = coded[i]
-                at = rng.integers(0, max(1, len(full) - x.shape[1] + 1))
-                piece = full[at : at + x.shape[1]]
-                x[r, : len(piece)] = piece
+                piece = texts[i][epoch % len(texts[i])][:WINDOW]
+                x[r, : len(piece)] = np.frombuffer(piece, np.uint8)
             emb = p["e"][x]
             pooled, where, cols = [], [], []
             for w in WIDTHS:
@@ -150,23 +133,30 @@ def held_out(id_col: str = "doc_id") -> Column:
     return F.crc32(F.coalesce(c(id_col).cast("string"), F.lit("")).cast("binary")) % 4 == 2
 
 
-def fit(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = 500, seed: int = 4) -> ByteNetwork | None:
-    """Fit on about ``per_language`` labelled rows of each language, none of them held out, with 4 KB of each text.
+def fit(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = 500, per_text: int = 12, seed: int = 4) -> ByteNetwork | None:
+    """Fit on about ``per_language`` labelled rows of each language, none of them held out.
 
-    This bounded sample is for training only; prediction reads all rows and whole texts. None when no row is labelled.
+    Of each, ``per_text`` windows of WINDOW bytes come from random places of the whole text. The bound on rows is
+    for training only; prediction reads all rows and whole texts. Rows labelled ``und``, which is what the
+    operator calls a text without a language, teach nothing. None when no row is labelled.
     """
+    raw = text_of(text_col).cast("binary")
     usable = df.where(c(lang_col).isNotNull() & ~held_out(id_col) & c(text_col).isNotNull() & (c(lang_col) != "und"))
-    counts = {r[0]: r[1] for r in usable.groupBy(c(lang_col).alias("l")).count().collect()}  # a row per language
+    lot = F.pmod(F.xxhash64(F.lit(seed), c(id_col), c(text_col)), F.lit(1_000_003)) / 1_000_003.0
+    usable = usable.select(c(lang_col).alias("l"), raw.alias("t"), lot.alias("o"), F.xxhash64(text_of(text_col)).alias("h"))
+    counts = {r[0]: r[1] for r in usable.groupBy("l").count().collect()}  # a row per language
     if not counts:
         return None
     share = F.lit(0.0)
     for lang, n in counts.items():
-        share = F.when(c(lang_col) == lang, min(1.0, per_language / n)).otherwise(share)
-    lot = F.pmod(F.xxhash64(F.lit(seed), c(id_col), c(text_col)), F.lit(1_000_003)) / 1_000_003.0
-    rows = usable.where(lot < share).select(c(lang_col).alias("l"), F.substring(text_of(text_col), 1, 4096).alias("t"), lot.alias("o")).orderBy("o", "t").limit(2 * per_language * len(counts)).collect()
-    if not rows:
-        rows = usable.select(c(lang_col).alias("l"), F.substring(text_of(text_col), 1, 4096).alias("t")).orderBy("t").limit(per_language).collect()
-    return train([r.t.encode() for r in rows], [r.l for r in rows], seed=seed)
+        share = F.when(F.col("l") == lang, min(1.0, per_language / n)).otherwise(share)
+    room = F.greatest(F.octet_length("t") - F.lit(WINDOW - 1), F.lit(1))
+    windows = F.array(*[F.substring("t", F.pmod(F.xxhash64(F.lit(seed + k), "h"), room).cast("int") + 1, F.lit(WINDOW)) for k in range(per_text)])
+    drawn = lambda rows: rows.select("l", windows.alias("w"), "o", "h")
+    rows = drawn(usable.where(F.col("o") < share)).orderBy("o", "h").limit(2 * per_language * len(counts)).collect()
+    if not rows:  # a few rows, of which the lot has taken none
+        rows = drawn(usable).orderBy("o", "h").limit(per_language).collect()
+    return train([[bytes(x) for x in r["w"]] for r in rows], [r["l"] for r in rows], seed=seed)
 
 
 def predictor(network: ByteNetwork | None):
@@ -176,7 +166,6 @@ def predictor(network: ByteNetwork | None):
         import pyarrow as pa
 
         tables = network.tables() if network else None
-        classes = byte_classes()
         for texts in columns:
             langs, scores = [None] * len(texts), [0.0] * len(texts)
             todo: list[tuple[int, np.ndarray, int]] = []
@@ -199,7 +188,7 @@ def predictor(network: ByteNetwork | None):
                 b = t.as_buffer().to_pybytes()
                 if not b:
                     continue
-                w = windows_of(b, classes)
+                w = windows_of(b)
                 todo.append((i, w, len(b)))
                 held += len(w)
                 if held > 4096:
@@ -222,17 +211,27 @@ def identify(df: DataFrame, network: ByteNetwork | None, text_col: str = "text")
     when no labelled row could be learned from. Empty tables stay empty.
     """
     ship(df.sparkSession)
-    letters = c(text_col).cast("string").rlike(r"\p{L}")
-    out = df.select(*without(df, ["lang_pred", "score", "__p"]), predictor(network)(F.when(letters, c(text_col).cast("string"))).alias("__p"))
-    known = F.col("__p.lang").isNotNull()
-    return out.select(*without(out, ["__p"]), F.when(known, F.col("__p.lang")).otherwise("und").alias("lang_pred"), F.when(known, F.col("__p.score")).when(c(text_col).isNull(), 0.0).otherwise(1.0).alias("score"))
+    hidden = free_name(df, "__p")
+    out = df.select(*without(df, ["lang_pred", "score"]), *_predicted(df, network, text_col, hidden))
+    known = c(hidden)["lang"].isNotNull()
+    score = F.when(known, c(hidden)["score"]).when(c(hidden)["missing"], 0.0).otherwise(1.0)
+    return out.select(*[c(x) for x in out.columns if x != hidden], F.when(known, c(hidden)["lang"]).otherwise("und").alias("lang_pred"), score.alias("score"))
+
+
+def _predicted(df: DataFrame, network: ByteNetwork | None, text_col: str, name: str) -> list[Column]:
+    text = c(text_col).cast("string")
+    guess = predictor(network)(F.when(text.rlike(r"\p{L}"), text))
+    return [guess.withField("missing", text.isNull()).alias(name)]
 
 
 def keep_identified(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", least_score: float = LEAST_SCORE) -> DataFrame:
     """``df`` without the rows in which no language can be told: null, empty and letterless texts, and those
-    whose best language has a probability under ``least_score``. Without a network all texts with letters stay."""
+    whose best language has a probability under ``least_score``. All columns as they were, whatever their names.
+    Without a network all texts with letters stay."""
     network = fit(df, id_col, text_col, lang_col)
     if network is None:
         return df.where(c(text_col).cast("string").rlike(r"\p{L}"))
-    marked = identify(df, network, text_col)
-    return marked.where((F.col("lang_pred") != "und") & (F.col("score") >= least_score)).select(*[c(x) for x in df.columns])
+    ship(df.sparkSession)
+    hidden = free_name(df, "__p")
+    marked = df.select("*", *_predicted(df, network, text_col, hidden))
+    return marked.where(c(hidden)["lang"].isNotNull() & (c(hidden)["score"] >= least_score)).select(*[c(x) for x in df.columns])
