@@ -1,8 +1,9 @@
-"""Toxicity by a classifier chain of linear models over hashed words and word beginnings.
+"""Toxicity by a classifier chain of linear models over hashed words, word beginnings and the text's shape.
 
 Categories are predicted one after another. The model of a category sees the text's features and the
 probabilities of the categories before it; it is trained with out-of-fold probabilities, so that it
-learns how far they can be trusted on texts their models have not seen.
+learns how far they can be trusted on texts their models have not seen. Words tell toxic texts; a text's
+shape (marks, capitals, repeats) tells poor ones, which is the first link's task.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, ship, without
+from ..runtime import c, free_name, ship, without
 from .common import text_of
 
 BUCKETS = 1 << 20
@@ -42,19 +43,40 @@ def features(text: str) -> np.ndarray:
     return np.array(sorted(found), np.int64)
 
 
+#: Numbers of a text's shape.
+SHAPE = 7
+
+
+def shape(text: str) -> tuple[float, ...]:
+    """Shares of a text: marks, digits, capitals and white space of its characters; words that are new, that end in a mark, that are one character."""
+    n = len(text)
+    if not n:
+        return (0.0,) * SHAPE
+    raw = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+    count = np.bincount(np.minimum(raw, 255), minlength=256)
+    words = text.split()
+    k = max(1, len(words))
+    marks = count[_MARKS].sum()
+    return (marks / n, count[48:58].sum() / n, count[65:91].sum() / n, count[[32, 9, 10, 11, 12, 13]].sum() / n, len(set(words)) / k, sum(w[-1] in _MARK_SET for w in words) / k, sum(len(w) == 1 for w in words) / k)
+
+
+_MARKS = np.array([b for b in range(33, 127) if not chr(b).isalnum()])
+_MARK_SET = frozenset(map(chr, _MARKS.tolist()))
+
+
 @dataclass
 class Chain:
     categories: list[str]
     picked: np.ndarray  # buckets in use, sorted
-    weights: list[np.ndarray]  # per category: features, then earlier categories, then the constant
+    weights: list[np.ndarray]  # per category: features, then the shape, then earlier categories, then the constant
     threshold: float = 0.5  # of the last category
 
-    def probabilities(self, rows: list[np.ndarray]) -> np.ndarray:
+    def probabilities(self, rows: list[np.ndarray], shapes: np.ndarray) -> np.ndarray:
         """Rows are positions in ``picked``."""
         out = np.zeros((len(rows), len(self.categories)))
         for k, w in enumerate(self.weights):
             f = len(self.picked)
-            z = np.array([w[r].sum() for r in rows]) + out[:, :k] @ w[f : f + k] + w[-1]
+            z = np.array([w[r].sum() for r in rows]) + shapes @ w[f : f + SHAPE] + out[:, :k] @ w[f + SHAPE : f + SHAPE + k] + w[-1]
             out[:, k] = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
         return out
 
@@ -80,9 +102,13 @@ def _sigmoid(z: np.ndarray) -> np.ndarray:
 
 
 def _logistic(x: _Design, y: np.ndarray, use: np.ndarray, l2: float, rounds: int = 12) -> np.ndarray:
-    """L2-regularised logistic regression on the rows in ``use`` by Newton steps with conjugate gradients; the last column is the constant."""
+    """L2-regularised logistic regression on the rows in ``use`` by Newton steps with conjugate gradients.
+
+    Shares of the shape are small numbers, so their weights are held down less; the last column is the constant.
+    """
     w = np.zeros(x.width + x.dense.shape[1])
     penalty = np.full(len(w), l2)
+    penalty[x.width : x.width + SHAPE] = l2 / 20
     penalty[-1] = 1e-6
     for _ in range(rounds):
         p = _sigmoid(x.times(w))
@@ -144,7 +170,7 @@ def choose_threshold(p: np.ndarray, y: np.ndarray, most_false: float = MOST_FALS
     return float(min(0.5, (q[at] + below) / 2))
 
 
-def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], most_features: int = 3000, folds: int = 5, l2: float = 2.0, seed: int = 10) -> Chain:
+def train_chain(rows: list[np.ndarray], shapes: np.ndarray, y: np.ndarray, categories: list[str], most_features: int = 3000, folds: int = 5, l2: float = 2.0, seed: int = 10) -> Chain:
     """Pick the features that speak for a category, fit category by category, and choose the last one's threshold.
 
     Out-of-fold probabilities come from features picked without the fold, so that false alarms are not counted too low.
@@ -167,7 +193,7 @@ def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], mo
         use = fold != f
         parts.append(entries(_pick(flat[use[owner]], owner[use[owner]], np.where(use[:, None], y, np.nan), most_features) if use.any() else picked[:0]))
     for k in range(y.shape[1]):
-        dense = np.hstack([earlier, np.ones((len(rows), 1))])
+        dense = np.hstack([shapes, earlier, np.ones((len(rows), 1))])
         out = np.zeros(len(rows))
         for f in range(folds):
             x = _Design(*parts[f], dense)
@@ -181,32 +207,37 @@ def train_chain(rows: list[np.ndarray], y: np.ndarray, categories: list[str], mo
 def fit(docs: DataFrame, labels: DataFrame, categories: tuple[str, ...] = ("quality", "toxic"), id_col: str = "doc_id", text_col: str = "text", most_rows: int = 3000, seed: int = 10) -> Chain | None:
     """Fit on at most ``most_rows`` labelled rows with whole texts, up to half of them of the last category.
 
-    The bound is for training only. Labels that are null are left out. None when no label has a text.
+    The bound is for training only. Labels that are null are left out, and so are ids that several labels
+    disagree about; of repeated documents the first text in order is taken. None when no label has a text.
     """
     ship(docs.sparkSession)
-    usable = labels.select(F.col(id_col).alias("__id"), *[F.col(x).cast("double").alias(f"y{i}") for i, x in enumerate(categories)]).where(" and ".join([f"y{i} is not null" for i in range(len(categories))] + ["__id is not null"]))
-    last = f"y{len(categories) - 1}"
+    ys = [f"y{i}" for i in range(len(categories))]
+    usable = labels.select(c(id_col).alias("__id"), *[c(x).cast("double").alias(y) for x, y in zip(categories, ys)]).where(" and ".join([f"{y} is not null" for y in ys] + ["__id is not null"]))
+    usable = usable.groupBy("__id").agg(*[F.min(y).alias(y) for y in ys], *[F.max(y).alias(f"{y}_") for y in ys]).where(" and ".join(f"{y} = {y}_" for y in ys)).select("__id", *ys)
     lot = F.xxhash64(F.lit(seed), "__id")
     chosen = None
-    for side, bound in ((usable.where(f"{last} > 0"), most_rows // 2), (usable.where(f"{last} <= 0"), most_rows)):
+    for side, bound in ((usable.where(f"{ys[-1]} > 0"), most_rows // 2), (usable.where(f"{ys[-1]} <= 0"), most_rows)):
         some = side.orderBy(lot, "__id").limit(bound)
         chosen = some if chosen is None else chosen.unionByName(some)
-    chosen = chosen.dropDuplicates(["__id"])
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for b in batches:
-            f = [features(t.as_py() or "").astype("<i4").tobytes() for t in b.column("__t")]  # bytes: the driver holds all of them
-            yield pa.RecordBatch.from_arrays([pa.array(f, pa.binary()), *[b.column(i) for i in range(1, b.num_columns)]], ["f", *b.schema.names[1:]])
-
-    joined = docs.select(c(id_col).alias("__id"), text_of(text_col).alias("__t")).join(F.broadcast(chosen), "__id")  # at most 1.5 most_rows rows
-    ys = [f"y{i}" for i in range(len(categories))]
-    rows = joined.select("__t", *ys).mapInArrow(run, "f binary, " + ", ".join(f"{y} double" for y in ys)).limit(2 * most_rows).collect()
+            texts = [t.as_py() or "" for t in b.column("__t")]
+            f = [features(t).astype("<i4").tobytes() for t in texts]  # bytes: the driver holds all of them
+            digest = [xxhash.xxh64_intdigest(t) >> 1 for t in texts]
+            s = pa.array([shape(t) for t in texts], pa.list_(pa.float64()))
+            yield pa.RecordBatch.from_arrays([b.column("__id"), pa.array(digest, pa.int64()), pa.array(f, pa.binary()), s, *[b.column(y) for y in ys]], ["__id", "h", "f", "s", *ys])
+
+    joined = docs.select(c(id_col).alias("__id"), text_of(text_col).alias("__t")).join(F.broadcast(chosen), "__id")  # at most 1.5 most_rows labels
+    kind = docs.schema[id_col].dataType.simpleString()
+    found = joined.mapInArrow(run, f"__id {kind}, h long, f binary, s array<double>, " + ", ".join(f"{y} double" for y in ys))
+    first = found.groupBy("__id").agg(F.min(F.struct("h", "f", "s", *ys)).alias("x"))  # a row a label, however often the document is there
+    rows = first.select("x.*").orderBy("h", *ys).collect()
     if not rows:
         return None
-    rows.sort(key=lambda r: (bytes(r[0]), r[1:]))
-    return train_chain([np.frombuffer(r[0], "<i4") for r in rows], np.array([r[1:] for r in rows]), list(categories), seed=seed)
+    return train_chain([np.frombuffer(r["f"], "<i4") for r in rows], np.array([r["s"] for r in rows]), np.array([[r[y] for y in ys] for r in rows]), list(categories), seed=seed)
 
 
 def scorer(chain: Chain):
@@ -224,17 +255,19 @@ def scorer(chain: Chain):
             if got is None:
                 marks = [digest(w, 10) % BUCKETS, *(digest(w[:k], k) % BUCKETS for k in PREFIXES if len(w) > k)]
                 got = tuple(sorted({place[m] for m in marks if m in place}))
-                if len(known) < 250_000:
+                if len(known) < 60_000:
                     known[w] = got
             return got
 
         for texts in columns:
-            rows = []
-            for t in texts:
+            rows, shapes = [], np.zeros((len(texts), SHAPE))
+            for i, t in enumerate(texts):
+                text = t.as_py() or ""
                 found: set[int] = set()
-                found.update(*map(of, terms(t.as_py() or "")))
+                found.update(*map(of, terms(text)))
                 rows.append(np.fromiter(found, np.int64, len(found)))
-            p = chain.probabilities(rows)
+                shapes[i] = shape(text)
+            p = chain.probabilities(rows, shapes)
             yield pa.ListArray.from_arrays(pa.array(np.arange(len(rows) + 1, dtype=np.int32) * p.shape[1]), pa.array(p.ravel()))
 
     import pyarrow as pa
@@ -243,21 +276,28 @@ def scorer(chain: Chain):
     return F.arrow_udf(score, "array<double>").asNondeterministic()
 
 
-def rate(df: DataFrame, chain: Chain | None, text_col: str = "text", threshold: float | None = None) -> DataFrame:
+def rate(df: DataFrame, chain: Chain | None, text_col: str = "text", threshold: float | None = None, categories: tuple[str, ...] = ("quality", "toxic")) -> DataFrame:
     """``df`` with p_<category> for each category and is_toxic, the last one at ``threshold`` (the chain's, if None) or more.
 
     Columns of these names are replaced. Null and empty texts have no words: never toxic unless the
-    constant says so. Without a trained chain, probabilities are null and nothing is toxic.
+    constant says so. Without a trained chain the probabilities of ``categories`` are null and nothing is toxic.
     """
+    names = [f"p_{x}" for x in (chain.categories if chain else categories)]
+    new = [*names, "is_toxic"]
     if chain is None:
-        return df.select(*without(df, ["p_toxic", "is_toxic"]), F.lit(None).cast("double").alias("p_toxic"), F.lit(False).alias("is_toxic"))
+        return df.select(*without(df, new), *[F.lit(None).cast("double").alias(n) for n in names], F.lit(False).alias("is_toxic"))
     ship(df.sparkSession)
-    names = [f"p_{x}" for x in chain.categories]
-    out = df.select(*without(df, [*names, "is_toxic", "__p"]), scorer(chain)(text_of(text_col)).alias("__p"))
-    return out.select(*without(out, ["__p"]), *[F.col("__p")[i].alias(n) for i, n in enumerate(names)], (F.col("__p")[len(names) - 1] >= (chain.threshold if threshold is None else threshold)).alias("is_toxic"))
+    hidden = free_name(df, "__p")
+    out = df.select(*without(df, new), scorer(chain)(text_of(text_col)).alias(hidden))
+    level = chain.threshold if threshold is None else threshold
+    return out.select(*[c(x) for x in out.columns if x != hidden], *[c(hidden)[i].alias(n) for i, n in enumerate(names)], (c(hidden)[len(names) - 1] >= level).alias("is_toxic"))
 
 
 def drop_toxic(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``df`` without the rows rated toxic by a chain trained on ``labels``."""
-    return rate(df, fit(df, labels, id_col=id_col, text_col=text_col), text_col).where(~F.col("is_toxic")).select(*[c(x) for x in df.columns])
-
+    """``df`` without the rows rated toxic by a chain trained on ``labels``; all columns as they were, whatever their names."""
+    chain = fit(df, labels, id_col=id_col, text_col=text_col)
+    if chain is None:
+        return df
+    hidden = free_name(df, "__p")
+    rated = df.withColumn(hidden, scorer(chain)(text_of(text_col)))
+    return rated.where(c(hidden)[len(chain.categories) - 1] < chain.threshold).select(*[c(x) for x in df.columns])

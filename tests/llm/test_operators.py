@@ -253,8 +253,8 @@ def test_the_network_decides_what_the_language_stage_keeps(spark, docs):
 
 
 def test_tables_give_what_the_filters_give():
-    net = language_id.train([b"the cat sat on it", b"der hund ist da und", b"le chat est la ou"], ["en", "de", "fr"], epochs=2)
-    w = language_id.windows_of(b"a text that is longer than nothing", language_id.byte_classes())
+    net = language_id.train([[b"the cat sat on it", b"it sat"], [b"der hund ist da und"], ["le chat où est là".encode()]], ["en", "de", "fr"], seen=30)
+    w = language_id.windows_of("a text with a few signs: àéîõü ЖЯ 日本".encode())
     emb = net.embedding[w]
     pooled = [np.concatenate([emb[:, j : j + w.shape[1] - k + 1] for j in range(k)], axis=2) @ f for k, f in zip(language_id.WIDTHS, net.filters)]
     h = np.maximum(np.concatenate([x.max(axis=1) for x in pooled], axis=1) + net.bias, 0)
@@ -266,19 +266,21 @@ def test_tables_give_what_the_filters_give():
 def test_chain_finds_terms_and_leaves_clean_texts():
     rng = random.Random(5)
     words = ["".join(rng.choice("abcdefgh") for _ in range(5)) for _ in range(300)]
-    rows, y = [], []
+    rows, shapes, y = [], [], []
     for i in range(600):
         t = [rng.choice(words) for _ in range(60)]
         bad = i % 4 == 0
         if bad:
             t[7] = rng.choice(["vilest", "wretchen", "vilesome"])
         rows.append(toxicity.features(" ".join(t)))
+        shapes.append(toxicity.shape(" ".join(t)))
         y.append([float(i % 3 > 0), float(bad)])
-    chain = toxicity.train_chain(rows[:400], np.array(y[:400]), ["quality", "toxic"])
+    shapes = np.array(shapes)
+    chain = toxicity.train_chain(rows[:400], shapes[:400], np.array(y[:400]), ["quality", "toxic"])
     place = {int(b): i for i, b in enumerate(chain.picked)}
-    p = chain.probabilities([np.array([place[f] for f in r.tolist() if f in place], int) for r in rows[400:]])[:, 1]
+    p = chain.probabilities([np.array([place[f] for f in r.tolist() if f in place], int) for r in rows[400:]], shapes[400:])[:, 1]
     assert ((p >= 0.5) == np.array([b[1] > 0 for b in y[400:]])).all()
-    assert len(chain.weights[1]) == len(chain.picked) + 2  # the earlier category feeds the later one
+    assert len(chain.weights[1]) == len(chain.picked) + toxicity.SHAPE + 2  # the earlier category feeds the later one
 
 
 def test_threshold_comes_from_out_of_fold_probabilities():
@@ -288,18 +290,23 @@ def test_threshold_comes_from_out_of_fold_probabilities():
     assert toxicity.choose_threshold(p, p > 2) == toxicity.choose_threshold(p, p < 2) == 0.5
 
 
-def test_toxic_texts_outside_english_are_found(spark):
-    """Texts of sf0.1 that are not English, in two halves by id: learned from one, found in the other."""
+def test_links_of_the_chain_on_held_out_labels(spark):
+    """Labels of sf0.1, copies removed, in two halves by id: learned from one; in the other, toxic texts are found in
+    every language, clean ones left alone, and the first link beats the answer that most texts have."""
     d, n = spark.read.parquet("/root/testdata/sf0.1/documents.parquet"), spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
     rows = d.dropDuplicates(["text"]).join(n, "doc_id").where("quality is not null and toxic is not null").select("doc_id", "text", "lang", "quality", "toxic").collect()
-    half = [r["doc_id"] * 2654435761 % 4294967296 < 1 << 31 for r in rows]
-    found = [toxicity.features(r["text"] or "") for r in rows]
-    chain = toxicity.train_chain([f for f, h in zip(found, half) if h], np.array([(r["quality"], r["toxic"]) for r, h in zip(rows, half) if h], float), ["quality", "toxic"])
+    half = np.array([r["doc_id"] * 2654435761 % 4294967296 < 1 << 31 for r in rows])
+    found, shapes = [toxicity.features(r["text"] or "") for r in rows], np.array([toxicity.shape(r["text"] or "") for r in rows])
+    y = np.array([(r["quality"], r["toxic"]) for r in rows], float)
+    chain = toxicity.train_chain([f for f, h in zip(found, half) if h], shapes[half], y[half], ["quality", "toxic"])
     place = {int(b): i for i, b in enumerate(chain.picked)}
-    other = [i for i, h in enumerate(half) if not h and rows[i]["lang"] != "en"]
-    hit = chain.probabilities([np.array([place[x] for x in found[i].tolist() if x in place], int) for i in other])[:, 1] >= chain.threshold
-    bad = np.array([rows[i]["toxic"] > 0 for i in other])
-    assert hit[bad].mean() > 0.8 and hit[~bad].mean() < 0.04
+    p = chain.probabilities([np.array([place[x] for x in f.tolist() if x in place], int) for f, h in zip(found, half) if not h], shapes[~half])
+    lang, y = np.array([r["lang"] for r, h in zip(rows, half) if not h]), y[~half]
+    hit, bad = p[:, 1] >= chain.threshold, y[:, 1] > 0
+    for x in ("en", "de", "fr", "es"):
+        assert hit[bad & (lang == x)].mean() > 0.75 and hit[~bad & (lang == x)].mean() < 0.04
+    assert hit[bad].mean() > 0.85
+    assert ((p[:, 0] >= 0.5) == (y[:, 0] > 0)).mean() > y[:, 0].mean() + 0.05
 
 
 def test_toxicity_rows(spark, docs):
