@@ -68,7 +68,7 @@ def model_type(proto: bytes) -> int:
 
 
 class PieceCodec:
-    def __init__(self, path: str | None = None, proto: bytes | None = None, most: int = 200_000):
+    def __init__(self, path: str | None = None, proto: bytes | None = None, most: int = 600_000):
         from sentencepiece import SentencePieceProcessor
 
         if proto is None:
@@ -223,10 +223,10 @@ class PieceCodec:
                 order = np.argsort(row, kind="stable")
                 row, unit = row[order], unit[order]
                 ends = np.searchsorted(row, np.arange(len(some) + 1))
-                plain, odd = unit.astype("<u4").tobytes(), set(row[unit >= self.size].tolist())
-                for i, w in enumerate(some):
-                    a, e = int(ends[i]), int(ends[i + 1])
-                    self.known[w] = self.bytes_of_units(unit[a:e].tolist()) if i in odd else plain[4 * a : 4 * e]
+                plain, places = unit.astype("<u4").tobytes(), (4 * ends).tolist()
+                self.known.update(zip(some, [plain[a:e] for a, e in zip(places, places[1:])]))
+                for i in set(row[unit >= self.size].tolist()):
+                    self.known[some[i]] = self.bytes_of_units(unit[ends[i] : ends[i + 1]].tolist())
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit numbers, a space put before the text."""
@@ -239,7 +239,7 @@ class PieceCodec:
         if len(self.known) + len(new) > self.most:
             self.known.clear()
             new = {w for words in split for w in words}
-        self.learn(sorted(new))
+        self.learn(list(new))
         return [b"".join(map(self.known.__getitem__, words)) for words in split]
 
     def words(self, text: str) -> list[str]:
