@@ -105,6 +105,8 @@ class PieceCodec:
                 self.bytes_of[i] = bytes([b])
         self.bytes_of[self.unknown] = " ⁇ ".encode()
         self.size, self.text_of = n, {i: t for i, t in zip(usable, text)}
+        self.rank_of = {t: -x for t, x in self.score_of.items()}
+        self.edges: dict[tuple[str, int], list[tuple[str, float]] | None] = {}
         self.pairs = LongMap()
         self.known: dict[str, bytes] = {}
         self.most = most
@@ -140,16 +142,58 @@ class PieceCodec:
     def spelled(self, unit: int) -> str:
         return self.text_of[unit] if unit < self.size else chr(unit - self.size)
 
-    def merge(self, text: str) -> list[str]:
-        """Pieces of a short text: the best-scoring adjacent pair merges, the leftmost of equals, until none is a piece."""
-        parts, score = list(text), self.score_of
+    def merge(self, text: str, takes: dict[str, list[str]] | None = None) -> list[str]:
+        """Pieces of a short text: the best-scoring adjacent pair merges, the leftmost of equals, until none is a piece.
+
+        ``takes`` collects the two halves of each piece made.
+        """
+        parts, rank = list(text), self.rank_of
         while len(parts) > 1:
-            best, at = min((-score.get(a + b, -np.inf), i) for i, (a, b) in enumerate(zip(parts, parts[1:])))
+            best, at = min((rank.get(a + b, np.inf), i) for i, (a, b) in enumerate(zip(parts, parts[1:])))
             if best == np.inf:
                 break
+            if takes is not None:
+                takes[parts[at] + parts[at + 1]] = parts[at : at + 2]
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
         return parts
 
+    def edge(self, piece: str, side: int) -> list[tuple[str, float]] | None:
+        """What stands at the piece's left (0) or right (1) end while it is merged: the whole first, each with the rank of the
+        merge that takes it in. None if merging it does not give it, or runs through a rank lower than one before."""
+        if (piece, side) not in self.edges:
+            takes: dict[str, list[str]] = {}
+            fine = self.merge(piece, takes) == [piece]
+            rank = lambda x: self.rank_of.get(x, -np.inf) if len(x) > 1 else -np.inf
+            fine = fine and all(max(map(rank, halves)) < rank(x) for x, halves in takes.items())
+            got, until, x = [], np.inf, piece
+            while fine:
+                got.append((x, until))
+                if x not in takes:
+                    break
+                until, x = rank(x), takes[x][side]
+            self.edges[piece, side] = got if fine else None
+        return self.edges[piece, side]
+
+    def stay_apart(self, a: str, b: str) -> bool:
+        """Whether merging the letters of pieces a and b gives the two back.
+
+        Merges run by rank, so a merge across the border runs if it comes before those that take in its two sides. Where
+        ranks are not in order, the letters are merged.
+        """
+        left, right, rank = self.edge(a, 1), self.edge(b, 0), self.rank_of
+        if left is None or right is None:
+            return self.merge(a + b) == [a, b]
+        across = False
+        for x, x_until in left:
+            for y, y_until in right:
+                m = rank.get(x + y)
+                if m is None:
+                    continue
+                if len(x) > 1 and m < rank[x] or len(y) > 1 and m < rank[y]:
+                    return self.merge(a + b) == [a, b]
+                across |= m < x_until and m <= y_until  # of equal ranks the leftmost first
+        return not across
+
     def may_follow(self, last: np.ndarray, unit: np.ndarray) -> np.ndarray:
         """Whether each unit may stand behind ``last`` (-1: the word's beginning), by merging, remembered by pair."""
         key = (last + 1) << 22 | unit
@@ -162,8 +206,7 @@ class PieceCodec:
             answers = []
             for k in missing.tolist():
                 before, b = (k >> 22) - 1, self.spelled(k & (1 << 22) - 1)
-                pair = [b] if before < 0 else [self.spelled(before), b]
-                answers.append(self.merge("".join(pair)) == pair)
+                answers.append(self.merge(b) == [b] if before < 0 else self.stay_apart(self.spelled(before), b))
             self.pairs.put(missing, np.array(answers, np.int64))
             got = self.pairs.get(key)
         return got > 0
