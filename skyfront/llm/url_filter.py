@@ -1,19 +1,21 @@
 """URL filter: explicit host and path rules, and for the rest logistic regression on hashed n-grams.
 
-The model is trained from a small labelled table of URLs. Weights are stored as whole millionths, so
-a score is an exact sum of integers and reads the same in any engine; scoring is DataFrame functions only.
+The model is trained from a small table of labelled URLs, by default one that lists of words make. Weights
+are stored as whole millionths, so a score is an exact sum of integers and reads the same in any engine; scoring
+is DataFrame functions only.
 """
 
 from __future__ import annotations
 
 import hashlib
-import math
+import re
 from functools import lru_cache
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, without
+from ..runtime import c, free_name, without
 
 SIZES = (3, 4, 5)
 BUCKETS = 4096
@@ -22,21 +24,31 @@ UNIT = 1_000_000
 #: (rule, verdict): a rule is a host, then the beginning of a path.
 RULES = (("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), ("org/fr/", "allow"))
 
-#: Host parts and path parts of unwanted and of ordinary pages; the labelled URLs are their combinations.
-BAD_HOSTS = ("spam-farm", "cheap-pills", "casino-bonus", "free-money", "hot-deals", "adult-cams", "click-bait", "best-loans", "win-prizes", "replica-watches", "poker-online", "crypto-doubler", "miracle-diet", "seo-links")
-GOOD_HOSTS = ("thernd", "erthing", "tionsh", "inorly", "journal", "library", "museum", "weather", "university", "gardening", "archive", "history", "recipes", "research", "www.town", "blog.travel", "news", "docs", "m.sports", "shop.books")
-BAD_PATHS = ("/buy-now/cheap", "/free/casino/bonus", "/xxx/live", "/win/prize?ref=spam", "/pills/discount")
-GOOD_PATHS = ("/en/123", "/de/456.html", "/fr/789/", "/es/12", "/about", "/articles/2020/05/story", "/en/7", "/")
+#: Words of unwanted hosts: advertising and tracking, adult, gambling, lures, drugs and loans, fraud, illegal copies.
+UNWANTED = "ads adserver banner popup tracker track click clickbait affiliate adult xxx sex porn cams nude escort dating casino poker slots bet bets betting jackpot lottery gamble win winner prize free bonus cheap deals discount coupons pills viagra pharma meds loans payday credit cash money spam scam phish malware fake replica crypto bitcoin doubler miracle diet warez crack keygen torrent leaks farm seo".split()
+#: Words of ordinary hosts.
+ORDINARY = "city town river garden library museum school university college journal archive history science research health weather travel cooking recipes music sports football chess news daily times post press radio books shop store market bank hotel airport station union council forum wiki docs blog home family kitchen bakery bicycle camera photo design studio software cloud data open source community church theatre cinema film art gallery law court tax energy water forest mountain island beach harbour bridge tower castle village farmhouse trackside winter freedom express".split()
+#: Frequent letter pairs, for names that are no words.
+PAIRS = "th he in er an re on at en nd ti es or te of ed is it al ar st to nt ng se ha as ou io le ve co me de hi ri ro ic ne ea ra ce li ch ll be ma si om ur".split()
+UNWANTED_PATHS = ("/buy-now/cheap", "/free/casino/bonus", "/xxx/live", "/win/prize", "/pills/discount")
+ORDINARY_PATHS = ("/en/123", "/de/456.html", "/fr/789/", "/es/12", "/about", "/articles/2020/05/story", "/en/7", "/", "")
 
 
-def labelled_urls() -> list[tuple[str, str, int]]:
-    """(host, path, unwanted 0 or 1). An unwanted host is so with any path, an ordinary one unless the path is unwanted."""
-    ends = ("example.com", "example.org", "example.net")
-    rows = [(f"{h}.{ends[i % 3]}", p, 1) for i, h in enumerate(BAD_HOSTS) for p in GOOD_PATHS[:5]]
-    rows += [(f"www.{h}.{ends[(i + 1) % 3]}", p, 1) for i, h in enumerate(BAD_HOSTS) for p in GOOD_PATHS[3:6]]
-    rows += [(f"{h}.{ends[i % 3]}", p, 0) for i, h in enumerate(GOOD_HOSTS) for p in GOOD_PATHS]
-    rows += [(f"{h}.{ends[(i + 2) % 3]}", p, 1) for i, h in enumerate(GOOD_HOSTS) for p in BAD_PATHS[i % 2 :: 2]]
-    return rows
+def labelled_urls(names: int = 600, seed: int = 5) -> list[tuple[str, int]]:
+    """(url, unwanted 0 or 1): unwanted words alone and in pairs, ordinary words alone and in pairs, and names of letter pairs, over a few hosts and paths."""
+    rng = np.random.default_rng(seed)
+    pick = lambda x: x[int(rng.integers(len(x)))]
+    hosts = [(w, 1) for w in UNWANTED] + [(f"{a}{pick(('-', '-', ''))}{pick(UNWANTED)}", 1) for a in UNWANTED for _ in range(6)] + [(f"{a}-{pick(ORDINARY)}", 1) for a in UNWANTED]
+    hosts += [(w, 0) for w in ORDINARY] + [(f"{a}{pick(('-', '-', ''))}{pick(ORDINARY)}", 0) for a in ORDINARY for _ in range(4)]
+    hosts += [("".join(pick(PAIRS) for _ in range(int(rng.integers(2, 5)))), 0) for _ in range(names)]
+    rows = [(f"http://{pick(('', '', 'www.', 'm.', 'blog.'))}{h}.example.{pick(('com', 'org', 'net'))}{pick(ORDINARY_PATHS)}", y) for h, y in hosts]
+    return rows + [(f"http://{h}.example.{pick(('com', 'org', 'net'))}{pick(UNWANTED_PATHS)}", 1) for h, y in hosts[::7] if not y]
+
+
+def parts_of(url: str | None) -> tuple[str, str]:
+    """Host and path as :func:`host_of` and :func:`path_of` give them."""
+    m = re.match(r"(?s:.*?)://([^/?#]*)([^?#]*)", url or "")
+    return (re.sub("[A-Z]", lambda x: x[0].lower(), m[1]), m[2]) if m else ("", "")
 
 
 def grams(host: str, path: str) -> list[int]:
@@ -48,22 +60,37 @@ def grams(host: str, path: str) -> list[int]:
     return found
 
 
+def train(rows: list[tuple[str, int]], rounds: int = 200, rate: float = 0.3, l2: float = 1e-3) -> tuple[int, ...]:
+    """Weights in millionths, one per bucket, the constant last, from (url, 0 or 1). Batch gradient descent with AdaGrad steps; rows in any order."""
+    rows = sorted(set((u or "", int(y > 0)) for u, y in rows))
+    found = [grams(*parts_of(u)) for u, _ in rows]
+    place, owner = np.array([g for f in found for g in f], np.int64), np.repeat(np.arange(len(rows)), [len(f) for f in found])
+    y = np.array([y for _, y in rows], float)
+    w, seen = np.zeros(BUCKETS + 1), np.full(BUCKETS + 1, 1e-8)
+    for _ in range(rounds if len(rows) else 0):
+        z = np.bincount(owner, weights=w[place], minlength=len(rows)) + w[-1]
+        d = (1 / (1 + np.exp(-np.clip(z, -30, 30))) - y) / len(rows)
+        g = np.append(np.bincount(place, weights=d[owner], minlength=BUCKETS), d.sum()) + l2 * w
+        seen += g * g
+        w -= rate * g / np.sqrt(seen)
+    return tuple(round(float(x) * UNIT) for x in w)
+
+
+def fit(labelled: DataFrame, url_col: str = "url", label_col: str = "label", most_rows: int = 20_000, seed: int = 5) -> tuple[int, ...]:
+    """Weights for :func:`judge` from a table of URLs and labels (0 wanted, above 0 unwanted), of at most ``most_rows`` rows drawn by hash; null labels teach nothing."""
+    rows = labelled.where(c(label_col).isNotNull()).select(c(url_col).cast("string").alias("u"), (c(label_col) > 0).cast("int").alias("y")).distinct()
+    return train([tuple(r) for r in rows.orderBy(F.xxhash64(F.lit(seed), "u"), "u", "y").limit(most_rows).collect()])
+
+
+def predicted(urls: list[str | None], weights: tuple[int, ...]) -> list[bool]:
+    """Whether the model alone calls each URL unwanted."""
+    return [sum(weights[g] for g in grams(*parts_of(u))) + weights[-1] >= 0 for u in urls]
+
+
 @lru_cache(1)
-def model(rounds: int = 300, rate: float = 0.08, l2: float = 1e-3) -> tuple[int, ...]:
-    """Weights in millionths: one per bucket, the constant last. Batch gradient descent with AdaGrad steps."""
-    rows = [(grams(h, p), y) for h, p, y in labelled_urls()]
-    w, seen = [0.0] * (BUCKETS + 1), [1e-8] * (BUCKETS + 1)
-    for _ in range(rounds):
-        g = [l2 * x for x in w]
-        for f, y in rows:
-            d = 1 / (1 + math.exp(-max(-30.0, min(30.0, sum(w[i] for i in f) + w[-1])))) - y
-            for i in f:
-                g[i] += d / len(rows)
-            g[-1] += d / len(rows)
-        for i, x in enumerate(g):
-            seen[i] += x * x
-            w[i] -= rate * x / math.sqrt(seen[i])
-    return tuple(round(x * UNIT) for x in w)
+def model() -> tuple[int, ...]:
+    """The weights from :func:`labelled_urls`."""
+    return train(labelled_urls())
 
 
 def host_of(url: Column) -> Column:
@@ -101,11 +128,11 @@ def judge(df: DataFrame, url_col: str = "url", rules: tuple[tuple[str, str], ...
     longest wins (of equal lengths the first). Without a rule the model decides: block from logit 0
     on. A null URL or one without ``://`` has empty host and path, which the model judges.
     """
-    url = c(url_col).cast("string")
     new = ["host", "path", "rule", "verdict", "logit_millionths"]
-    out = df.select(*without(df, [*new, "__url"]), url.alias("__url")).withColumn("host", host_of(F.col("__url"))).withColumn("path", path_of(F.col("__url"))).drop("__url")
+    hidden = free_name(df, "__url")
+    out = df.select(*without(df, new), c(url_col).cast("string").alias(hidden)).withColumn("host", host_of(c(hidden))).withColumn("path", path_of(c(hidden))).drop(c(hidden))
     rule, verdict = F.lit(None).cast("string"), F.lit(None).cast("string")
-    for r, v in sorted(rules, key=lambda x: len(x[0])):  # the last to match is the longest
+    for r, v in sorted(rules[::-1], key=lambda x: len(x[0])):  # the last to match is the longest, of equals the first given
         host, slash, rest = r.partition("/")
         fits = ((F.col("host") == host) | F.col("host").endswith(f".{host}")) & F.col("path").startswith(slash + rest)
         rule, verdict = F.when(fits, r).otherwise(rule), F.when(fits, v).otherwise(verdict)
