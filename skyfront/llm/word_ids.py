@@ -32,7 +32,7 @@ class WordIds:
     plain characters is the ids of its white-space separated parts in turn; each distinct part is
     encoded once. Any other text goes to the library as it is."""
 
-    def __init__(self, path: str, most: int = 700_000):
+    def __init__(self, path: str, most: int = 200_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
