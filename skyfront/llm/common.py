@@ -8,7 +8,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, cut, ship
+from ..runtime import c, cut, free_name, ship
 
 #: One third of all rows may share a key; a lookup then spreads each key over so many tasks.
 SALTS = 32
@@ -23,6 +23,13 @@ def with_row_id(df: DataFrame, name: str = "__rid") -> DataFrame:
     return df.withColumn(name, F.monotonically_increasing_id())
 
 
+def keep_rows(df: DataFrame, rids: DataFrame) -> DataFrame:
+    """The rows of ``df`` whose place in the scan is in ``rids`` (__rid); all columns as they were, whatever their names."""
+    hidden = free_name(df, "__rid")
+    kept = rids.select(c("__rid").alias(hidden))
+    return with_row_id(df, hidden).join(kept, hidden, "left_semi").select(*[c(x) for x in df.columns])
+
+
 def salted_lookup(rows: DataFrame, values: DataFrame, keys: list[str], salts: int = SALTS) -> DataFrame:
     """``rows`` left-joined with ``values`` (unique on ``keys``), no task getting all rows of a hot key.
 
@@ -62,15 +69,20 @@ def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def _local_forest(batches: Iterator) -> Iterator:
     import pyarrow as pa
 
+    def out(a: np.ndarray, b: np.ndarray) -> Iterator:
+        for k in range(0, len(a), 100_000):
+            yield pa.RecordBatch.from_arrays([pa.array(a[k : k + 100_000]), pa.array(b[k : k + 100_000])], ["a", "b"])
+
     a, b = np.empty(0, np.int64), np.empty(0, np.int64)
     for batch in batches:
         a = np.concatenate([a, batch.column(0).to_numpy()])
         b = np.concatenate([b, batch.column(1).to_numpy()])
         if len(a) > 4_000_000:
             a, b = forest(a, b)
-    a, b = forest(a, b)
-    for k in range(0, len(a), 100_000):
-        yield pa.RecordBatch.from_arrays([pa.array(a[k : k + 100_000]), pa.array(b[k : k + 100_000])], ["a", "b"])
+            if len(a) > 2_000_000:  # no longer reducible: out with them, to hold and to look through no more than that
+                yield from out(a, b)
+                a, b = a[:0], b[:0]
+    yield from out(*forest(a, b))
 
 
 def components(links: DataFrame) -> DataFrame:

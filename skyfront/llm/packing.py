@@ -74,12 +74,12 @@ def best_pattern(sizes: np.ndarray, price: np.ndarray, room: int) -> tuple[float
     return float(worth[room]), counts
 
 
-def cutting_stock(sizes: np.ndarray, demand: np.ndarray, room: int, gap: float = 0.0005, most_rounds: int = 2000) -> tuple[np.ndarray, np.ndarray]:
-    """(patterns, uses): the linear program's basis, by revised simplex with priced columns.
+def cutting_stock(sizes: np.ndarray, demand: np.ndarray, room: int, gap: float = 0.0005, most_rounds: int = 20_000) -> tuple[np.ndarray, np.ndarray, float]:
+    """(patterns, uses, share of the sequences that a better basis could still save): the linear program's basis, by revised simplex with priced columns.
 
     ``sizes`` ascending in units, all within ``room``. The start is one pattern for each size. It ends
     when no pattern is worth more than a sequence, or when the best pattern's worth proves that at most
-    ``gap`` of the sequences (or half a sequence) can still be saved.
+    ``gap`` of the sequences (or half a sequence) can still be saved; an error if ``most_rounds`` do not get there.
     """
     m = len(sizes)
     demand = demand + 1e-4 * np.random.default_rng(6).random(m)  # no ties in the ratio test, so no cycles
@@ -90,8 +90,9 @@ def cutting_stock(sizes: np.ndarray, demand: np.ndarray, room: int, gap: float =
     for step in range(most_rounds):
         price = inverse.sum(axis=0)  # every pattern costs one sequence
         worth, column = best_pattern(sizes, np.maximum(price, 0), room)
-        if worth <= 1 + 1e-6 or x.sum() * (1 - 1 / worth) < max(0.5, gap * x.sum()):
-            break
+        left = max(0.0, 1 - 1 / worth)
+        if worth <= 1 + 1e-6 or x.sum() * left < max(0.5, gap * x.sum()):
+            return basis.T.round().astype(np.int64), x, left
         d = inverse @ column
         ratio = np.where(d > 1e-9, x / np.where(d > 1e-9, d, 1), np.inf)
         out = int(ratio.argmin())
@@ -102,17 +103,17 @@ def cutting_stock(sizes: np.ndarray, demand: np.ndarray, room: int, gap: float =
         if step % 64 == 63:  # a Newton step takes off what rounding has added
             inverse = 2 * inverse - np.einsum("ij,jk,kl->il", inverse, basis, inverse, optimize=["einsum_path", (0, 1), (0, 1)])
         x = np.maximum(inverse @ demand, 0)
-    return basis.T.round().astype(np.int64), x
+    raise ArithmeticError(f"no basis within {gap} of the best after {most_rounds} rounds")
 
 
-def plan(histogram: dict[int, int], length: int = LENGTH, unit: int = BIN) -> list[tuple[int, dict[int, int]]]:
-    """From {bin: documents} to [(sequences, {bin: documents in each})]; a bin is the length in units, rounded up."""
+def plan(histogram: dict[int, int], length: int = LENGTH, unit: int = BIN) -> tuple[list[tuple[int, dict[int, int]]], float]:
+    """From {bin: documents} to [(sequences, {bin: documents in each})] and the linear program's gap; a bin is the length in units, rounded up."""
     room = length // unit
     sizes = np.array(sorted(histogram), np.int64)
     if not len(sizes):
-        return []
+        return [], 0.0
     demand = np.array([histogram[int(s)] for s in sizes], np.int64)
-    patterns, uses = cutting_stock(sizes, demand.astype(float), room)
+    patterns, uses, gap = cutting_stock(sizes, demand.astype(float), room)
     chosen: list[tuple[int, dict[int, int]]] = []
     left = demand.copy()
     for k in np.argsort(-uses, kind="stable"):
@@ -132,11 +133,11 @@ def plan(histogram: dict[int, int], length: int = LENGTH, unit: int = BIN) -> li
         n = int((left[on] // mix[on]).min())
         chosen.append((n, {int(s): int(q) for s, q in zip(sizes[on], mix[on])}))
         left -= n * mix
-    return chosen
+    return chosen, gap
 
 
 def pack(cut_pieces: DataFrame, length: int = LENGTH, unit: int = BIN) -> DataFrame:
-    """Pieces with sequence_id, offset (gapless) and padded_to.
+    """Pieces with sequence_id, offset (gapless), padded_to and lp_gap, the share of sequences that the linear program may have left to save.
 
     Every sequence holds whole pieces in rank order. Full pieces fill sequences of their own, numbered
     by rank. A sequence is padded to ``length``, except when its ids come to a power of two. Pieces are
@@ -150,7 +151,7 @@ def pack(cut_pieces: DataFrame, length: int = LENGTH, unit: int = BIN) -> DataFr
     counts = cut(counts)
     whole = length // unit
     histogram = {r[0]: r[1] for r in counts.groupBy("__bin").agg(F.sum("n")).collect()}  # at most length / unit rows
-    patterns = plan(histogram, length, unit)
+    patterns, gap = plan(histogram, length, unit)
     places, base, used = [], 0, dict.fromkeys(histogram, 0)
     for n, mix in patterns:
         for b, q in mix.items():
@@ -169,7 +170,7 @@ def pack(cut_pieces: DataFrame, length: int = LENGTH, unit: int = BIN) -> DataFr
     placed = placed.withColumn("offset", F.sum("length").over(inside.rowsBetween(Window.unboundedPreceding, 0)) - F.col("length"))
     total = F.sum("length").over(Window.partitionBy("sequence_id"))
     power = F.bit_count(total) == 1
-    return placed.withColumn("padded_to", F.when(power, total).otherwise(F.lit(length)).cast("long")).drop("__bin", "__part", "__at", "__n", "__before", "__rank", "__lo", "__hi", "__base", "__each")
+    return placed.withColumn("padded_to", F.when(power, total).otherwise(F.lit(length)).cast("long")).withColumn("lp_gap", F.lit(gap)).drop("__bin", "__part", "__at", "__n", "__before", "__rank", "__lo", "__hi", "__base", "__each")
 
 
 def materialise(packed: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, cut, ship, without
+from ..runtime import c, cut, ship
 from .common import text_of
 
 CELLS = 1 << 14
@@ -49,26 +49,31 @@ def bucket_plan(n: np.ndarray, size: np.ndarray, bucket_bytes: int) -> tuple[np.
     return base, ways
 
 
-def shuffle_into_shards(df: DataFrame, shards: int = 16, id_col: str = "doc_id", text_col: str = "text", seed: int = 20, bucket_bytes: int = 24 << 20, cells: int = CELLS) -> DataFrame:
+def shuffle_into_shards(df: DataFrame, shards: int = 16, id_col: str = "doc_id", text_col: str = "text", seed: int = 20, bucket_bytes: int | None = None, cells: int | None = None, most_buckets: int = 100_000, most_bytes: int = 512 << 20) -> DataFrame:
     """``df`` in a uniformly random global order, cut into ``shards`` runs whose row counts differ by at most one.
 
     Adds size (UTF-8 bytes of the text, plus 1; null text: 1), shard and slot (place in the shard,
     gapless from 0); input columns of these names are replaced. Null ids and texts hash like any
     value. Rows that repeat are spread by their position in the scan when their hash cell is larger than a
     bucket, so no key fills a task; only then is the table written once more, to fix positions.
-    A bucket holds at most ``bucket_bytes`` of text, or one row. An empty table stays empty.
+    A bucket holds at most ``bucket_bytes`` of text, or one row: by default 24 MB, or more so that ``most_buckets``
+    are enough, up to the ``most_bytes`` that a task may hold. An empty table stays empty.
     """
     spark = df.sparkSession
     ship(spark)
     names = [x for x in df.columns if x.lower() not in ("size", "shard", "slot")]
-    plain = [f"__c{i}" for i in range(len(names))]
+    plain = [f"__c{i}" for i in range(len(names))]  # own names on the way: Python resolves dots in a name as fields, and helpers clash with none
+    if cells is None:  # cells that are not larger than buckets, by the size that the plan expects
+        expected = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+        cells = 1 << min(18, max(CELLS.bit_length() - 1, (expected // (64 << 20)).bit_length()))
     key = F.xxhash64(F.lit(seed), c(id_col), text_of(text_col))
-    keyed = df.select(*without(df, ["size", "shard", "slot"]), (F.octet_length(text_of(text_col)).cast("long") + 1).alias("size"), key.alias("__key"))
+    keyed = df.select(*[c(x).alias(n) for x, n in zip(names, plain)], (F.octet_length(text_of(text_col)).cast("long") + 1).alias("size"), key.alias("__key"))
     keyed = keyed.withColumn("__cell", F.shiftrightunsigned("__key", 64 - (cells.bit_length() - 1)).cast("int"))
     found = keyed.groupBy("__cell").agg(F.count("*").alias("n"), F.sum("size").alias("b")).collect()  # at most ``cells`` rows
     n, size = np.zeros(cells, np.int64), np.zeros(cells, np.int64)
     for cell, k, b in found:
         n[cell], size[cell] = k, b
+    bucket_bytes = bucket_bytes or min(most_bytes, max(24 << 20, int(size.sum()) // most_buckets))
     base, ways = bucket_plan(n, size, bucket_bytes)
     buckets = int((base + ways).max()) if found else 1
     lookup = spark.createDataFrame([(i, int(base[i]), int(ways[i])) for i in np.flatnonzero(n).tolist()], "__cell int, __base long, __ways long")
@@ -105,9 +110,8 @@ def shuffle_into_shards(df: DataFrame, shards: int = 16, id_col: str = "doc_id",
                 extra = [pa.array(shard[k : k + x.num_rows].astype(np.int32)), pa.array((place - starts[shard])[k : k + x.num_rows])]
                 yield pa.RecordBatch.from_arrays([*x.columns, *extra], [*x.schema.names, "shard", "slot"])
 
-    # plain names on the way through Python, which resolves dots in a name as fields
-    kinds = [placed.select(c(x)).schema[0].dataType.simpleString() for x in names]
-    placed = placed.select(*[c(x).alias(n) for x, n in zip(names, plain)], "size", "__key", "__pos", "__bucket").repartitionById(buckets, F.col("__bucket"))
+    kinds = [df.select(c(x)).schema[0].dataType.simpleString() for x in names]
+    placed = placed.select(*plain, "size", "__key", "__pos", "__bucket").repartitionById(buckets, F.col("__bucket"))
     fields = [f"{n} {k}" for n, k in zip(plain, kinds)]
     return placed.mapInArrow(second_pass, ", ".join([*fields, "size long", "shard int", "slot long"])).toDF(*names, "size", "shard", "slot")
 

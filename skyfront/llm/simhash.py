@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import c, cut, ship
-from .common import components, forest, salted_lookup, text_of
+from .common import components, forest, keep_rows, salted_lookup, text_of
 
 WIDTHS = (22, 21, 21)
 RADIUS = 4
@@ -203,6 +203,23 @@ def _sorted_groups(batches: Iterator, ids: int, most: int) -> Iterator[tuple[lis
         held = [x[last:] for x in held]
 
 
+def _one_by_one(batches: Iterator, ids: int) -> Iterator[list[np.ndarray]]:
+    """The columns of each group, rows being sorted by the first ``ids`` columns; no more than one group and one batch is held."""
+    held: list[list[np.ndarray]] = []
+    for batch in batches:
+        new = [batch.column(i).to_numpy() for i in range(batch.num_columns)]
+        edge = np.flatnonzero(np.any([x[1:] != x[:-1] for x in new[:ids]], axis=0)) + 1
+        for a, e in zip([0, *edge.tolist()], [*edge.tolist(), batch.num_rows]):
+            part = [x[a:e] for x in new]
+            if held and len(part[0]) and any(x[0] != y[0] for x, y in zip(held[0][:ids], part[:ids])):
+                yield [np.concatenate(x) for x in zip(*held)]
+                held = []
+            if len(part[0]):
+                held.append(part)
+    if held:
+        yield [np.concatenate(x) for x in zip(*held)]
+
+
 def links(distinct: DataFrame, most: int = 4096) -> DataFrame:
     """(a, b) long: links among distinct fingerprints, a spanning forest of them per task.
 
@@ -242,12 +259,10 @@ def links(distinct: DataFrame, most: int = 4096) -> DataFrame:
     def compare_blocks(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        for (_, low, high, block, fp), _ in _sorted_groups(batches, 3, 1 << 62):
-            edge = np.flatnonzero(np.concatenate([[True], (low[1:] != low[:-1]) | (high[1:] != high[:-1]), [True]])) if len(fp) else []
-            for s, e in zip(edge[:-1], edge[1:]):
-                f, left = fp[s:e], block[s:e] == low[s]
-                x, y = _links_of_blocks(f[left], f if low[s] == high[s] else f[~left])
-                yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y)], ["a", "b"])
+        for _, low, high, block, fp in _one_by_one(batches, 3):
+            left = block == low[0]
+            x, y = _links_of_blocks(fp[left], fp if low[0] == high[0] else fp[~left])
+            yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y)], ["a", "b"])
 
     more = paired.repartition(parts, "key", "low", "high").sortWithinPartitions("key", "low", "high").mapInArrow(compare_blocks, "a long, b long")
     return found.where("not hot").select("a", "b").unionByName(more)
@@ -270,3 +285,8 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     labelled = cut(salted_lookup(placed, best, ["root"]).select("fp", "best"))
     out = salted_lookup(prints, labelled, ["fp"])
     return out.select("__rid", F.col("__id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.col("best.i").alias("component_id"), (F.col("best.r") == F.col("__rid")).alias("kept"))
+
+
+def drop_near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4) -> DataFrame:
+    """``df`` with one row of each component; see :func:`near_duplicates`."""
+    return keep_rows(df, near_duplicates(df, id_col, text_col, words).where("kept").select("__rid"))

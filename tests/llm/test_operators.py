@@ -84,11 +84,12 @@ def test_exact_duplicates(spark):
     assert exact_dedup.drop_exact_duplicates(df).columns == df.columns
 
 
-def test_colliding_chunk_hashes_are_told_apart(spark, docs):
+@pytest.mark.parametrize("most", [200_000, 0])  # as literals, and joined
+def test_colliding_chunk_hashes_are_told_apart(spark, docs, most):
     weak = lambda x: F.pmod(F.xxhash64(x), F.lit(5)).cast("long")
     few = docs.limit(40).unionByName(docs.limit(5)).withColumn("doc_id", F.monotonically_increasing_id())
     few = common.cut(few)
-    a = {(r["doc_id"], r["keep_id"], r["group_size"]) for r in exact_dedup.exact_duplicates(few, chunk_hash=weak).collect()}
+    a = {(r["doc_id"], r["keep_id"], r["group_size"]) for r in exact_dedup.exact_duplicates(few, chunk_hash=weak, most_collisions=most).collect()}
     b = {(r["doc_id"], r["keep_id"], r["group_size"]) for r in exact_dedup.exact_duplicates(few).collect()}
     assert a == b
 
@@ -344,10 +345,25 @@ def test_url_verdicts(spark):
     assert url_filter.judge(df.limit(0)).count() == 0
 
 
-def test_url_model_knows_its_table():
-    w = url_filter.model()
-    right = [(sum(w[g] for g in url_filter.grams(h, p)) + w[-1] >= 0) == bool(y) for h, p, y in url_filter.labelled_urls()]
-    assert np.mean(right) > 0.98
+def test_url_model_on_held_out_rows_and_a_table(spark):
+    rows = url_filter.labelled_urls()
+    random.Random(1).shuffle(rows)
+    k = len(rows) * 4 // 5
+    table = spark.createDataFrame([*rows[:k], (None, 0), ("http://x/", None)], "url string, label int").repartition(3)
+    w = url_filter.fit(table)
+    assert w == url_filter.fit(table.repartition(5))
+    right = [a == bool(y) for a, (_, y) in zip(url_filter.predicted([u for u, _ in rows[k:]], w), rows[k:])]
+    assert np.mean(right) > 0.93
+    out = url_filter.judge(table.drop("label"), weights=w).where("rule is null").select("url", "verdict").collect()
+    assert [r["verdict"] == "block" for r in out] == url_filter.predicted([r["url"] for r in out], w)
+    assert url_filter.fit(table.limit(0)) == (0,) * (url_filter.BUCKETS + 1)
+
+
+def test_of_equal_rules_the_first_given_wins(spark):
+    df = spark.createDataFrame([("http://a.b/c",)], "url string")
+    for first in ("block", "allow"):
+        other = "allow" if first == "block" else "block"
+        assert url_filter.judge(df, rules=(("a.b/c", first), ("a.b/c", other))).first()["verdict"] == first
 
 
 # -- tokens
@@ -443,6 +459,16 @@ def test_viterbi_equals_the_library_and_brute_force(texts):
         assert abs(total - best) < 1e-6
 
 
+def test_pieces_stay_apart_as_merging_says():
+    m = pieces_codec.PieceCodec(tokenizer_file("piece_bpe_32k.model"))
+    rng = random.Random(11)
+    pieces = [m.text_of[i] for i in rng.sample(sorted(m.text_of), 300)] + ["a", "aa", "▁", "▁▁", "▁▁▁▁", "---", "--", "=", "==", "日", "☃"]
+    for _ in range(6000):
+        a, b = rng.choice(pieces), rng.choice(pieces)
+        if m.merge(a) == [a] and m.merge(b) == [b]:
+            assert m.stay_apart(a, b) == (m.merge(a + b) == [a, b]), (a, b)
+
+
 def test_forgetting_changes_no_ids(texts):
     path = tokenizer_file("piece_bpe_32k.model")
     few, many = pieces_codec.PieceCodec(path, most=50), pieces_codec.PieceCodec(path)
@@ -487,7 +513,8 @@ def test_knapsack_and_cutting_stock():
     assert abs(worth - best) < 1e-9 and counts @ np.array([3, 5, 7]) <= 16
     rng = np.random.default_rng(8)
     h = {int(s): int(n) for s, n in zip(range(1, 129), rng.integers(0, 500, 128)) if n}
-    plan = packing.plan(h)
+    plan, gap = packing.plan(h)
+    assert 0 <= gap < 0.01
     used = dict.fromkeys(h, 0)
     for n, mix in plan:
         assert sum(s * q for s, q in mix.items()) <= 128
@@ -495,7 +522,10 @@ def test_knapsack_and_cutting_stock():
             used[s] += n * q
     assert used == h
     sizes = np.array(sorted(h))
-    bound = packing.cutting_stock(sizes, np.array([h[int(s)] for s in sizes], float), 128)[1].sum()  # no packing needs fewer
+    demand = np.array([h[int(s)] for s in sizes], float)
+    bound = packing.cutting_stock(sizes, demand, 128)[1].sum()  # no packing needs fewer
+    with pytest.raises(ArithmeticError):
+        packing.cutting_stock(sizes, demand, 128, gap=0.0, most_rounds=3)
     assert bound - 1 <= sum(n for n, _ in plan) <= 1.005 * bound + 2
 
 
@@ -570,6 +600,44 @@ def test_an_audit_counts_no_vector_as_its_own_link():
     assert vector_dedup.audit(g, x, np.full(40, -1), 0.95, 16)[2] == 40
 
 
+# -- columns of the user's
+CLASHES = {"lang_pred": 7, "score": 8, "is_toxic": 9, "p_toxic": 10, "__p": 11, "__rid": 12, "__url": 13, "__key": 14, "a.b": 15, "__bucket": 16, "__c0": 17, "__id": 18, "__salt": 19, "t": 20, "__zone": 21, "SHARD_": 22}
+
+
+def clashing(spark, texts):
+    kinds = ", ".join(f"`{n}` int" for n in CLASHES)
+    rows = [(i, t, "en", *CLASHES.values()) for i, t in enumerate(texts)]
+    return common.cut(spark.createDataFrame(rows, f"doc_id long, text string, lang string, {kinds}"))
+
+
+def one_language(df):
+    return language_id.keep_identified(df)
+
+
+@pytest.mark.parametrize("stage", ["language", "toxic", "exact", "near_sim", "near_jaccard", "shards", "url", "counts"])
+def test_clashing_columns_keep_their_values(spark, docs, stage):
+    texts = ["the cat sat on the mat and saw it", "the cat sat on the mat and saw it", "", None, "der hund ist da und bellt"]
+    df = clashing(spark, texts)
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    run = {
+        "language": language_id.keep_identified,
+        "toxic": lambda x: toxicity.drop_toxic(x, labels),
+        "exact": exact_dedup.drop_exact_duplicates,
+        "near_sim": simhash.drop_near_duplicates,
+        "near_jaccard": near_copies.drop_near_copies,
+        "shards": lambda x: sharding.shuffle_into_shards(x, 2),
+        "url": lambda x: url_filter.judge(x, "text"),
+        "counts": lambda x: token_counts.count_tokens(x, tokenizer_file("byte_bpe_50k.json")),
+    }[stage]
+    for frame in (df, df.limit(0)):
+        out = run(frame)
+        assert out.columns[: len(df.columns)] == df.columns
+        got = out.collect()
+        assert bool(got) == (frame is df)
+        for r in got:
+            assert [r[n] for n in CLASHES] == list(CLASHES.values())
+
+
 # -- pipeline
 def test_pipeline_stages(spark, docs):
     import corpus_pipeline as P
