@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections import OrderedDict
 from collections.abc import Iterator
 
 import numpy as np
@@ -13,7 +14,7 @@ from .functions.prefs import Bound, bind, d_cols
 from .operators import measures
 from .operators.local import frontier
 from .operators.methods import flat, make_zones, skyline, steps, treecast
-from .operators.replicate import Balancer, balance
+from .operators.replicate import Balancer, balance, serve, with_replicas
 from .plans.space import Bounds, GridZones, Zones
 from .runtime import cut, ship
 from .sources import workload
@@ -166,16 +167,65 @@ def bandwidth(spark: SparkSession, sf_dir: str, family: str = "anticorrelated",
     return measures.tuples_per_worker(ledger, len(z)).join(measures.non_final_sent(ledger), "method").withColumn("workers", F.lit(len(z))).withColumn("d", F.lit(d))
 
 
-def loads(spark: SparkSession, sf_dir: str, family: str = "anticorrelated", n_zones: int = 1024, queries: int = 200, pattern: str = "biased", **options) -> tuple[Balancer, Balancer, Zones]:
-    """The loads of a query sequence without and with replication."""
-    b, z, boxes = setting(spark, sf_dir, family, 2, n_zones, pattern, queries)
-    calls = [r[0] for r in replay(b, boxes, z, ("ordered",)).where("event = 'local'").orderBy("query_id", "seq").select("from_zone").collect()]  # one number a call
+_CALLS: OrderedDict[tuple, list[tuple[int, int]]] = OrderedDict()
+
+
+def call_sequence(spark: SparkSession, sf_dir: str, family: str, n_zones: int, queries: int, pattern: str, d: int = 2) -> tuple[list[tuple[int, int]], np.ndarray, Zones, Bounds, list[Box], Bound]:
+    """(query, zone) of every local evaluation of a query sequence, in order, with the zones' row counts.
+
+    One number a call comes to the driver, whose part is the balancer's; the last few sequences are kept, as
+    several measures are taken from each.
+    """
+    b, z, boxes = setting(spark, sf_dir, family, d, n_zones, pattern, queries)
     bounds = Bounds.from_df(b)
+    key = (spark.sparkContext.applicationId, sf_dir, family, n_zones, queries, pattern, d)
+    if key not in _CALLS:
+        ledger = replay(b, boxes, z, ("ordered",)).where("event = 'local'")
+        _CALLS[key] = [(r[0], r[1]) for r in ledger.orderBy("query_id", "seq").select("query_id", "from_zone").toLocalIterator()]
+        if len(_CALLS) > 12:
+            _CALLS.popitem(last=False)
     rows = np.zeros(len(z), np.int64)
-    for zone, k in z.with_zone(b).groupBy("__zone").count().collect():
+    for zone, k in z.with_zone(b).groupBy("__zone").count().collect():  # a row a zone
         rows[zone] = k
-    never = balance(calls, z, bounds.lo, bounds.hi, rows, every=1 << 60)
-    return never, balance(calls, z, bounds.lo, bounds.hi, rows, **options), z
+    return _CALLS[key], rows, z, bounds, boxes, b
+
+
+def loads(spark: SparkSession, sf_dir: str, family: str = "anticorrelated", n_zones: int = 1024, queries: int = 200, pattern: str = "biased", **options) -> tuple[Balancer, Balancer, Zones]:
+    """The loads of a query sequence without and with replication."""
+    calls, rows, z, bounds, _, _ = call_sequence(spark, sf_dir, family, n_zones, queries, pattern)
+    asked = [zone for _, zone in calls]
+    never = balance(asked, z, bounds.lo, bounds.hi, rows, every=1 << 60)
+    return never, balance(asked, z, bounds.lo, bounds.hi, rows, **options), z
+
+
+def replicated_run(spark: SparkSession, sf_dir: str, family: str = "anticorrelated", n_zones: int = 64, queries: int = 60, pattern: str = "biased", **options) -> DataFrame:
+    """A query sequence on replicated zones: every local evaluation runs where the round robin has handed it, over the rows that worker holds.
+
+    (query_id, zone_id, worker, tuples of the zone's frontier inside the box).
+    """
+    calls, rows, z, bounds, boxes, b = call_sequence(spark, sf_dir, family, n_zones, queries, pattern)
+    served: list[int] = []
+    after = balance([zone for _, zone in calls], z, bounds.lo, bounds.hi, rows, served, **options)
+    held = with_replicas(z.with_zone(b), after.replicas)
+    found = serve(held, b, [(q, zone, w) for (q, zone), w in zip(calls, served)], {i: (lo, hi) for i, _, lo, hi in boxes})
+    counts = found.groupBy("query_id", "zone_id", "worker").agg(F.count("*").alias("tuples"))
+    every = spark.createDataFrame([(q, zone, w) for (q, zone), w in zip(calls, served)], "query_id long, zone_id long, worker long")
+    return every.join(counts, ["query_id", "zone_id", "worker"], "left").fillna(0, ["tuples"])
+
+
+def compare(df: DataFrame, prefs: str, boxes: dict[int, dict], methods: tuple[str, ...], zones: Zones | str | int | None = 27) -> tuple[DataFrame, DataFrame]:
+    """Every box under every method on Spark: (query_id, method, rows) of results, and what each run cost physically."""
+    spark = df.sparkSession
+    results, costs = None, []
+    for q, box in boxes.items():
+        for m in methods:
+            with measures.PhysicalCost(spark) as cost:
+                start = time.time()
+                out = cut(skyline(df, prefs, box, m, **({} if m == "flat" else {"zones": zones})))
+            costs.append((q, m, time.time() - start, cost.jobs, cost.stages, cost.tasks, cost.read, cost.shuffled))
+            part = out.select(F.lit(q).alias("query_id"), F.lit(m).alias("method"), "*")
+            results = part if results is None else results.unionByName(part)
+    return results, spark.createDataFrame(costs, "query_id int, method string, seconds double, jobs long, stages long, tasks long, bytes_read long, bytes_shuffled long")
 
 
 def timed(df: DataFrame, prefs: str, method: str, box: dict | None = None, zones: Zones | str | int | None = None, **options) -> list[tuple[int, float]]:
@@ -195,7 +245,7 @@ def response(spark: SparkSession, df: DataFrame, prefs: str, methods: tuple[str,
     return measures.emission_curve(times, spark)
 
 
-def delay_by_share(spark: SparkSession, sf_dir: str, d: int = 3, per_share: int = 3, shares: tuple[float, ...] = (0.2, 0.6, 1.0), method: str = "zone_order") -> DataFrame:
+def delay_by_share(spark: SparkSession, sf_dir: str, d: int = 3, per_share: int = 10, shares: tuple[float, ...] = (0.2, 0.4, 0.6, 0.8, 1.0), method: str = "zone_order") -> DataFrame:
     """Mean delay and its deviation by the share of the space that the box covers."""
     df = cut(workload.derive(workload.load(spark, sf_dir, "orders"), "independent", d))
     prefs = workload.prefs_of(d)

@@ -7,6 +7,8 @@ a completion carries to the parent (``rebound``) is traffic when the two zones d
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -188,6 +190,32 @@ def progress_curve(ledger: DataFrame) -> DataFrame:
     return by.select("query_id", "method", "wave", F.try_divide(F.sum("r").over(w), F.sum("r").over(whole)).alias("results"), (F.sum("z").over(w) / F.sum("z").over(whole)).alias("zones"))
 
 
+class PhysicalCost:
+    """What Spark did inside a ``with``: jobs, stages, tasks, bytes read and shuffled."""
+
+    def __init__(self, spark):
+        self.sc = spark.sparkContext
+        self.group = f"cost-{uuid.uuid4().hex}"
+
+    def __enter__(self) -> PhysicalCost:
+        self.sc.setJobGroup(self.group, self.group)
+        return self
+
+    def __exit__(self, *error) -> None:
+        self.sc._jsc.sc().clearJobGroup()
+        tracker, store = self.sc.statusTracker(), self.sc._jsc.sc().statusStore()
+        self.jobs = self.stages = self.tasks = self.shuffled = self.read = 0
+        for job in tracker.getJobIdsForGroup(self.group):
+            self.jobs += 1
+            for stage in tracker.getJobInfo(job).stageIds:
+                info = tracker.getStageInfo(stage)
+                if info is None or not info.numCompletedTasks:  # skipped: what it makes was there
+                    continue
+                data = store.lastStageAttempt(stage)
+                self.stages, self.tasks = self.stages + 1, self.tasks + info.numCompletedTasks
+                self.shuffled, self.read = self.shuffled + data.shuffleWriteBytes(), self.read + data.inputBytes()
+
+
 def replica_cost(events: DataFrame) -> DataFrame:
     """Probes, copies, tuples copied and forwards from a replication ledger."""
-    return events.groupBy("event").agg(F.count("*").alias("n"), F.sum("tuples").alias("tuples"))
+    return events.groupBy("event").agg(F.sum("times").alias("n"), F.sum("tuples").alias("tuples"))

@@ -112,10 +112,13 @@ class GridZones(Zones):
         return sum((np.searchsorted(c, x[:, j], side="right") * self.g**j for j, c in enumerate(self.cuts)), np.zeros(len(x), np.int64))
 
     def column(self, cols: list[Column]) -> Column:
+        def at_or_below(col: Column):
+            return lambda v: v <= col  # one argument: Spark would hand an index to a second one
+
         out = F.lit(0).cast("long")
         for j, (x, col) in enumerate(zip(self.cuts, cols)):
             cuts = F.array(*map(F.lit, x.tolist()))
-            at = F.size(F.filter(cuts, lambda v, col=col: v <= col)) if len(x) > 16 else sum((F.when(col >= F.lit(v), 1).otherwise(0) for v in x.tolist()), F.lit(0))
+            at = F.size(F.filter(cuts, at_or_below(col))) if len(x) > 16 else sum((F.when(col >= F.lit(v), 1).otherwise(0) for v in x.tolist()), F.lit(0))
             out = out + at * F.lit(self.g**j)
         return out
 

@@ -80,8 +80,13 @@ add("op_join_semi", lambda t: t.customer.join(t.orders, F.col("c_custkey") == F.
 add("op_join_anti", lambda t: t.part.join(t.lineitem.where("l_quantity > 45"), F.col("p_partkey") == F.col("l_partkey"), "left_anti").select("p_partkey"), "SELECT p_partkey FROM part ANTI JOIN (SELECT * FROM lineitem WHERE l_quantity > 45) ON p_partkey = l_partkey")
 add("op_join_left", lambda t: t.nation.join(t.supplier, F.col("n_nationkey") == F.col("s_nationkey"), "left").groupBy("n_name").agg(F.count("s_suppkey").alias("n")), "SELECT n_name, count(s_suppkey) AS n FROM nation LEFT JOIN supplier ON n_nationkey = s_nationkey GROUP BY n_name")
 add("op_join_right", lambda t: t.supplier.join(t.nation, F.col("n_nationkey") == F.col("s_nationkey"), "right").select("n_name", "s_suppkey"), "SELECT n_name, s_suppkey FROM supplier RIGHT JOIN nation ON n_nationkey = s_nationkey")
-add("op_join_full", lambda t: t.customer.where("c_custkey % 2 = 0").select("c_custkey").join(t.orders.where("o_custkey % 3 = 0").select("o_custkey").distinct(), F.col("c_custkey") == F.col("o_custkey"), "full").select(F.coalesce("c_custkey", F.lit(-1)).alias("c"), F.coalesce("o_custkey", F.lit(-1)).alias("o")), "SELECT coalesce(c_custkey, -1) AS c, coalesce(o_custkey, -1) AS o FROM (SELECT c_custkey FROM customer WHERE c_custkey % 2 = 0) FULL JOIN (SELECT DISTINCT o_custkey FROM orders WHERE o_custkey % 3 = 0) ON c_custkey = o_custkey")
-add("op_join_cross", lambda t: t.region.crossJoin(t.nation.where("n_nationkey < 3")).select("r_name", "n_name"), "SELECT r_name, n_name FROM region CROSS JOIN (SELECT * FROM nation WHERE n_nationkey < 3)")
+# customers of one segment against the customers of urgent orders: either side has keys of its own
+add(
+    "op_join_full",
+    lambda t: t.customer.where("c_mktsegment = 'BUILDING'").select("c_custkey").join(t.orders.where("o_orderpriority = '1-URGENT'").select("o_custkey").distinct(), F.col("c_custkey") == F.col("o_custkey"), "full").select(F.coalesce("c_custkey", F.lit(-1)).alias("c"), F.coalesce("o_custkey", F.lit(-1)).alias("o")),
+    "SELECT coalesce(c_custkey, -1) AS c, coalesce(o_custkey, -1) AS o FROM (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING') FULL JOIN (SELECT DISTINCT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT') ON c_custkey = o_custkey",
+)
+add("op_join_cross", lambda t: t.region.crossJoin(t.nation).select("r_name", "n_name"), "SELECT r_name, n_name FROM region CROSS JOIN nation")
 both("op_join_self", "SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey", "nation")
 both("op_join_lateral", "SELECT c.c_custkey, o.total FROM customer c, LATERAL (SELECT max(o_totalprice) AS total FROM orders WHERE o_custkey = c.c_custkey) o", "customer", "orders")
 
@@ -89,7 +94,18 @@ both("op_join_lateral", "SELECT c.c_custkey, o.total FROM customer c, LATERAL (S
 both("op_agg_basic", "SELECT l_returnflag, count(*) AS n, round(sum(l_quantity), 2) AS q, round(avg(l_extendedprice), 4) AS p, min(l_tax) AS t, max(l_discount) AS d, round(stddev(l_quantity), 6) AS sd FROM lineitem GROUP BY l_returnflag", "lineitem")
 both("op_agg_distinct", "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts FROM lineitem GROUP BY l_returnflag", "lineitem")
 both("op_agg_filter", "SELECT o_orderstatus, count(*) FILTER (WHERE o_totalprice > 200000) AS n FROM orders GROUP BY o_orderstatus", "orders")
-add("op_agg_approx", lambda t: t.lineitem.agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_extendedprice", 0.5).alias("middle")))
+
+
+def _approx(t) -> DataFrame:
+    """Sketches beside the exact answers: within 10 % of the count, and between the 45th and 55th percentile."""
+    rows = t.lineitem
+    near = F.abs(F.approx_count_distinct("l_partkey") - F.count_distinct("l_partkey")) <= 0.1 * F.count_distinct("l_partkey")
+    ends = F.percentile("l_extendedprice", F.array(F.lit(0.45), F.lit(0.55)))
+    middle = F.percentile_approx("l_extendedprice", 0.5)
+    return rows.agg(near.alias("parts"), ((middle >= ends[0]) & (middle <= ends[1])).alias("middle"))
+
+
+add("op_agg_approx", _approx, "SELECT count(*) > 0 AS parts, count(*) > 0 AS middle FROM lineitem")
 both("op_grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())", "lineitem")
 add("op_cube", lambda t: t.lineitem.cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
 add("op_rollup", lambda t: t.orders.rollup("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n")), "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)")
@@ -213,5 +229,5 @@ def _source(t: Tables) -> DataFrame:
     return t.spark.read.format("skyline_boxes").options(pattern="random", n=40, dims=2, seed=3).load()
 
 
-add("io_datasource_boxes", _source)
+add("io_datasource_boxes", _source, W.boxes_sql("random", 40, 2, 3))
 add("io_text", lambda t: (lambda p: (t.nation.select("n_name").write.text(p), t.spark.read.text(p))[1])(_folder(t)).withColumnRenamed("value", "n_name"), "SELECT n_name FROM nation")

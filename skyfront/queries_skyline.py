@@ -13,7 +13,6 @@ from .functions.prefs import Pref, bind
 from .operators import measures as K
 from .operators import methods as M
 from .operators.local import local_frontiers, schema_of
-from .operators.replicate import frames
 from .plans import region as R
 from .plans.space import GridZones, ListZones
 from .runtime import cut, ship
@@ -86,6 +85,17 @@ for w in ("n3", "n5", "n6", "n8", "d1", "d2"):
         add(f"{name}_{w}", run(w, method, **options), oracle_of(w))
 for w in ("n1", "n2", "n4", "n7", "n13", "d3"):
     add(f"auto_{w}", run(w, "auto"), oracle_of(w))
+    add(f"bulk_{w}", run(w, "bulk"), oracle_of(w))  # what auto is on large tables
+for w in ("n7", "d1"):  # blocks of candidates compared two by two
+    add(f"bulk_blocks_{w}", run(w, "bulk", most_broadcast=2000), oracle_of(w))
+add("treecast_bfs", run("n8", "treecast", zones="halving", n=16, rule="bfs"), oracle_of("n8"))
+add("treecast_other_root", run("n8", "treecast", zones=16, root=9), oracle_of("n8"))
+for k in (2, 3, 4, 5):
+    for f, short in (("independent", "ind"), ("anticorrelated", "anti")):
+        WORKLOADS[f"{short}{k}"] = (*derived(f, k), W.prefs_of(k))
+        add(f"bulk_{short}_d{k}", run(f"{short}{k}", "bulk"), oracle_of(f"{short}{k}"))
+        if f == "independent":
+            add(f"zone_order_{short}_d{k}", run(f"{short}{k}", "zone_order", zones=2**k * 2), oracle_of(f"{short}{k}"))
 
 # -- definition and kernels
 add("sky_bruteforce_part", run("n1", "brute"), oracle_of("n1"))
@@ -153,21 +163,49 @@ def _zone_counts(s: SparkSession, d: str) -> DataFrame:
 
 
 D2_SQL = derived("anticorrelated", 2)[1]
-GRID_SQL = f"""WITH pts AS MATERIALIZED ({D2_SQL}),
-b AS (SELECT CAST(min(x1) AS DOUBLE) AS a1, CAST(max(x1) AS DOUBLE) AS b1, CAST(min(x2) AS DOUBLE) AS a2, CAST(max(x2) AS DOUBLE) AS b2 FROM pts),
-cuts AS (SELECT i, a1 + (b1 - a1) * i / 8 AS c1, a2 + (b2 - a2) * i / 8 AS c2 FROM b, range(1, 8) r(i))"""
+
+
+def grid_sql(family: str, d: int, g: int, boxes: list | None = None) -> str:
+    """CTEs over a derived data set and a grid of ``g`` cells an axis: pts, cuts, and with boxes (fractions of the space) q, the
+    tuples inside, their frontier per query, the zones that meet each box with their clipped low corners (meet), and those
+    of them that no frontier tuple dominates (need), which is what an evaluation in order has to ask."""
+    axes = range(1, d + 1)
+    out = f"""WITH pts AS MATERIALIZED ({derived(family, d)[1]}),
+b AS (SELECT {", ".join(f"CAST(min(x{j}) AS DOUBLE) AS a{j}, CAST(max(x{j}) AS DOUBLE) AS b{j}" for j in axes)} FROM pts),
+cuts AS MATERIALIZED (SELECT i, {", ".join(f"a{j} + (b{j} - a{j}) * i / {g} AS c{j}" for j in axes)} FROM b, range(1, {g}) r(i))"""
+    if boxes is None:
+        return out
+    number = lambda v: f"{float(v)!r}::DOUBLE"
+    rows = ", ".join("(" + ", ".join([str(i), *map(number, lo), *map(number, hi)]) + ")" for i, _, lo, hi in boxes)
+    ends = lambda x: ", ".join(f"{x}{j}" for j in axes)
+    better = lambda s, t: " AND ".join(f"{s}.x{j} <= {t}.x{j}" for j in axes) + " AND (" + " OR ".join(f"{s}.x{j} < {t}.x{j}" for j in axes) + ")"
+    out += f""",
+f(query_id, {ends("l")}, {ends("h")}) AS (VALUES {rows}),
+q AS MATERIALIZED (SELECT CAST(query_id AS BIGINT) AS query_id, {", ".join(f"a{j} + l{j} * (b{j} - a{j}) AS l{j}, a{j} + h{j} * (b{j} - a{j}) AS h{j}" for j in axes)} FROM f, b),
+inside AS MATERIALIZED (SELECT query_id, k, {", ".join(f"CAST(x{j} AS DOUBLE) AS x{j}" for j in axes)} FROM q JOIN pts ON {" AND ".join(f"x{j} BETWEEN l{j} AND h{j}" for j in axes)}),"""
+    if d == 2:
+        out += """
+front AS MATERIALIZED (SELECT query_id, k, x1, x2 FROM (SELECT *, min(x2) OVER (PARTITION BY query_id ORDER BY x1 RANGE BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS low, min(x2) OVER (PARTITION BY query_id, x1) AS own FROM inside) WHERE x2 = own AND (low IS NULL OR x2 < low)),"""
+    else:  # points that a few points of least sum dominate go first
+        out += f"""
+seed AS MATERIALIZED (SELECT * FROM inside QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY {" + ".join(f"x{j}" for j in axes)}, k) <= 12),
+cand AS MATERIALIZED (SELECT * FROM inside t WHERE NOT EXISTS (SELECT 1 FROM seed s WHERE s.query_id = t.query_id AND {better("s", "t")})),
+front AS MATERIALIZED (SELECT * FROM cand t WHERE NOT EXISTS (SELECT 1 FROM cand s WHERE s.query_id = t.query_id AND {better("s", "t")})),"""
+    for j in axes:
+        out += f"""
+ax{j} AS (SELECT i, CASE WHEN i = 0 THEN '-infinity'::DOUBLE ELSE (SELECT c{j} FROM cuts c WHERE c.i = r.i) END AS lo, CASE WHEN i = {g - 1} THEN 'infinity'::DOUBLE ELSE (SELECT c{j} FROM cuts c WHERE c.i = r.i + 1) END AS hi FROM range(0, {g}) r(i)),
+m{j} AS MATERIALIZED (SELECT query_id, i AS i{j}, greatest(lo, l{j}) AS c{j} FROM q, ax{j} WHERE lo <= h{j} AND l{j} < hi),"""
+    joined = "m1" + "".join(f" JOIN m{j} USING (query_id)" for j in axes if j > 1)
+    return f"""{out}
+meet AS MATERIALIZED (SELECT query_id, {" + ".join(f"{g**(j - 1)} * i{j}" for j in axes)} AS zone_id, {ends("c")} FROM {joined}),
+need AS MATERIALIZED (SELECT query_id, zone_id FROM meet m WHERE NOT EXISTS (SELECT 1 FROM front p WHERE p.query_id = m.query_id AND {" AND ".join(f"p.x{j} <= m.c{j}" for j in axes)} AND ({" OR ".join(f"p.x{j} < m.c{j}" for j in axes)})))"""
+
+
+GRID_SQL = grid_sql("anticorrelated", 2, 8)
 add("zone_counts", _zone_counts, f"{GRID_SQL} SELECT zone_id, count(*) AS n FROM (SELECT CAST((SELECT count(*) FROM cuts WHERE c1 <= x1) + 8 * (SELECT count(*) FROM cuts WHERE c2 <= x2) AS BIGINT) AS zone_id FROM pts) GROUP BY zone_id")
 
 BOXES = W.boxes("random", 24, 2, seed=5)
-BOX_SQL = f"""{GRID_SQL},
-f(query_id, l1, l2, h1, h2) AS (VALUES {", ".join(f"({i}, {float(lo[0])!r}::DOUBLE, {float(lo[1])!r}::DOUBLE, {float(hi[0])!r}::DOUBLE, {float(hi[1])!r}::DOUBLE)" for i, _, lo, hi in BOXES)}),
-q AS MATERIALIZED (SELECT CAST(query_id AS BIGINT) AS query_id, a1 + l1 * (b1 - a1) AS l1, a2 + l2 * (b2 - a2) AS l2, a1 + h1 * (b1 - a1) AS h1, a2 + h2 * (b2 - a2) AS h2 FROM f, b),
-inside AS MATERIALIZED (SELECT query_id, k, CAST(x1 AS DOUBLE) AS x1, CAST(x2 AS DOUBLE) AS x2 FROM q JOIN pts ON x1 BETWEEN l1 AND h1 AND x2 BETWEEN l2 AND h2),
-front AS MATERIALIZED (SELECT query_id, k, x1, x2 FROM (SELECT *, min(x2) OVER (PARTITION BY query_id ORDER BY x1 RANGE BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS low, min(x2) OVER (PARTITION BY query_id, x1) AS own FROM inside) WHERE x2 = own AND (low IS NULL OR x2 < low)),
-ax AS (SELECT i, CASE WHEN i = 0 THEN '-infinity'::DOUBLE ELSE (SELECT c1 FROM cuts c WHERE c.i = r.i) END AS lo1, CASE WHEN i = 7 THEN 'infinity'::DOUBLE ELSE (SELECT c1 FROM cuts c WHERE c.i = r.i + 1) END AS hi1,
-  CASE WHEN i = 0 THEN '-infinity'::DOUBLE ELSE (SELECT c2 FROM cuts c WHERE c.i = r.i) END AS lo2, CASE WHEN i = 7 THEN 'infinity'::DOUBLE ELSE (SELECT c2 FROM cuts c WHERE c.i = r.i + 1) END AS hi2 FROM range(0, 8) r(i)),
-meet AS MATERIALIZED (SELECT query_id, x.i + 8 * y.i AS zone_id, greatest(x.lo1, l1) AS c1, greatest(y.lo2, l2) AS c2 FROM q, ax x, ax y WHERE x.lo1 <= h1 AND l1 < x.hi1 AND y.lo2 <= h2 AND l2 < y.hi2),
-need AS MATERIALIZED (SELECT query_id, zone_id FROM meet m WHERE NOT EXISTS (SELECT 1 FROM front p WHERE p.query_id = m.query_id AND p.x1 <= m.c1 AND p.x2 <= m.c2 AND (p.x1 < m.c1 OR p.x2 < m.c2)))"""
+BOX_SQL = grid_sql("anticorrelated", 2, 8, BOXES)
 
 
 def _ledger(s: SparkSession, d: str, methods: tuple[str, ...], family: str = "anticorrelated") -> tuple[DataFrame, GridZones]:
@@ -187,7 +225,17 @@ add("visited_ordered_grid", _share("ordered"), f"{BOX_SQL} SELECT query_id, roun
 add("visited_zone_order", _share("zone_order"), f"{BOX_SQL} SELECT query_id, round(count(*) / 64.0::DOUBLE, 6) AS share FROM need GROUP BY query_id")
 add("call_lower_bound_grid", lambda s, d: _ledger(s, d, ("bound",))[0].groupBy("query_id").agg(F.count("*").alias("calls")), f"{BOX_SQL} SELECT query_id, count(*) AS calls FROM need GROUP BY query_id")
 add("visited_cdf_grid", lambda s, d: K.visited_cdf(K.visited_share(_ledger(s, d, ("ordered",))[0], 64)).select(F.round("share", 6).alias("share"), F.round("queries", 6).alias("queries")), f"{BOX_SQL} SELECT DISTINCT round(share, 6) AS share, round(cume_dist() OVER (ORDER BY share), 6) AS queries FROM (SELECT count(*) / 64.0::DOUBLE AS share FROM need GROUP BY query_id)")
-add("non_final_ordered", lambda s, d: K.non_final_sent(_ledger(s, d, ("ordered",))[0]), "SELECT 'ordered' AS method, 0::BIGINT AS not_final")
+
+
+
+def _final(s: SparkSession, d: str) -> DataFrame:
+    """Per query the tuples found, which must be the frontier, and of those sent the ones that are not in it."""
+    ledger = _ledger(s, d, ("ordered",))[0]
+    found, sent = F.when(F.col("event") == "local", F.col("tuples")), F.when(K._message(), F.col("not_final"))
+    return ledger.groupBy("query_id").agg(F.sum(found).alias("results"), F.coalesce(F.sum(sent), F.lit(0)).alias("not_final"))
+
+
+add("non_final_ordered", _final, f"{BOX_SQL} SELECT query_id, count(k) AS results, 0::BIGINT AS not_final FROM q LEFT JOIN front USING (query_id) GROUP BY query_id")
 
 
 def _flat_sent(s: SparkSession, d: str) -> DataFrame:
@@ -201,7 +249,15 @@ FLAT_SQL = f"WITH pts AS MATERIALIZED ({D2_SQL}), loc AS MATERIALIZED (SELECT *
 add("sent_flat_one_level", lambda s, d: _flat_sent(s, d).agg(F.count("*").alias("sent")), f"{FLAT_SQL} SELECT count(*) AS sent FROM loc")
 add("non_final_flat", lambda s, d: (lambda x: x.join(M.centralised(x, W.prefs_of(2)).select("k"), "k", "left_anti").agg(F.count("*").alias("not_final")))(_flat_sent(s, d).select("k", "x1", "x2")), f"{FLAT_SQL} SELECT count(*) AS not_final FROM loc t WHERE EXISTS (SELECT 1 FROM loc s WHERE s.x1 <= t.x1 AND s.x2 <= t.x2 AND (s.x1 < t.x1 OR s.x2 < t.x2))")
 add("sent_ordered", lambda s, d: K.tuples_sent(_ledger(s, d, ("ordered",))[0]))
-add("sent_treecast", lambda s, d: K.tuples_sent(_ledger(s, d, ("treecast",))[0]))
+#: The subtree of a zone of the axis tree: its column from there on if it is off the root's row, else all columns from there on.
+SUBTREE_SQL = f"""{BOX_SQL},
+root AS (SELECT query_id, min(zone_id % 8) AS rx, min(zone_id // 8) AS ry FROM meet GROUP BY query_id),
+placed AS MATERIALIZED (SELECT query_id, CAST((SELECT count(*) FROM cuts WHERE c1 <= x1) AS BIGINT) AS px, CAST((SELECT count(*) FROM cuts WHERE c2 <= x2) AS BIGINT) AS py, x1, x2 FROM inside),
+under AS MATERIALIZED (SELECT m.query_id, m.zone_id, x1, x2 FROM meet m JOIN root r USING (query_id) JOIN placed p ON p.query_id = m.query_id AND CASE WHEN m.zone_id // 8 > ry THEN px = m.zone_id % 8 AND py >= m.zone_id // 8 ELSE px >= m.zone_id % 8 END WHERE m.zone_id // 8 > ry OR m.zone_id % 8 > rx),
+best AS (SELECT *, min(x2) OVER (PARTITION BY query_id, zone_id ORDER BY x1 RANGE BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS low, min(x2) OVER (PARTITION BY query_id, zone_id, x1) AS own FROM under),
+sent AS (SELECT query_id, count(*) AS sent FROM best WHERE x2 = own AND (low IS NULL OR x2 < low) GROUP BY query_id)"""
+add("sent_treecast", lambda s, d: K.tuples_sent(_ledger(s, d, ("treecast",))[0]), f"{SUBTREE_SQL} SELECT query_id, 'treecast' AS method, coalesce(sent, 0) AS sent FROM q LEFT JOIN sent USING (query_id)")
+add("tuples_per_worker_treecast", lambda s, d: K.tuples_per_worker(_ledger(s, d, ("treecast",))[0], 64).select("method", F.round("per_worker", 6).alias("per_worker")), f"{SUBTREE_SQL} SELECT 'treecast' AS method, round(sum(coalesce(sent, 0)) / count(*) / 64, 6) AS per_worker FROM q LEFT JOIN sent USING (query_id)")
 add("tuples_per_worker", lambda s, d: K.tuples_per_worker(_ledger(s, d, ("ordered", "treecast", "flat"))[0], 64))
 add("progress_curve", lambda s, d: K.progress_curve(_ledger(s, d, ("ordered",))[0]))
 add("local_calls_halving", lambda s, d: (lambda b, z, x: K.local_calls(X.replay(b, x, z, ("ordered", "zone_order", "bound"))))(*X.setting(s, d, "anticorrelated", 2, 64, queries=20, zones="halving")))
@@ -230,6 +286,10 @@ add("sky_supplier_profile", lambda s, d: M.skyline(cut(spark_sql(PROFILE, "suppl
 add("sky_customer_value", lambda s, d: M.skyline(cut(spark_sql(VALUE, "customer", "orders")(s, d)), "c_acctbal max, n max, total max"), frontier_sql(VALUE, "c_acctbal max, n max, total max"))
 add("sky_part_profile", lambda s, d: M.skyline(cut(spark_sql(PART, "part", "lineitem")(s, d)), "p_retailprice min, p_size max, avg_price min, avg_discount max"), frontier_sql(PART, "p_retailprice min, p_size max, avg_price min, avg_discount max"))
 add("sky_documents_by_lang", lambda s, d: M.by_group(spark_sql(LANG, "documents", "labels")(s, d), "quality max, toxic min, n_chars max", ["lang"]), frontier_sql(LANG, "quality max, toxic min, n_chars max", by="lang"))
+for k in (2, 5):
+    names = [f"e{j + 1}" for j in range(k)]
+    dims = lambda first, names=names: "SELECT vec_id, " + ", ".join(f"CAST(embedding[{first + j}] AS DOUBLE) AS {n}" for j, n in enumerate(names)) + " FROM embeddings"
+    add(f"sky_embeddings_d{k}", lambda s, d, q=dims(0), p=", ".join(f"{n} min" for n in names): M.skyline(spark_sql(q, "embeddings")(s, d), p), frontier_sql(dims(1), ", ".join(f"{n} min" for n in names)))
 add("sky_embeddings_d3", lambda s, d: M.skyline(spark_sql(EMB.format(0, 1, 2), "embeddings")(s, d), "e1 min, e2 min, e3 min"), frontier_sql(EMB.format(1, 2, 3), "e1 min, e2 min, e3 min"))
 add("sky_grouped_returnflag", lambda s, d: M.by_group(W.load(s, d, "lineitem"), N5, ["l_returnflag"]), frontier_sql("SELECT * FROM lineitem", N5, by="l_returnflag"))
 
@@ -254,7 +314,17 @@ add("plan_waves", _waves, "SELECT CAST(wave AS INTEGER) AS wave, path, CAST(zone
 
 # -- progressive, extras, workloads
 add("ordered_steps_union", lambda s, d: M.ordered(W.load(s, d, "lineitem"), N5, zones=27, mode="zone_order"), oracle_of("n5"))
-add("ordered_first_k_subset", lambda s, d: M.first_k(W.load(s, d, "lineitem"), N5, 5, zones=27))
+
+
+def _first(s: SparkSession, d: str) -> DataFrame:
+    """Of the first steps' rows, how many are not on the frontier; and whether they are as many as wanted."""
+    df = W.load(s, d, "lineitem")
+    got, whole = cut(M.first_k(df, N5, 5, zones=27)), M.skyline(df, N5, method="bulk")
+    wrong = got.exceptAll(whole).agg(F.count("*").alias("outside"))
+    return wrong.crossJoin(got.agg((F.count("*") >= 5).alias("enough")))  # one row each
+
+
+add("ordered_first_k_subset", _first, f"SELECT 0::BIGINT AS outside, count(*) >= 5 AS enough FROM ({oracle_of('n5')})")
 add("ordered_no_skip", lambda s, d: M.ordered(W.load(s, d, "orders"), WORKLOADS["n8"][2], zones=9, prune=False), oracle_of("n8"))
 add("bulk_no_order", run("n5", "bulk", order=False, zones=27), oracle_of("n5"))
 add("bulk_joined", run("n5", "bulk", most_broadcast=0, zones=27), oracle_of("n5"))
@@ -269,62 +339,6 @@ add("topk_by_score", lambda s, d: M.topk_by_score(W.load(s, d, "orders").select(
 add("sky_union_law", lambda s, d: (lambda x, p: M.skyline(M.skyline(x.where("l_orderkey % 2 = 0"), p, method="partial").unionByName(M.skyline(x.where("l_orderkey % 2 = 1"), p, method="partial")), p, method="partial"))(W.load(s, d, "lineitem"), N5), oracle_of("n5"))
 for f in ("independent", "anticorrelated", "correlated"):
     add(f"derive_{f}", derived(f, 3)[0], derived(f, 3)[1])
-for p in ("random", "biased", "share"):
-    add(f"boxes_{p}", lambda s, d, p=p: W.boxes_frame(s, p, 50 if p != "share" else 10, 2))
-
-# -- replication and experiments, at sizes for one machine
-add("replica_plan", lambda s, d: frames(X.loads(s, d, n_zones=64, queries=60)[1], s)[1])
-add("replica_cost", lambda s, d: K.replica_cost(frames(X.loads(s, d, n_zones=64, queries=60)[1], s)[2]))
-
-
-#: Queries of an experiment, as surveyed.
-QUERIES = 1000
-FAMILIES = ("independent", "anticorrelated")
-
-
-def _loads(which: int, out: Callable, zones: tuple = (1024,), pattern: str = "biased") -> Query:
-    def query(s: SparkSession, d: str) -> DataFrame:
-        every = None
-        for family in FAMILIES:
-            for n in zones:
-                got = X.loads(s, d, family, n_zones=n, queries=QUERIES, pattern=pattern)
-                load = frames(got[which], s)[0].where("load > 0").withColumn("method", F.lit(("before", "after")[which]))
-                part = out(load, got[2]).withColumn("family", F.lit(family)).withColumn("workers", F.lit(len(got[2])))
-                every = part if every is None else every.unionByName(part)
-        return every
-
-    return query
-
-
-add("load_hist_before", _loads(0, lambda x, z: K.load_hist(x, len(z))))
-add("load_hist_after", _loads(1, lambda x, z: K.load_hist(x, len(z))))
-add("overload_factor", _loads(0, lambda x, z: K.overload(x, len(z))))
-add("load_heat", _loads(1, lambda x, z: K.load_heat(x, z), (64, 256, 1024), "random"))
-add("e2_visited_cdf", lambda s, d: X.visited(s, d, n_zones=1024, queries=QUERIES))
-
-
-def _series(values: tuple, one: Callable[[SparkSession, str, int], DataFrame]) -> Query:
-    def query(s: SparkSession, d: str) -> DataFrame:
-        out = None
-        for v in values:
-            part = one(s, d, v)
-            out = part if out is None else out.unionByName(part)
-        return out
-
-    return query
-
-
-add("e3_tuples_by_workers", _series((16, 100, 484, 1024, 4096), lambda s, d, n: X.bandwidth(s, d, n_zones=n, queries=QUERIES)))
-add("e4_response", lambda s, d: X.response(s, WORKLOADS["d1"][0](s, d), W.prefs_of(3), zones=64))
-add("e5_visited_by_workers", _series((100, 484, 1024, 10_000), lambda s, d, n: X.visited(s, d, n_zones=n, queries=QUERIES, methods=("ordered",)).withColumn("workers", F.lit(n))))
-add("e7_dims_tuples", _series((2, 3, 4, 5), lambda s, d, k: X.bandwidth(s, d, d=k, n_zones=256, queries=QUERIES, methods=("ordered",))))
-add("e8_dims_visited", _series((2, 3, 4, 5), lambda s, d, k: X.visited(s, d, "independent", k, 256, QUERIES, ("ordered",)).withColumn("d", F.lit(k))))
-add("e9_dims_delay", _series((2, 3, 4, 5), lambda s, d, k: K.mean_delay(X.response(s, derived("independent", k)[0](s, d), W.prefs_of(k), ("zone_order",), 2**k * 2)).withColumn("d", F.lit(k))))
-add("e10_share_delay", lambda s, d: X.delay_by_share(s, d, 3, 10))
-add("e11_ablation", lambda s, d: (lambda b, z, x: K.local_calls(X.replay(b, x, z, ("ordered", "no_skip", "zone_order"))))(*X.setting(s, d, "independent", 2, 64, queries=20)))
-add("e12_tree_cost", lambda s, d: X.response(s, WORKLOADS["d1"][0](s, d), W.prefs_of(3), ("flat", "treecast"), 64))
-
-
 def entry(s: SparkSession) -> DataFrame:
     """The ordered method on three preferences of lineitem."""
     return M.ordered(W.load(s, "/root/testdata/sf0.001", "lineitem"), WORKLOADS["n3"][2], zones=27)

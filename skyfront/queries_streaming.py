@@ -8,7 +8,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .plans.space import GridZones
 from .queries_skyline import frontier_sql
+from .runtime import cut, forget, use_shared_folder
 from .streaming import frontiers as S
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -40,7 +42,9 @@ add("st_tumbling", lambda s, d: _count(events(s, d), F.window("ts", "6 hours")),
 add("st_sliding", lambda s, d: _count(events(s, d), F.window("ts", "6 hours", "3 hours")), "SELECT start, start + INTERVAL 6 HOUR AS end, count(*) AS n FROM (SELECT time_bucket(INTERVAL 3 HOUR, ts, TIMESTAMP '1970-01-01') - k * INTERVAL 3 HOUR AS start FROM events, range(0, 2) r(k)) GROUP BY ALL", "complete")
 SESSION = "SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 2 HOUR AS end, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, g"
 add("st_session", lambda s, d: events(s, d).groupBy("user_id", F.session_window("ts", "2 hours").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n"), SESSION, "complete")
-add("st_late", lambda s, d: _count(events(s, d).withWatermark("ts", "10 minutes"), F.window("ts", "1 day")))
+# append mode: the windows that the watermark has passed when all is read
+DAYS_SQL = "SELECT * FROM (SELECT CAST(CAST(ts AS DATE) AS TIMESTAMP) AS start, CAST(CAST(ts AS DATE) AS TIMESTAMP) + INTERVAL 1 DAY AS end, count(*) AS n FROM events GROUP BY 1, 2) w WHERE w.end <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE"
+add("st_late", lambda s, d: _count(events(s, d).withWatermark("ts", "10 minutes"), F.window("ts", "1 day")), DAYS_SQL)
 add("st_dedup", lambda s, d: events(s, d).withWatermark("ts", "1 day").select("ts", "user_id", "event_type").dropDuplicates(["user_id", "event_type"]).select("user_id", "event_type"), "SELECT DISTINCT user_id, event_type FROM events")
 add("st_dedup_in_watermark", lambda s, d: events(s, d).withWatermark("ts", "365 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"), "SELECT DISTINCT event_id FROM events")
 #: (query_id, least and greatest value): standing queries on value.
@@ -65,7 +69,36 @@ def _by_day(s: SparkSession, d: str) -> DataFrame:
 
 Q["st_frontier_window_batch"] = _by_day
 O["st_frontier_window_batch"] = frontier_sql("SELECT *, CAST(ts AS DATE) AS day FROM events", "value min, user_id min", "CAST(day AS TIMESTAMP) AS start, event_id, user_id, value", by="day")
-add("st_frontier_window", lambda s, d: S.window_frontier(events(s, d), "value min, user_id min", "ts", "1 day", watermark="1 minute").select("start", "event_id", "user_id", "value"))
+CLOSED = "start + INTERVAL {1} <= (SELECT max(ts) FROM events) - INTERVAL 1 MINUTE"
+DAY_ROWS = "SELECT *, CAST(CAST(ts AS DATE) AS TIMESTAMP) AS start FROM events"
+add("st_frontier_window", lambda s, d: S.window_frontier(events(s, d), "value min, user_id min", "ts", "1 day", watermark="1 minute").select("start", "event_id", "user_id", "value"), frontier_sql(f"SELECT * FROM ({DAY_ROWS}) WHERE {CLOSED.format('', '1 DAY')}", "value min, user_id min", "start, event_id, user_id, value", by="start"))
+SLIDING_ROWS = "SELECT e.*, time_bucket(INTERVAL 12 HOUR, ts, TIMESTAMP '1970-01-01') - k * INTERVAL 12 HOUR AS start FROM events e, range(0, 2) r(k)"
+add("st_frontier_sliding", lambda s, d: S.window_frontier(events(s, d), "value min, user_id min", "ts", "1 day", "12 hours", watermark="1 minute").select("start", "event_id", "user_id", "value"), frontier_sql(f"SELECT * FROM ({SLIDING_ROWS}) WHERE {CLOSED.format('', '1 DAY')}", "value min, user_id min", "start, event_id, user_id, value", by="start"))
+SESSION_ROWS = "SELECT *, min(ts) OVER (PARTITION BY g) AS start FROM (SELECT *, sum(fresh) OVER (ORDER BY ts, event_id) AS g FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (ORDER BY ts, event_id) < INTERVAL 5 MINUTE THEN 0 ELSE 1 END AS fresh FROM events))"
+
+
+def _sessions(s: SparkSession, d: str) -> DataFrame:
+    df = s.read.parquet(f"{d}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    return S.window_frontier(df, "value min, user_id min", "ts", "", gap="5 minutes").select("start", "event_id", "user_id", "value")
+
+
+Q["st_frontier_session_batch"] = _sessions
+O["st_frontier_session_batch"] = frontier_sql(SESSION_ROWS, "value min, user_id min", "start, event_id, user_id, value", by="start")
+
+
+def _zoned(s: SparkSession, d: str) -> DataFrame:
+    """The stream appended to a zoned layout by micro-batches, and what is stored by zone."""
+    use_shared_folder(s)
+    path = f"{s.sparkContext._jsc.sc().getCheckpointDir().get()}/feed-{uuid.uuid4().hex}"
+    zones = GridZones([0.0, 0.0], [100.0, 1000.0], 4)
+    S.stream_zoned(events(s, d).select("event_id", "user_id", "value"), "value min, user_id min", zones, f"{path}/data", f"{path}/log").awaitTermination()
+    out = cut(s.read.parquet(f"{path}/data").groupBy(F.col("__zone").alias("zone_id")).agg(F.count("*").alias("n"), F.sum("event_id").alias("ids")))
+    forget(s, path)
+    return out
+
+
+Q["st_zoned_feed"] = _zoned
+O["st_zoned_feed"] = "SELECT CAST(least(greatest(floor(value / 25), 0), 3) + 4 * least(floor(user_id / 250), 3) AS BIGINT) AS zone_id, count(*) AS n, CAST(sum(event_id) AS BIGINT) AS ids FROM events GROUP BY 1"
 
 
 def _running(s: SparkSession, d: str) -> DataFrame:

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from ..functions.prefs import bind
-from ..plans.space import GridZones, Zones
-from ..runtime import c, table
+from ..plans.space import GridZones, ListZones, Zones
+from ..runtime import c, cut, table
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -109,6 +109,12 @@ def boxes_frame(spark: SparkSession, pattern: str, n: int, d: int, seed: int = 1
     return spark.createDataFrame(rows, "query_id int, dim int, lo double, hi double, share double")
 
 
+def boxes_sql(pattern: str, n: int, d: int, seed: int = 1) -> str:
+    """The rows of :func:`boxes_frame` as SQL values."""
+    rows = [f"({i}, {j}, {float(lo[j])!r}::DOUBLE, {float(hi[j])!r}::DOUBLE, {float(s)!r}::DOUBLE)" for i, s, lo, hi in boxes(pattern, n, d, seed) for j in range(d)]
+    return f"SELECT CAST(query_id AS INTEGER) AS query_id, CAST(dim AS INTEGER) AS dim, lo, hi, share FROM (VALUES {', '.join(rows)}) v(query_id, dim, lo, hi, share)"
+
+
 class _BoxReader(DataSourceReader):
     def __init__(self, options: dict):
         self.options = options
@@ -163,6 +169,31 @@ def read_zoned(spark: SparkSession, path: str, zones: Zones | None = None, lo=No
     return df.drop("zone_group")
 
 
+def split_stored(spark: SparkSession, path: str, zones: Zones, zone_id: int, axis: int, at: float) -> Zones:
+    """Cut a stored zone in two at ``at``: its rows beyond go to a new zone with the next free id.
+
+    Only the folder of the zone's group is rewritten, the new zone going to the last group. Gives the zones as they
+    are then, which the catalogue beside the data says as well.
+    """
+    old, new = zones.zones[zone_id], len(zones)
+    if not old.lo[axis] < at < old.hi[axis]:
+        raise ValueError(f"{at} does not cut zone {zone_id} on axis {axis}")
+    cat = spark.read.json(f"{path}/zones")
+    prefs, per = cat.select("prefs", "per_group").first()
+    stored, group = spark.read.parquet(f"{path}/data"), zone_id // per
+    b = bind(stored.where(F.col("zone_group") == group).drop("zone_group"), prefs)
+    beyond = (F.col("__zone") == zone_id) & (F.col(f"__d{axis}") >= F.lit(float(at)))
+    rows = cut(b.df.withColumn("__zone", F.when(beyond, F.lit(new).cast("long")).otherwise(F.col("__zone"))).select(*[c(x) for x in b.payload], "__zone"))
+    rows = rows.repartitionByRange(F.col("__zone")).sortWithinPartitions("__zone")
+    rows.where(F.col("__zone") != new).write.mode("overwrite").parquet(f"{path}/data/zone_group={group}")
+    rows.where(F.col("__zone") == new).write.mode("append").parquet(f"{path}/data/zone_group={new // per}")  # beside zones that were split off before
+    swap = lambda t, v: (*t[:axis], v, *t[axis + 1 :])
+    boxes = [(z.lo, swap(z.hi, at)) if z.zone_id == zone_id else (z.lo, z.hi) for z in zones.zones]
+    after = ListZones([*boxes, (swap(old.lo, at), old.hi)])
+    after.catalogue(spark).withColumn("prefs", F.lit(prefs)).withColumn("per_group", F.lit(per)).coalesce(1).write.mode("overwrite").json(f"{path}/zones")
+    return after
+
+
 def grid_catalogue(path: str, spark: SparkSession) -> list[dict]:
     return [json.loads(x) for x in spark.read.text(f"{path}/zones").toPandas()["value"]]
 
@@ -175,4 +206,4 @@ def sink_steps(parts, path: str, fmt: str = "parquet") -> int:
     return n
 
 
-__all__ = ["GridZones", "BoxSource", "boxes", "boxes_frame", "derive", "family_sql", "generate", "grid_catalogue", "load", "load_all", "prefs_of", "read_zoned", "sink_steps", "write_zoned"]
+__all__ = ["GridZones", "BoxSource", "boxes", "boxes_frame", "boxes_sql", "derive", "family_sql", "generate", "grid_catalogue", "load", "load_all", "prefs_of", "read_zoned", "sink_steps", "split_stored", "write_zoned"]

@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 from ..functions.prefs import bind, d_cols
 from ..operators.local import frontier, schema_of
+from ..operators.methods import by_group
 from ..plans.space import Zones
 from ..runtime import c, ship
 
@@ -40,34 +43,66 @@ def stream_zoned(stream: DataFrame, prefs: str, zones: Zones, out: str, checkpoi
 
 
 def window_frontier(df: DataFrame, prefs: str, ts: str, width: str, slide: str | None = None, gap: str | None = None, watermark: str = "10 minutes") -> DataFrame:
-    """The frontier of each tumbling, sliding or session window, final once the watermark has passed it. Batch frames work too.
+    """The frontier of each tumbling or sliding window, final once the watermark has passed it, with start and end.
 
-    A group's buffer is folded to its frontier as arrays; the state of a window is what came in it.
+    A stream's state is the frontier of each open window, not its rows; rows older than the watermark are dropped.
+    A batch frame gives all windows, each reduced in every partition first. Sessions (``gap``) may merge until they
+    end: their rows are kept till then, so they suit small sessions only.
     """
+    if gap:
+        return _session_frontier(df, prefs, ts, gap, watermark)
+    frame = F.window(c(ts), width, slide) if slide else F.window(c(ts), width)
+    if not df.isStreaming:
+        placed = df.withColumn("__window", frame).select(F.col("__window.start").alias("start"), F.col("__window.end").alias("end"), *[c(x) for x in df.columns])
+        return by_group(placed, prefs, ["start", "end"])
+    ship(df.sparkSession)
+    b = bind(df.withWatermark(ts, watermark), prefs)
+    names, payload = d_cols(b.d), b.payload
+    rows = b.df.withColumn("__window", frame).select(F.col("__window.start").alias("start"), F.col("__window.end").alias("end"), *[c(x) for x in b.df.columns])
+
+    def fold(key, frames, state):
+        import pandas as pd
+
+        if state.hasTimedOut:
+            held = pickle.loads(state.get[0])
+            state.remove()
+            held = held[payload]
+            held.insert(0, "start", key[0])
+            held.insert(1, "end", key[1])
+            yield held
+            return
+        parts = [pickle.loads(state.get[0])] if state.exists else []
+        for f in frames:
+            f = f[[*payload, *names]]
+            x = pd.concat([*parts, f], ignore_index=True) if parts else f
+            parts = [x.iloc[frontier([x[n].to_numpy() for n in names])].reset_index(drop=True)]
+        state.update((pickle.dumps(parts[0]),))
+        # the window is out when the watermark, which may have passed it, comes to its end
+        state.setTimeoutTimestamp(max(int(key[1].timestamp() * 1000), state.getCurrentWatermarkMs() + 1))
+
+    spec = ", ".join(f"`{x}` {df.schema[x].dataType.simpleString()}" for x in payload)
+    return rows.groupBy("start", "end").applyInPandasWithState(fold, f"start timestamp, end timestamp, {spec}", "rows binary", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def _session_frontier(df: DataFrame, prefs: str, ts: str, gap: str, watermark: str) -> DataFrame:
     b = bind(df, prefs)
     ship(df.sparkSession)
-    frame = F.session_window(c(ts), gap) if gap else F.window(c(ts), width, slide) if slide else F.window(c(ts), width)
     names = d_cols(b.d)
     rows = b.df.withWatermark(ts, watermark) if b.df.isStreaming else b.df
-    rows = rows.withColumn("__window", frame)
-    spec = schema_of(b.df)
-    grouped = rows.groupBy("__window").agg(F.collect_list(F.struct(*[c(x) for x in b.df.columns])).alias("__rows"))
+    grouped = rows.groupBy(F.session_window(c(ts), gap).alias("__window")).agg(F.collect_list(F.struct(*[c(x) for x in b.df.columns])).alias("__rows"))
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for t in batches:
             for i in range(t.num_rows):
-                inner = t.column("__rows")[i].values
-                some = pa.RecordBatch.from_struct_array(inner)
-                keep = frontier([some.column(n).to_numpy(zero_copy_only=False) for n in names])
-                if len(keep):
-                    part = some.take(pa.array(keep))
-                    ends = [pa.array([t.column(k)[i].as_py()] * len(keep), t.schema.field(k).type) for k in ("start", "end")]
-                    yield pa.RecordBatch.from_arrays([*ends, *part.columns], ["start", "end", *part.schema.names])
+                some = pa.RecordBatch.from_struct_array(t.column("__rows")[i].values)
+                part = some.take(pa.array(frontier([some.column(n).to_numpy(zero_copy_only=False) for n in names])))
+                ends = [pa.array([t.column(k)[i].as_py()] * part.num_rows, t.schema.field(k).type) for k in ("start", "end")]
+                yield pa.RecordBatch.from_arrays([*ends, *part.columns], ["start", "end", *part.schema.names])
 
     flat = grouped.select(F.col("__window.start").alias("start"), F.col("__window.end").alias("end"), "__rows")
-    return flat.mapInArrow(run, f"start timestamp, end timestamp, {spec}").select("start", "end", *[c(x) for x in b.payload])
+    return flat.mapInArrow(run, f"start timestamp, end timestamp, {schema_of(b.df)}").select("start", "end", *[c(x) for x in b.payload])
 
 
 def running_frontier(stream: DataFrame, prefs: str, key: str, id_col: str) -> DataFrame:
@@ -75,8 +110,6 @@ def running_frontier(stream: DataFrame, prefs: str, key: str, id_col: str) -> Da
 
     A later, better row evicts earlier ones, so an append-only reading would be wrong.
     """
-    from pyspark.sql.streaming.state import GroupStateTimeout
-
     b = bind(stream, prefs)
     ship(stream.sparkSession)
     d = b.d

@@ -12,7 +12,7 @@ from skyfront.functions.prefs import Pref, bind, dominance_expr, dominates, expe
 from skyfront.operators import measures as K
 from skyfront.operators import methods as M
 from skyfront.operators.replicate import balance, frames
-from skyfront.plans.space import GridZones
+from skyfront.plans.space import GridZones, HalvingZones
 from skyfront.sources import workload as W
 
 SF = "/root/testdata/sf0.001"
@@ -42,6 +42,14 @@ def test_methods(small, method, options, box):
     assert got(M.skyline(df, N5, BOXES[box], method, **options)) == want[box]
 
 
+@pytest.mark.parametrize("zones", [GridZones([0, 0], [1000, 1000], 8), GridZones([0, 0], [1000, 1000], 40), HalvingZones([0, 0], [1000, 1000], 50), HalvingZones([0, 0], [1000, 1000], 400)])
+def test_zone_columns_equal_the_lookup(spark, zones):
+    df = W.derive(W.load(spark, SF, "orders"), "independent", 2).selectExpr("k", "x1 % 1100 AS x1", "x2 % 1100 AS x2")
+    b = bind(df, "x1 min, x2 min")
+    rows = zones.with_zone(b).select("x1", "x2", "__zone").collect()
+    assert all(r["__zone"] == zones.find((r["x1"], r["x2"])) for r in rows) and len({r["__zone"] for r in rows}) > len(zones) // 2
+
+
 def test_types_nulls_and_ties(spark):
     big = 2**60
     rows = [(big, 1.0, dt.date(2020, 1, 1), Decimal("1.10")), (big + 1, 0.5, dt.date(2020, 1, 1), Decimal("1.10")), (big, 1.0, dt.date(2020, 1, 1), Decimal("1.10")), (None, 0.0, dt.date(2021, 1, 1), Decimal("0.10")), (0, float("nan"), dt.date(2021, 1, 1), Decimal("0.10"))]
