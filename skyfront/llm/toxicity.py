@@ -16,8 +16,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, free_name, ship, without
-from .common import text_of
+from ..runtime import c, free_name, without
+from .common import give_back, ship_texts, text_of
 
 BUCKETS = 1 << 20
 PREFIXES = (4, 5, 6)
@@ -81,27 +81,55 @@ class Chain:
         return out
 
 
+class _Rows:
+    """Binary features of rows, of which each has few, by row and by column."""
+
+    def __init__(self, owner: np.ndarray, place: np.ndarray, rows: int, width: int):
+        self.rows, self.width, self.place = rows, width, place
+        self.with_any, self.row_start = np.unique(owner, return_index=True)
+        order = np.argsort(place, kind="stable")
+        self.owner = owner[order]  # by column
+        self.used, self.column_start = np.unique(place[order], return_index=True)
+
+    def times(self, w: np.ndarray) -> np.ndarray:
+        out = np.zeros(self.rows)
+        if len(self.place):
+            out[self.with_any] = np.add.reduceat(w[self.place], self.row_start)
+        return out
+
+    def transposed_times(self, v: np.ndarray) -> np.ndarray:
+        out = np.zeros(self.width)
+        if len(self.place):
+            out[self.used] = np.add.reduceat(v[self.owner], self.column_start)
+        return out
+
+
 @dataclass
 class _Design:
-    """Rows of binary features, of which each has few, and a few dense columns."""
+    """Rows of binary features and a few dense columns."""
 
-    owner: np.ndarray
-    place: np.ndarray
-    width: int
+    sparse: _Rows
     dense: np.ndarray
 
+    @property
+    def width(self) -> int:
+        return self.sparse.width
+
     def times(self, w: np.ndarray) -> np.ndarray:
-        return np.bincount(self.owner, weights=w[self.place], minlength=len(self.dense)) + self.dense @ w[self.width :]
+        return self.sparse.times(w) + self.dense @ w[self.width :]
+
+    def squares(self, v: np.ndarray) -> np.ndarray:
+        return np.concatenate([self.sparse.transposed_times(v), (self.dense**2).T @ v])
 
     def transposed_times(self, v: np.ndarray) -> np.ndarray:
-        return np.concatenate([np.bincount(self.place, weights=v[self.owner], minlength=self.width), self.dense.T @ v])
+        return np.concatenate([self.sparse.transposed_times(v), self.dense.T @ v])
 
 
 def _sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def _logistic(x: _Design, y: np.ndarray, use: np.ndarray, l2: float, rounds: int = 12) -> np.ndarray:
+def _logistic(x: _Design, y: np.ndarray, use: np.ndarray, l2: float, rounds: int = 30) -> np.ndarray:
     """L2-regularised logistic regression on the rows in ``use`` by Newton steps with conjugate gradients.
 
     Shares of the shape are small numbers, so their weights are held down less; the last column is the constant.
@@ -113,20 +141,23 @@ def _logistic(x: _Design, y: np.ndarray, use: np.ndarray, l2: float, rounds: int
     for _ in range(rounds):
         p = _sigmoid(x.times(w))
         g = x.transposed_times((p - y) * use) + penalty * w
-        if np.abs(g).max() < 1e-4:
+        if np.abs(g).max() < 1e-3:
             break
         s = (p * (1 - p) + 1e-9) * use
+        scale = x.squares(s) + penalty  # the Hessian's diagonal, by which steps are scaled
         d, r = np.zeros_like(w), -g
-        q, rr = r.copy(), r @ r
+        z = r / scale
+        q, rz = z.copy(), r @ z
         for _ in range(60):
             hq = x.transposed_times(s * x.times(q)) + penalty * q
-            a = rr / (q @ hq)
+            a = rz / (q @ hq)
             d += a * q
             r -= a * hq
-            new = r @ r
-            if new < 1e-8 * (g @ g):
+            if r @ r < 1e-3 * (g @ g):  # far from the end a rough step is as good
                 break
-            q, rr = r + new / rr * q, new
+            z = r / scale
+            new = r @ z
+            q, rz = z + new / rz * q, new
         w += d
     return w
 
@@ -180,11 +211,11 @@ def train_chain(rows: list[np.ndarray], shapes: np.ndarray, y: np.ndarray, categ
     fold = np.random.default_rng(seed).permutation(len(rows)) % folds
     earlier, weights, threshold = np.zeros((len(rows), 0)), [], 0.5
 
-    def entries(picked: np.ndarray) -> tuple[np.ndarray, np.ndarray, int]:
+    def entries(picked: np.ndarray) -> _Rows:
         place = np.full(BUCKETS, -1, np.int32)
         place[picked] = np.arange(len(picked))
         hit = place[flat] >= 0
-        return owner[hit], place[flat[hit]], len(picked)
+        return _Rows(owner[hit], place[flat[hit]], len(rows), len(picked))
 
     picked = _pick(flat, owner, y, most_features)
     whole = entries(picked)
@@ -196,9 +227,9 @@ def train_chain(rows: list[np.ndarray], shapes: np.ndarray, y: np.ndarray, categ
         dense = np.hstack([shapes, earlier, np.ones((len(rows), 1))])
         out = np.zeros(len(rows))
         for f in range(folds):
-            x = _Design(*parts[f], dense)
+            x = _Design(parts[f], dense)
             out[fold == f] = _sigmoid(x.times(_logistic(x, y[:, k], (fold != f) * 1.0, l2)))[fold == f]
-        weights.append(_logistic(_Design(*whole, dense), y[:, k], np.ones(len(rows)), l2))
+        weights.append(_logistic(_Design(whole, dense), y[:, k], np.ones(len(rows)), l2))
         earlier = np.hstack([earlier, out[:, None]])
         threshold = choose_threshold(out, y[:, k])
     return Chain(list(categories), picked, weights, threshold)
@@ -210,7 +241,7 @@ def fit(docs: DataFrame, labels: DataFrame, categories: tuple[str, ...] = ("qual
     The bound is for training only. Labels that are null are left out, and so are ids that several labels
     disagree about; of repeated documents the first text in order is taken. None when no label has a text.
     """
-    ship(docs.sparkSession)
+    ship_texts(docs.sparkSession)
     ys = [f"y{i}" for i in range(len(categories))]
     usable = labels.select(c(id_col).alias("__id"), *[c(x).cast("double").alias(y) for x, y in zip(categories, ys)]).where(" and ".join([f"{y} is not null" for y in ys] + ["__id is not null"]))
     usable = usable.groupBy("__id").agg(*[F.min(y).alias(y) for y in ys], *[F.max(y).alias(f"{y}_") for y in ys]).where(" and ".join(f"{y} = {y}_" for y in ys)).select("__id", *ys)
@@ -272,8 +303,11 @@ def scorer(chain: Chain):
 
     import pyarrow as pa
 
-    score.__annotations__ = {"columns": Iterator[pa.Array], "return": Iterator[pa.Array]}
-    return F.arrow_udf(score, "array<double>").asNondeterministic()
+    def run(columns: Iterator) -> Iterator:
+        return give_back(score(columns))
+
+    run.__annotations__ = {"columns": Iterator[pa.Array], "return": Iterator[pa.Array]}
+    return F.arrow_udf(run, "array<double>").asNondeterministic()
 
 
 def rate(df: DataFrame, chain: Chain | None, text_col: str = "text", threshold: float | None = None, categories: tuple[str, ...] = ("quality", "toxic")) -> DataFrame:
@@ -286,7 +320,7 @@ def rate(df: DataFrame, chain: Chain | None, text_col: str = "text", threshold:
     new = [*names, "is_toxic"]
     if chain is None:
         return df.select(*without(df, new), *[F.lit(None).cast("double").alias(n) for n in names], F.lit(False).alias("is_toxic"))
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
     hidden = free_name(df, "__p")
     out = df.select(*without(df, new), scorer(chain)(text_of(text_col)).alias(hidden))
     level = chain.threshold if threshold is None else threshold
