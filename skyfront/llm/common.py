@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..runtime import c, cut, free_name, ship
@@ -14,6 +14,33 @@ from ..runtime import c, cut, free_name, ship
 SALTS = 32
 
 
+#: Rows of an Arrow batch of texts: ten thousand long ones, Spark's default, are held several times over by a task.
+TEXT_ROWS = 2000
+
+
+def ship_texts(spark: SparkSession) -> None:
+    """:func:`ship` for operators that take whole texts to Python: batches of fewer rows, unless the session has its own number."""
+    ship(spark)
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(name) == "10000":
+        spark.conf.set(name, str(TEXT_ROWS))
+
+
+def give_back(batches: Iterator) -> Iterator:
+    """The batches, and when they are out what the worker no longer uses goes back to the system: idle workers keep little."""
+    yield from batches
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+    if trim:
+        trim(0)
+
+
 def text_of(name: str = "text") -> Column:
     return F.coalesce(c(name).cast("string"), F.lit(""))
 

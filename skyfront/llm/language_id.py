@@ -16,8 +16,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, free_name, ship, without
-from .common import text_of
+from ..runtime import c, free_name, without
+from .common import give_back, ship_texts, text_of
 
 WINDOW = 256
 WIDTHS = (2, 3, 4)
@@ -200,8 +200,11 @@ def predictor(network: ByteNetwork | None):
 
     import pyarrow as pa
 
-    predict.__annotations__ = {"columns": Iterator[pa.Array], "return": Iterator[pa.Array]}
-    return F.arrow_udf(predict, "struct<lang: string, score: double>").asNondeterministic()  # lest a filter runs it twice
+    def run(columns: Iterator) -> Iterator:
+        return give_back(predict(columns))
+
+    run.__annotations__ = {"columns": Iterator[pa.Array], "return": Iterator[pa.Array]}
+    return F.arrow_udf(run, "struct<lang: string, score: double>").asNondeterministic()  # lest a filter runs it twice
 
 
 def identify(df: DataFrame, network: ByteNetwork | None, text_col: str = "text") -> DataFrame:
@@ -210,7 +213,7 @@ def identify(df: DataFrame, network: ByteNetwork | None, text_col: str = "text")
     A text that is null or has no letter is ``und`` with score 1 (0 where it is null); so is all
     when no labelled row could be learned from. Empty tables stay empty.
     """
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
     hidden = free_name(df, "__p")
     out = df.select(*without(df, ["lang_pred", "score"]), *_predicted(df, network, text_col, hidden))
     known = c(hidden)["lang"].isNotNull()
@@ -231,7 +234,7 @@ def keep_identified(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     network = fit(df, id_col, text_col, lang_col)
     if network is None:
         return df.where(c(text_col).cast("string").rlike(r"\p{L}"))
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
     hidden = free_name(df, "__p")
     marked = df.select("*", *_predicted(df, network, text_col, hidden))
     return marked.where(c(hidden)["lang"].isNotNull() & (c(hidden)["score"] >= least_score)).select(*[c(x) for x in df.columns])

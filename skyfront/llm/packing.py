@@ -17,8 +17,8 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..runtime import c, cut, ship
-from .common import text_of
+from ..runtime import c, cut
+from .common import give_back, ship_texts, text_of
 from .word_ids import END_OF_TEXT, word_ids
 
 LENGTH = 4096
@@ -27,7 +27,7 @@ BIN = 32
 
 def pieces(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, with_ids: bool = False) -> DataFrame:
     """Documents as pieces of at most ``length`` ids: doc_id, start, length, ids_crc32, doc_tokens, and ids (binary) if wanted."""
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -49,7 +49,7 @@ def pieces(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col:
             yield pa.RecordBatch.from_arrays([*cols, *[pa.array(kept, pa.binary())] * with_ids], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", *["ids"] * with_ids])
 
     kind = df.schema[id_col].dataType.simpleString()
-    return df.select(c(id_col).alias("doc_id"), text_of(text_col).alias("t")).mapInArrow(run, f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids)
+    return df.select(c(id_col).alias("doc_id"), text_of(text_col).alias("t")).mapInArrow(lambda batches: give_back(run(batches)), f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids)
 
 
 def best_pattern(sizes: np.ndarray, price: np.ndarray, room: int) -> tuple[float, np.ndarray]:

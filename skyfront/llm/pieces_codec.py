@@ -18,9 +18,9 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, ship
+from ..runtime import c
 from .automaton import LongMap
-from .common import text_of
+from .common import give_back, ship_texts, text_of
 
 UNIGRAM, BPE = 1, 2
 MULTIPLIER = 0x9E3779B97F4A7C15 | 1
@@ -313,7 +313,7 @@ def encode(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str
     ids are those of the library for the model, without begin or end. decoded_same says whether decoding the
     ids of the whole text gives it back. Null and empty texts have no ids. Other columns are not carried.
     """
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -334,12 +334,12 @@ def encode(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "ids", "n_pieces", "ids_crc32", "decoded_same"])
 
     kind = df.schema[id_col].dataType.simpleString()
-    return df.select(c(id_col).alias("doc_id"), text_of(text_col).alias("t")).mapInArrow(run, f"doc_id {kind}, ids binary, n_pieces long, ids_crc32 long, decoded_same boolean")
+    return df.select(c(id_col).alias("doc_id"), text_of(text_col).alias("t")).mapInArrow(lambda batches: give_back(run(batches)), f"doc_id {kind}, ids binary, n_pieces long, ids_crc32 long, decoded_same boolean")
 
 
 def decode(df: DataFrame, model_path: str, ids_col: str = "ids") -> DataFrame:
     """``df`` with ``text`` decoded from binary ids; null ids give null."""
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
 
     def run(columns: Iterator) -> Iterator:
         import pyarrow as pa

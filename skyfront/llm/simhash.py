@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import c, cut, ship
-from .common import components, forest, keep_rows, salted_lookup, text_of
+from .common import components, forest, give_back, keep_rows, salted_lookup, ship_texts, text_of
 
 WIDTHS = (22, 21, 21)
 RADIUS = 4
@@ -63,7 +63,7 @@ def fingerprint(text: bytes, words: int = 4) -> int:
 
 def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4) -> DataFrame:
     """(__rid, id, fp) for every row, over whole texts."""
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -73,7 +73,7 @@ def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             yield pa.RecordBatch.from_arrays([b.column("__rid"), b.column("__id"), pa.array(np.array(fp, np.uint64).view(np.int64))], ["__rid", "__id", "fp"])
 
     kind = df.schema[id_col].dataType.simpleString()
-    return df.select(F.monotonically_increasing_id().alias("__rid"), c(id_col).alias("__id"), text_of(text_col).alias("t")).mapInArrow(run, f"__rid long, __id {kind}, fp long")
+    return df.select(F.monotonically_increasing_id().alias("__rid"), c(id_col).alias("__id"), text_of(text_col).alias("t")).mapInArrow(lambda batches: give_back(run(batches)), f"__rid long, __id {kind}, fp long")
 
 
 @lru_cache(1)

@@ -21,9 +21,9 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import ship, without
+from ..runtime import without
 from .automaton import Transducer
-from .common import text_of
+from .common import give_back, ship_texts, text_of
 
 END, LETTER, STMD, RV, ELL, EE, NUMBER, SPACE, BLANK, APOSTROPHE, OTHER = range(11)
 #: States: between words; in letters, numbers, other marks; one blank, one space, more ending in a blank,
@@ -172,7 +172,7 @@ def count_tokens(df: DataFrame, tokenizer_path: str, text_col: str = "text", lim
 
     Null text is empty and has no token. Texts of any length are counted whole. Empty tables stay empty.
     """
-    ship(df.sparkSession)
+    ship_texts(df.sparkSession)
 
     def run(columns: Iterator) -> Iterator:
         import pyarrow as pa
@@ -191,7 +191,10 @@ def count_tokens(df: DataFrame, tokenizer_path: str, text_col: str = "text", lim
 
     import pyarrow as pa
 
-    run.__annotations__ = {"columns": Iterator[pa.Array], "return": Iterator[pa.Array]}
-    counted = df.select(*without(df, ["n_bytes", "n_tokens", "over_limit"]), F.octet_length(text_of(text_col)).cast("long").alias("n_bytes"), F.arrow_udf(run, "long")(text_of(text_col)).alias("n_tokens"))
+    def whole(columns: Iterator) -> Iterator:
+        return give_back(run(columns))
+
+    whole.__annotations__ = {"columns": Iterator[pa.Array], "return": Iterator[pa.Array]}
+    counted = df.select(*without(df, ["n_bytes", "n_tokens", "over_limit"]), F.octet_length(text_of(text_col)).cast("long").alias("n_bytes"), F.arrow_udf(whole, "long")(text_of(text_col)).alias("n_tokens"))
     return counted.withColumn("over_limit", F.col("n_tokens") > limit)
 
