@@ -8,12 +8,13 @@ from pathlib import Path
 import duckdb
 import pytest
 
-from skyfront import registry
+from skyfront import experiments, registry
+from skyfront import queries_experiments as E
 from skyfront.sources.workload import TABLES
 
 SF = "/root/testdata/sf0.001"
 REPO = Path(__file__).resolve().parents[1]
-SOME = ["sky_bruteforce_part", "sky_udtf", "sky_frontier_udaf", "flat_tree_n5", "treecast_d1", "zone_order_n6", "bulk_d2", "ordered_box_border", "plan_waves", "visited_ordered_grid", "visited_cdf_grid", "zones_overlap_box", "layers_3", "op_join_asof", "op_cube", "op_arrays", "fn_zone_of", "io_zoned_roundtrip", "st_session", "st_stream_stream", "st_running_frontier", "st_frontier_window_batch"]
+SOME = ["sky_bruteforce_part", "sky_udtf", "sky_frontier_udaf", "flat_tree_n5", "treecast_d1", "zone_order_n6", "bulk_d2", "ordered_box_border", "plan_waves", "visited_ordered_grid", "visited_cdf_grid", "zones_overlap_box", "layers_3", "bulk_blocks_n7", "zone_order_ind_d3", "treecast_bfs", "sent_treecast", "non_final_ordered", "e2_visited_cdf", "load_hist_before", "replica_run", "compare_methods", "io_sink_steps", "io_split_zone", "st_zoned_feed", "st_frontier_sliding", "st_frontier_window", "skyband_k2", "op_join_asof", "op_cube", "op_arrays", "fn_zone_of", "io_zoned_roundtrip", "st_session", "st_stream_stream", "st_running_frontier", "st_frontier_window_batch"]
 
 
 def plain(rows, names):
@@ -42,50 +43,12 @@ def test_every_oracle_has_a_query():
     assert set(registry.oracle_sql()) <= set(registry.queries())
 
 
-def test_experiments_have_the_surveyed_sizes(monkeypatch):
-    """Dimensions, zones, query numbers and families that the experiments ask for, by a replay that only notes them."""
-    from skyfront import queries_skyline as S
-
-    class Nothing:
-        def __getattr__(self, name):
-            return lambda *a, **k: self
-
-        def __len__(self):
-            return 0
-
-    asked = []
-    kinds = {n: inspect.signature(getattr(S.X, n)) for n in ("visited", "bandwidth")}
-
-    def one(name):
-        def note(*a, **o):
-            got = kinds[name].bind(*a, **o)
-            got.apply_defaults()
-            asked.append((name, *[got.arguments[x] for x in ("family", "d", "n_zones", "queries")]))
-            return Nothing()
-
-        return note
-
-    monkeypatch.setattr(S.X, "visited", one("visited"))
-    monkeypatch.setattr(S.X, "bandwidth", one("bandwidth"))
-    monkeypatch.setattr(S.X, "loads", lambda s, d, family, n_zones, queries, pattern: asked.append(("loads", family, 2, n_zones, queries)) or [Nothing()] * 3)
-    monkeypatch.setattr(S.X, "delay_by_share", lambda s, d, k, n: asked.append(("share", "independent", k, 0, n)) or Nothing())
-    monkeypatch.setattr(S, "frames", lambda *a: [Nothing()] * 3)
-    monkeypatch.setattr(S, "K", Nothing())
-    monkeypatch.setattr(S.F, "lit", lambda x: x)
-
-    def sizes(name):
-        asked.clear()
-        S.Q[name](None, "")
-        return {x[1:] for x in asked}
-
-    assert sizes("e2_visited_cdf") == {("anticorrelated", 2, 1024, 1000)}
-    assert {x[2] for x in sizes("e3_tuples_by_workers")} >= {16, 1024, 4096}
-    assert {x[2:] for x in sizes("e5_visited_by_workers")} == {(n, 1000) for n in (100, 484, 1024, 10_000)}
-    for name in ("e7_dims_tuples", "e8_dims_visited"):
-        assert {(x[1], x[3]) for x in sizes(name)} == {(d, 1000) for d in (2, 3, 4, 5)}
-    assert sizes("e10_share_delay") == {("independent", 3, 0, 10)}
-    assert {(x[0], x[3]) for x in sizes("load_hist_before")} == {("independent", 1000), ("anticorrelated", 1000)}
-    assert {(x[0], x[2]) for x in sizes("load_heat")} == {(f, n) for f in ("independent", "anticorrelated") for n in (64, 256, 1024)}
+def test_experiments_have_the_surveyed_sizes():
+    """1,000 queries, two to five dimensions, up to 10,000 zones, both families, ten boxes at each of five shares."""
+    assert E.QUERIES == 1000 and E.DIMS == (2, 3, 4, 5) and set(E.FAMILIES) == {"independent", "anticorrelated"}
+    assert E.E2_ZONES == E.LOAD_ZONES == 1024 and max(E.E3_ZONES) == 4096 and E.E5_ZONES == (100, 484, 1024, 10_000)
+    asked = inspect.signature(experiments.delay_by_share).parameters
+    assert asked["shares"].default == (0.2, 0.4, 0.6, 0.8, 1.0) and asked["per_share"].default == 10 and asked["d"].default == 3
 
 
 def test_window_frontiers_of_a_stream_are_those_of_the_batch(spark):
