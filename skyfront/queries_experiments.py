@@ -99,6 +99,7 @@ add("e8_dims_visited", lambda s, d: union([_rounded(X.visited(s, d, "independent
 
 # -- tuples sent: what passes along an order of regions is not for SQL to say
 add("e3_tuples_by_workers", lambda s, d: union([X.bandwidth(s, d, n_zones=n, queries=QUERIES) for n in E3_ZONES]))
+add("e3_million", lambda s, d: union([X.bandwidth(s, d, f, n_zones=1024, queries=100, tuples=MILLION).withColumn("family", F.lit(f)) for f in FAMILIES]))
 add("e7_dims_tuples", lambda s, d: union([X.bandwidth(s, d, d=k, n_zones=DIM_ZONES, queries=QUERIES, methods=("ordered",)) for k in DIMS]))
 
 # -- times
