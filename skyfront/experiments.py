@@ -121,7 +121,8 @@ def replay(b: Bound, boxes: list[Box], zones: Zones, methods: tuple[str, ...] =
 
         def sets(k: str) -> dict[int, np.ndarray]:
             at = np.flatnonzero(kind == k)
-            at = at[np.argsort(place[at], kind="stable")]
+            at = at[np.lexsort([*x[at].T[::-1], place[at]])]
+            at = at[grouped_frontier(place[at], x[at])]  # of places that came in parts
             p = place[at]
             edge = np.flatnonzero(np.concatenate([[True], p[1:] != p[:-1], [True]])) if len(p) else []
             return {int(p[a]): x[at[a:e]] for a, e in zip(edge[:-1], edge[1:])}
@@ -129,9 +130,9 @@ def replay(b: Bound, boxes: list[Box], zones: Zones, methods: tuple[str, ...] =
         out, z = [], sets("z")
         for m in methods:
             if m == "flat":
-                events, _ = measures.replay_flat(sets("w"), n, fan_in)
+                events, _ = measures.replay_flat(sets("w"), n, fan_in, reduced=True)
             elif m == "treecast":
-                events, _ = measures.replay_treecast(z, lo, hi, zones)
+                events, _ = measures.replay_treecast(z, lo, hi, zones, reduced=True)
             elif m == "bound":
                 front = np.concatenate(list(z.values())) if z else np.empty((0, d))
                 front = front[frontier(list(front.T))] if len(front) else front

@@ -20,11 +20,8 @@ def ranked(columns: list[np.ndarray]) -> np.ndarray:
     return np.stack([np.unique(x + 0 if x.dtype.kind == "f" else x, return_inverse=True)[1] for x in columns], axis=1) if len(columns[0]) else np.empty((0, len(columns)), np.int64)
 
 
-def dominated_by(x: np.ndarray, s: np.ndarray) -> np.ndarray:
-    """Which rows of ``x`` some row of ``s`` dominates."""
+def _beaten(x: np.ndarray, s: np.ndarray) -> np.ndarray:
     out = np.zeros(len(x), bool)
-    if not len(s):
-        return out
     step = max(1, BLOCK // len(s))
     for i in range(0, len(x), step):
         part = x[i : i + step]
@@ -37,6 +34,30 @@ def dominated_by(x: np.ndarray, s: np.ndarray) -> np.ndarray:
     return out
 
 
+def dominated_by(x: np.ndarray, s: np.ndarray) -> np.ndarray:
+    """Which rows of ``x`` some row of ``s`` dominates.
+
+    The rows of ``s`` of least sum, which dominate most, are tried first and more of them each time; rows of ``x``
+    are looked at until one has dominated them, or all that are left have larger sums.
+    """
+    out = np.zeros(len(x), bool)
+    if not len(s) or not len(x):
+        return out
+    total = s.sum(axis=1)
+    order, own = np.argsort(total, kind="stable"), x.sum(axis=1)
+    todo, start, size = np.arange(len(x)), 0, 32
+    while start < len(s):
+        some = order[start : start + size]
+        todo = todo[own[todo] >= total[some[0]]]
+        if not len(todo):
+            break
+        hit = _beaten(x[todo], s[some])
+        out[todo[hit]] = True
+        todo = todo[~hit]
+        start, size = start + size, min(4 * size, 4096)
+    return out
+
+
 def sfs(r: np.ndarray) -> np.ndarray:
     """Sort by rank sum, then filter: a dominator has a smaller sum, so what is accepted is final. Positions."""
     left = np.argsort(r.sum(axis=1), kind="stable")

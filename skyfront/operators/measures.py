@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.region import Recursion, ZoneOrder, corner_dominated
-from ..plans.space import Zones
+from ..plans.space import GridZones, Zones
 from .local import frontier
 from .methods import build_tree, depths
 
@@ -25,12 +25,17 @@ def _front(x: np.ndarray) -> np.ndarray:
     return x[frontier(list(x.T))] if len(x) else x
 
 
+def _among(x: np.ndarray, result: np.ndarray) -> np.ndarray:
+    """Which rows of ``x`` are among those of ``result``."""
+    if not len(x) or not len(result):
+        return np.zeros(len(x), bool)
+    whole = lambda v: (np.ascontiguousarray(v, np.float64) + 0.0).view(f"V{8 * v.shape[1]}").ravel()
+    return np.isin(whole(x), whole(result))
+
+
 def _same(x: np.ndarray, result: np.ndarray) -> int:
     """How many rows of ``x`` are not among those of ``result``."""
-    if not len(x):
-        return 0
-    whole = lambda v: (np.ascontiguousarray(v, np.float64) + 0.0).view(f"V{8 * v.shape[1]}").ravel()
-    return int((~np.isin(whole(x), whole(result))).sum())
+    return int((~_among(x, result)).sum())
 
 
 def replay_ordered(points: dict[int, np.ndarray], lo, hi, zones: Zones, mode: str = "waves", prune: bool = True, shared: bool = False) -> tuple[list[tuple], np.ndarray]:
@@ -65,25 +70,28 @@ def replay_ordered(points: dict[int, np.ndarray], lo, hi, zones: Zones, mode: st
     return rows, result
 
 
-def replay_treecast(points: dict[int, np.ndarray], lo, hi, zones: Zones, rule: str = "axis", root: int | None = None) -> tuple[list[tuple], np.ndarray]:
-    """Every zone in the box evaluates; each sends its subtree's frontier to its parent."""
+def replay_treecast(points: dict[int, np.ndarray], lo, hi, zones: Zones, rule: str = "axis", root: int | None = None, reduced: bool = False) -> tuple[list[tuple], np.ndarray]:
+    """Every zone in the box evaluates; each sends its subtree's frontier to its parent. ``reduced``: the points are frontiers already."""
     ids, d = zones.overlap(lo, hi), len(lo)
     top = zones.find(lo) if root is None else root
     parents = build_tree(zones, ids, top, rule)
     deep = depths(parents, top)
-    sets = {z: _front(points.get(z, np.empty((0, d)))) for z in {*ids, top}}
+    first = (lambda x: x) if reduced else _front
+    sets = {z: first(points.get(z, np.empty((0, d)))) for z in {*ids, top}}
     rows, sent = [(1, "local", z, z, "", "", len(sets[z]), 0) for z in ids], []
     for z in sorted(parents, key=lambda y: (-deep[y], y)):
         sent.append((1 + deep[z], "up", z, parents[z], "", "", sets[z]))
-        sets[parents[z]] = _front(np.concatenate([sets[parents[z]], sets[z]]))
+        if len(sets[z]):
+            sets[parents[z]] = _front(np.concatenate([sets[parents[z]], sets[z]])) if len(sets[parents[z]]) else sets[z]
     result = sets[top]
     return rows + [(*e[:6], len(e[6]), _same(e[6], result)) for e in sent], result
 
 
-def replay_flat(points: dict[int, np.ndarray], workers: int, fan_in: int | None = None) -> tuple[list[tuple], np.ndarray]:
-    """Every worker evaluates; frontiers go to the centre (worker -1), or up levels of ``fan_in``."""
+def replay_flat(points: dict[int, np.ndarray], workers: int, fan_in: int | None = None, reduced: bool = False) -> tuple[list[tuple], np.ndarray]:
+    """Every worker evaluates; frontiers go to the centre (worker -1), or up levels of ``fan_in``. ``reduced``: the points are frontiers already."""
     d = next((x.shape[1] for x in points.values()), 1)
-    sets = {w: _front(points.get(w, np.empty((0, d)))) for w in range(workers)}
+    first, none = (lambda x: x) if reduced else _front, np.empty((0, d))
+    sets = {w: first(points.get(w, none)) for w in range(workers)}
     rows, sent, level = [(1, "local", w, w, "", "", len(x), 0) for w, x in sets.items()], [], 2
     while fan_in and len(sets) > fan_in:
         up: dict[int, list[np.ndarray]] = {}
@@ -93,7 +101,10 @@ def replay_flat(points: dict[int, np.ndarray], workers: int, fan_in: int | None
         sets, level = {w: _front(np.concatenate(x)) for w, x in up.items()}, level + 1
     sent += [(level, "up", w, -1, "", "", x) for w, x in sets.items()]
     result = _front(np.concatenate(list(sets.values())))
-    return rows + [(*e[:6], len(e[6]), _same(e[6], result)) for e in sent], result
+    sizes = np.array([len(e[6]) for e in sent])
+    every = np.concatenate([e[6] for e in sent]) if len(sent) else result
+    ends = np.concatenate([[0], np.cumsum(~_among(every, result))])[np.concatenate([[0], np.cumsum(sizes)])]
+    return rows + [(*e[:6], int(n), int(b - a)) for e, n, a, b in zip(sent, sizes, ends, ends[1:])], result
 
 
 def call_lower_bound(result: np.ndarray, lo, hi, zones: Zones) -> list[int]:
@@ -125,9 +136,34 @@ def visited_cdf(shares: DataFrame) -> DataFrame:
     return shares.select("method", "share", F.cume_dist().over(w).alias("queries")).distinct()
 
 
-def tuples_sent(ledger: DataFrame, count_rebound: bool = True) -> DataFrame:
+def zone_distance(zones: Zones) -> Column:
+    """Faces to cross from from_zone to to_zone; 1 to a worker that holds no zone (a centre)."""
+    a, b = F.col("from_zone"), F.col("to_zone")
+    if isinstance(zones, GridZones):
+        out = F.lit(0)
+        for k in zones.strides:
+            at = lambda z, k=k: F.floor(z / F.lit(k)) % F.lit(zones.g)
+            out = out + F.abs(at(a) - at(b))
+        return F.when((a < 0) | (b < 0), 1).otherwise(out).cast("long")
+    if len(zones) > 2000:
+        raise ValueError("distances between zones of this kind are looked up for 2,000 of them at most")
+    near, rows = zones.neighbours(), []
+    for z in near:
+        far, todo = {z: 0}, [z]
+        for y in todo:  # grows on the way
+            for v in near[y]:
+                if v not in far:
+                    far[v] = far[y] + 1
+                    todo.append(v)
+        rows.append(F.array(*[F.lit(far.get(k, 1)) for k in range(len(zones))]))
+    return F.when((a < 0) | (b < 0), 1).otherwise(F.get(F.get(F.array(*rows), a.cast("int")), b.cast("int"))).cast("long")
+
+
+def tuples_sent(ledger: DataFrame, count_rebound: bool = True, overlay: Zones | None = None) -> DataFrame:
+    """Tuples sent per query and method. A message counts once, or with ``overlay`` once for each face between its two zones."""
     events: Column = _message() if count_rebound else F.col("event").isin("query", "up")
-    return ledger.groupBy("query_id", "method").agg(F.coalesce(F.sum(F.when(events, F.col("tuples"))), F.lit(0)).alias("sent"))
+    weight = F.col("tuples") if overlay is None else F.col("tuples") * zone_distance(overlay)
+    return ledger.groupBy("query_id", "method").agg(F.coalesce(F.sum(F.when(events, weight)), F.lit(0)).alias("sent"))
 
 
 def tuples_per_worker(ledger: DataFrame, n: int) -> DataFrame:

@@ -257,6 +257,9 @@ under AS MATERIALIZED (SELECT m.query_id, m.zone_id, x1, x2 FROM meet m JOIN roo
 best AS (SELECT *, min(x2) OVER (PARTITION BY query_id, zone_id ORDER BY x1 RANGE BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS low, min(x2) OVER (PARTITION BY query_id, zone_id, x1) AS own FROM under),
 sent AS (SELECT query_id, count(*) AS sent FROM best WHERE x2 = own AND (low IS NULL OR x2 < low) GROUP BY query_id)"""
 add("sent_treecast", lambda s, d: K.tuples_sent(_ledger(s, d, ("treecast",))[0]), f"{SUBTREE_SQL} SELECT query_id, 'treecast' AS method, coalesce(sent, 0) AS sent FROM q LEFT JOIN sent USING (query_id)")
+# the axis tree goes from face to face, so every message crosses one
+add("sent_treecast_overlay", lambda s, d: (lambda ledger, z: K.tuples_sent(ledger, overlay=z))(*_ledger(s, d, ("treecast",))), f"{SUBTREE_SQL} SELECT query_id, 'treecast' AS method, coalesce(sent, 0) AS sent FROM q LEFT JOIN sent USING (query_id)")
+add("sent_ordered_overlay", lambda s, d: (lambda ledger, z: K.tuples_sent(ledger, overlay=z))(*_ledger(s, d, ("ordered",))))
 add("tuples_per_worker_treecast", lambda s, d: K.tuples_per_worker(_ledger(s, d, ("treecast",))[0], 64).select("method", F.round("per_worker", 6).alias("per_worker")), f"{SUBTREE_SQL} SELECT 'treecast' AS method, round(sum(coalesce(sent, 0)) / count(*) / 64, 6) AS per_worker FROM q LEFT JOIN sent USING (query_id)")
 add("tuples_per_worker", lambda s, d: K.tuples_per_worker(_ledger(s, d, ("ordered", "treecast", "flat"))[0], 64))
 add("progress_curve", lambda s, d: K.progress_curve(_ledger(s, d, ("ordered",))[0]))
@@ -300,6 +303,19 @@ add("plan_codes", lambda s, d: R.plan_table(s, WORKED_BOX, WORKED).select("path"
 add("plan_edges", lambda s, d: R.plan_table(s, WORKED_BOX, WORKED).select("path", F.explode("waits_for").alias("waits_for")), "SELECT * FROM (VALUES ('01', '00'), ('01/*1', '*0'), ('10', '00'), ('11', '01'), ('11', '10'), ('11/01', '00'), ('11/10', '00'), ('11/11', '01'), ('11/11', '10')) v(path, waits_for)")
 
 
+def _relations(s: SparkSession, d: str) -> DataFrame:
+    """Of every two parts of the worked box: whether the first depends on the second, comes directly behind it, and is reached by direct steps."""
+    parts = R.split_region(WORKED_BOX, WORKED.zones[0].hi)
+    codes = [p.code for p in parts]
+    rows = [(a.code, b.code, R.depends_on(a, b), R.precedes(b.code, a.code), R.chain_exists(a.code, b.code, codes)) for a in parts for b in parts if a is not b]
+    return s.createDataFrame(rows, "a string, b string, depends boolean, directly boolean, chained boolean")
+
+
+RELATED = {("01", "00"): True, ("10", "00"): True, ("11", "01"): True, ("11", "10"): True, ("11", "00"): False}  # dependent: directly or not
+ALL_PAIRS = [(a, b) for a in ("00", "01", "10", "11") for b in ("00", "01", "10", "11") if a != b]
+add("plan_relations", _relations, "SELECT * FROM (VALUES " + ", ".join(f"('{a}', '{b}', {(a, b) in RELATED}, {RELATED.get((a, b), False)}, {(a, b) in RELATED})" for a, b in ALL_PAIRS) + ") v(a, b, depends, directly, chained)")
+
+
 def _waves(s: SparkSession, d: str) -> DataFrame:
     run_, out, wave = R.Recursion((0.3, 0.3), (0.9, 0.9), WORKED, prune=False), [], 0
     while todo := run_.ready():

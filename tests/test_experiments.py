@@ -60,6 +60,17 @@ def test_replication_evens_the_loads_of_biased_queries(spark):
         assert busy[1] < 0.7 * busy[0]  # what the busiest tenth does
 
 
+def test_distances_between_zones(spark):
+    from skyfront.plans.space import HalvingZones, ListZones
+
+    pairs = spark.createDataFrame([(a, b) for a in range(-1, 9) for b in range(9)], "from_zone long, to_zone long")
+    grid = GridZones([0, 0], [3, 3], 3)
+    same = ListZones([(z.lo, z.hi) for z in grid.zones])
+    far = [[r[0] for r in pairs.select(K.zone_distance(z)).collect()] for z in (grid, same)]
+    assert far[0] == far[1] and far[0][9 + 8] == 4 and far[0][:9] == [1] * 9
+    assert max(r[0] for r in pairs.select(K.zone_distance(HalvingZones([0, 0], [1, 1], 9))).collect()) >= 2
+
+
 def test_recent_loads_only(spark):
     calls = [0] * 400 + [63] * 400
     z = GridZones([0, 0], [1, 1], 8)
