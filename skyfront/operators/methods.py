@@ -10,7 +10,7 @@ import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, Observation
+from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -98,16 +98,18 @@ def two_dim_window(df: DataFrame, prefs: str | list[Pref], box: dict | None = No
     b = bind(df, prefs, box)
     if b.d != 2:
         raise ValueError("two dimensions only")
-    from pyspark.sql import Window
-
     ship(df.sparkSession)
-    few = b.df.mapInArrow(local_frontiers(2), schema_of(b.df))
-    before = Window.orderBy("__d0").rangeBetween(Window.unboundedPreceding, -1) if b.df.schema["__d0"].dataType.typeName() == "long" else None
-    if before is None:  # no range frame below a double: number its values
-        few = few.withColumn("__r", F.dense_rank().over(Window.orderBy("__d0")))
-        before = Window.orderBy("__r").rangeBetween(Window.unboundedPreceding, -1)
-    same = Window.partitionBy("__d0")
-    few = few.withColumn("__low", F.min("__d1").over(before)).withColumn("__own", F.min("__d1").over(same))
+    few = b.df.mapInArrow(local_frontiers(2), schema_of(b.df)).repartitionByRange("__d0")
+    few = cut(few.withColumn("__part", F.spark_partition_id()))  # parts in order of the first dimension, equal values in one
+    lows, carried, least = few.groupBy("__part").agg(F.min("__d1").alias("m")).orderBy("__part").collect(), [], None  # a row a part
+    for part, m in lows:
+        carried.append((part, least))
+        least = m if least is None or m < least else least
+    kind = few.schema["__d1"].dataType.simpleString()
+    few = few.join(F.broadcast(df.sparkSession.createDataFrame(carried, f"__part int, __carried {kind}")), "__part")
+    few = few.withColumn("__r", F.dense_rank().over(Window.partitionBy("__part").orderBy("__d0")))  # no range frame below a double: number its values
+    before = Window.partitionBy("__part").orderBy("__r").rangeBetween(Window.unboundedPreceding, -1)
+    few = few.withColumn("__low", F.least(F.min("__d1").over(before), F.col("__carried"))).withColumn("__own", F.min("__d1").over(Window.partitionBy("__part", "__r")))
     return _plain(b, few.where((F.col("__d1") == F.col("__own")) & (F.col("__low").isNull() | (F.col("__d1") < F.col("__low")))))
 
 

@@ -50,6 +50,13 @@ def test_zone_columns_equal_the_lookup(spark, zones):
     assert all(r["__zone"] == zones.find((r["x1"], r["x2"])) for r in rows) and len({r["__zone"] for r in rows}) > len(zones) // 2
 
 
+def test_two_dimensions_over_many_parts(spark):
+    df = W.derive(W.load(spark, SF, "orders"), "anticorrelated", 2).selectExpr("k", "x1 div 5000 AS x1", "x2 / 7.0 AS x2").repartition(6)
+    for p in ("x1 min, x2 min", "x1 max, x2 min"):
+        assert got(M.skyline(df, p, method="two_dim")) == got(M.skyline(df, p, method="partial"))
+    assert M.skyline(df.limit(0), "x1, x2", method="two_dim").count() == 0
+
+
 def test_types_nulls_and_ties(spark):
     big = 2**60
     rows = [(big, 1.0, dt.date(2020, 1, 1), Decimal("1.10")), (big + 1, 0.5, dt.date(2020, 1, 1), Decimal("1.10")), (big, 1.0, dt.date(2020, 1, 1), Decimal("1.10")), (None, 0.0, dt.date(2021, 1, 1), Decimal("0.10")), (0, float("nan"), dt.date(2021, 1, 1), Decimal("0.10"))]
