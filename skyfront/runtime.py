@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import os
+import shutil
 import tempfile
 import zipfile
 from pathlib import Path
@@ -15,7 +17,10 @@ def use_shared_folder(spark: SparkSession) -> None:
     """Point checkpoints at the folder the cluster names; a local one only where none is set (tests)."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        folder = sc.getConf().get("spark.checkpoint.dir") or f"{tempfile.gettempdir()}/skyfront-checkpoints-{os.getpid()}"
+        folder = sc.getConf().get("spark.checkpoint.dir")
+        if not folder:
+            folder = f"{tempfile.gettempdir()}/skyfront-checkpoints-{os.getpid()}"
+            atexit.register(shutil.rmtree, folder, ignore_errors=True)
         sc.setCheckpointDir(folder)
 
 
@@ -39,6 +44,7 @@ def ship(spark: SparkSession) -> None:
         return
     root = Path(__file__).resolve().parent
     target = Path(tempfile.mkdtemp(prefix="skyfront-")) / "skyfront_code.zip"
+    atexit.register(shutil.rmtree, target.parent, ignore_errors=True)  # executors may fetch it until the end
     with zipfile.ZipFile(target, "w", zipfile.ZIP_DEFLATED) as z:
         for f in sorted(root.rglob("*.py")):
             z.write(f, f"{root.name}/{f.relative_to(root)}")
