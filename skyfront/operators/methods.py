@@ -219,10 +219,11 @@ def survivors(b: Bound, local: str = "sfs", known: list[np.ndarray] | None = Non
 
     A row that a row of its partition dominates is in no result, whatever zones come after.
     """
-    seen, names = Observation(), d_cols(b.d)
+    seen, left, names = Observation(), Observation(), d_cols(b.d)
     ends = [f(n).alias(f"{f.__name__}{j}") for j, n in enumerate(names) for f in (F.min, F.max)]
-    kept = cut(b.df.observe(seen, F.count("*").alias("n"), *ends).mapInArrow(local_frontiers(b.d, None, local, known), schema_of(b.df)))
-    got, n = seen.get, kept.count()
+    reduced = b.df.observe(seen, F.count("*").alias("n"), *ends).mapInArrow(local_frontiers(b.d, None, local, known), schema_of(b.df))
+    kept = cut(reduced.observe(left, F.count("*").alias("n")))
+    got, n = seen.get, left.get["n"]
     if got["n"]:
         bounds = Bounds([float(got[f"min{j}"]) for j in range(b.d)], [float(got[f"max{j}"]) for j in range(b.d)], got["n"])
     else:
