@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import re
+import sys
+from array import array
 
 import numpy as np
 
@@ -24,6 +26,7 @@ BYTE_LETTERS = dict(enumerate(byte_letters()))
 
 
 def spelled(word: str) -> str:
+    """The word in the letters of byte-level vocabularies; printable ASCII is spelled as it is."""
     return word.encode().decode("latin-1").translate(BYTE_LETTERS)
 
 
@@ -32,7 +35,7 @@ class WordIds:
     plain characters is the ids of its white-space separated parts in turn; each distinct part is
     encoded once. Any other text goes to the library as it is."""
 
-    def __init__(self, path: str, most: int = 200_000):
+    def __init__(self, path: str, most: int = 300_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -52,8 +55,12 @@ class WordIds:
             if len(self.known) + len(new) > self.most:
                 self.known.clear()
                 new = list(set(parts))
-            for p in new:
-                self.known[p] = np.array([t.id for w in PARTS.findall(p) for t in self.merge(spelled(w))], "<u4").tobytes()
+            merge, find = self.merge, PARTS.findall
+            ids = [array("I", [t.id for w in find(p) for t in merge(w if w.isascii() else spelled(w))]) for p in new]
+            if sys.byteorder == "big":
+                for x in ids:
+                    x.byteswap()
+            self.known.update(zip(new, map(array.tobytes, ids)))
         return b"".join(map(self.known.__getitem__, parts))
 
 
