@@ -324,7 +324,7 @@ def encode(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str
             at = 0
             while at < b.num_rows:
                 texts, first, held = [], at, 0
-                while at < b.num_rows and held < 1_000_000:
+                while at < b.num_rows and held < 4_000_000:
                     texts.append(column[at].as_py() or "")
                     held += len(texts[-1])
                     at += 1
