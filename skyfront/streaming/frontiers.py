@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import pickle
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,7 +15,7 @@ from ..functions.prefs import bind, d_cols
 from ..operators.local import frontier, schema_of
 from ..operators.methods import by_group
 from ..plans.space import Zones
-from ..runtime import c, ship
+from ..runtime import c, forget, make_folder, ship, use_shared_folder
 
 
 def read_stream(spark: SparkSession, path: str) -> DataFrame:
@@ -25,10 +26,22 @@ def read_stream(spark: SparkSession, path: str) -> DataFrame:
 
 
 def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Run a stream over all that is there and read the result back."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Run a stream over all that is there and read the result back from files: no row of it passes the driver.
+
+    A batch that runs again replaces what it wrote; in complete mode each batch replaces the one before.
+    """
+    spark, schema = stream.sparkSession, stream.schema
+    use_shared_folder(spark)
+    folder = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{name}-{uuid.uuid4().hex}"
+    make_folder(spark, f"{folder}/data")
+
+    def write(df: DataFrame, batch: int) -> None:
+        df.write.mode("overwrite").parquet(f"{folder}/data/{'all' if mode == 'complete' else batch}")
+
+    q = stream.writeStream.foreachBatch(write).queryName(name).outputMode(mode).option("checkpointLocation", f"{folder}/log").trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    forget(spark, f"{folder}/log")  # the state with it
+    return spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(f"{folder}/data")
 
 
 def stream_zoned(stream: DataFrame, prefs: str, zones: Zones, out: str, checkpoint: str):
