@@ -26,7 +26,8 @@ def one_of_each_text(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return near_copies.drop_near_copies(docs)
+    """Texts that op3's fingerprints link and texts with similar sets of shingles, linked together: one row of each component."""
+    return near_copies.drop_near_copies(docs, fingerprints=True)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -3,6 +3,7 @@
 Texts with equal shingle sets are one node. A node is filed under one key for each band of its MinHash
 signature; nodes under one key are compared by their whole sets, so no pair below the similarity is linked.
 A pair of similarity s shares no key with probability (1 - s**ROWS)**BANDS: 0.00003 at 0.8.
+On request the components that :mod:`.simhash` finds by fingerprints are linked as well.
 """
 
 from __future__ import annotations
@@ -17,7 +18,8 @@ from pyspark.sql import functions as F
 
 from ..runtime import c, cut
 from .common import components, give_back, keep_rows, salted_lookup, ship_texts, text_of
-from .simhash import shingle_hashes
+from .simhash import fingerprint, shingle_hashes
+from .simhash import links as links_of_fingerprints
 
 WORDS = 5
 SIMILARITY = 0.8
@@ -131,11 +133,21 @@ def links(nodes: DataFrame, texts: DataFrame, most_rows: int = 1024, most_bytes:
     return dealt.join(wanted, "node").select(*order, "node", "shingles").repartition(parts, *order).sortWithinPartitions(*order).mapInArrow(lambda batches: give_back(_compare(batches)), "a long, b long")
 
 
-def near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", **bounds) -> DataFrame:
+def _links_by_fingerprint(prints: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(a, b): each node with the first of all nodes that have a text in its component of near fingerprints."""
+    held = cut(prints.select("digest", "fp").distinct().join(nodes.select("digest", "node"), "digest").select("node", "fp"))
+    roots = components(links_of_fingerprints(cut(held.select("fp").distinct())))
+    placed = cut(salted_lookup(held, roots.withColumnRenamed("node", "fp"), ["fp"]).select("node", F.coalesce("root", "fp").alias("root")))
+    firsts = placed.groupBy("root").agg(F.min("node").alias("b"))
+    return salted_lookup(placed, firsts, ["root"]).select(F.col("node").alias("a"), "b").where("a <> b")
+
+
+def near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", fingerprints: bool = False, **bounds) -> DataFrame:
     """One row per input row: __rid, id, component_id, kept.
 
     Texts whose sets of five-word shingles (of all words, if there are fewer) have a Jaccard similarity of 0.8 or
-    more are linked, texts without words with one another; one row of a component is kept: the smallest
+    more are linked, texts without words with one another; with ``fingerprints`` those that
+    :func:`.simhash.near_duplicates` links are, too. One row of a component is kept: the smallest
     id, of repeated ids the first by position. ``df`` must be a file scan or checkpointed.
     """
     ship_texts(df.sparkSession)
@@ -146,19 +158,22 @@ def near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", *
         import pyarrow as pa
 
         for b in _few_rows(batches):
-            digest, size, keys = [], [], []
+            digest, size, keys, fp = [], [], [], []
             for x in b.column("t"):
-                s = shingle_set(x.as_buffer().to_pybytes())
+                text = x.as_buffer().to_pybytes()
+                s = shingle_set(text)
                 digest.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest())
                 size.append(len(s))
                 keys.append(band_keys(s))
-            columns = [pa.array(digest, pa.binary()), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays([b.column("__rid"), b.column("__id"), *columns], ["__rid", "__id", "digest", "size", "keys"])
+                fp.append(fingerprint(text) if fingerprints else 0)
+            columns = [pa.array(digest, pa.binary()), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(np.array(fp, np.uint64).view(np.int64))]
+            yield pa.RecordBatch.from_arrays([b.column("__rid"), b.column("__id"), *columns], ["__rid", "__id", "digest", "size", "keys", "fp"])
 
-    prints = cut(texts.mapInArrow(lambda batches: give_back(run(batches)), f"__rid long, __id {kind}, digest binary, size long, keys array<long>"))
+    prints = cut(texts.mapInArrow(lambda batches: give_back(run(batches)), f"__rid long, __id {kind}, digest binary, size long, keys array<long>, fp long"))
     best = F.min(F.struct(F.col("__id").isNull().alias("n"), F.col("__id").alias("i"), F.col("__rid").alias("r")))
     nodes = cut(prints.groupBy("digest").agg(best.alias("first"), F.min("__rid").alias("node"), F.first("size").alias("size"), F.first("keys").alias("keys")))
-    roots = components(links(nodes.select("node", "size", "keys"), texts.select("__rid", "t"), **bounds))
+    found = links(nodes.select("node", "size", "keys"), texts.select("__rid", "t"), **bounds)
+    roots = components(found.unionByName(_links_by_fingerprint(prints, nodes)) if fingerprints else found)
     placed = cut(nodes.select("digest", "first", "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")))
     firsts = placed.groupBy("root").agg(F.min("first").alias("best"))
     labelled = cut(salted_lookup(placed, firsts, ["root"]).select("digest", "best"))
@@ -166,7 +181,7 @@ def near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", *
     return out.select("__rid", F.col("__id").alias(id_col), F.col("best.i").alias("component_id"), (F.col("best.r") == F.col("__rid")).alias("kept"))
 
 
-def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", fingerprints: bool = False) -> DataFrame:
     """``df`` with one row of each component; see :func:`near_copies`."""
-    kept = near_copies(df, id_col, text_col).where("kept").select("__rid")
+    kept = near_copies(df, id_col, text_col, fingerprints).where("kept").select("__rid")
     return keep_rows(df, kept)
