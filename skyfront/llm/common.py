@@ -122,7 +122,7 @@ def components(links: DataFrame) -> DataFrame:
     """
     ship(links.sparkSession)
     links = links.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a <> b")
-    links = cut(links.mapInArrow(_local_forest, "a long, b long").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    links = cut(links.mapInArrow(lambda batches: give_back(_local_forest(batches)), "a long, b long").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     before = None
     while True:
         both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -76,27 +76,37 @@ def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return df.select(F.monotonically_increasing_id().alias("__rid"), c(id_col).alias("__id"), text_of(text_col).alias("t")).mapInArrow(lambda batches: give_back(run(batches)), f"__rid long, __id {kind}, fp long")
 
 
-@lru_cache(1)
-def golay_tables() -> tuple[np.ndarray, np.ndarray]:
-    """Syndrome of every 23-bit word, and per syndrome the six error patterns of weight 4 or less (repeated if fewer)."""
-    words = np.arange(1 << 23, dtype=np.uint32)
-    syndrome = words.copy()
+def _syndromes(words: np.ndarray) -> np.ndarray:
     for bit in range(22, 10, -1):
-        syndrome ^= np.where(syndrome >> bit & 1, np.uint32(GOLAY << (bit - 11)), np.uint32(0))
+        words = words ^ np.where(words >> bit & 1, np.uint32(GOLAY << (bit - 11)), np.uint32(0))
+    return words
+
+
+@lru_cache(1)
+def _golay_halves() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Syndromes of the low 12 and of the high 11 bits of a word, whose exclusive or is the word's: the code is linear, so no
+    worker holds a table of all words. And per syndrome the six error patterns of weight 4 or less (repeated if fewer)."""
+    low, high = _syndromes(np.arange(1 << 12, dtype=np.uint32)), _syndromes(np.arange(1 << 11, dtype=np.uint32) << 12)
+    patterns = np.array([sum(1 << b for b in bits) for weight in range(5) for bits in combinations(range(23), weight)], np.uint32)
     errors: list[list[int]] = [[] for _ in range(1 << 11)]
-    for weight in range(5):
-        for bits in combinations(range(23), weight):
-            e = sum(1 << b for b in bits)
-            errors[syndrome[e]].append(e)
+    for e, s in zip(patterns.tolist(), (low[patterns & 4095] ^ high[patterns >> 12]).tolist()):
+        errors[s].append(e)
     # the leader is the one pattern within three bits; those of four bits count only beside a leader of three
     kept = [e[:1] if e[0].bit_count() < 3 else e for e in errors]
-    return syndrome.astype(np.uint16), np.array([(e * 6)[:6] for e in kept], np.uint32)
+    return low, high, np.array([(e * 6)[:6] for e in kept], np.uint32)
+
+
+def golay_tables() -> tuple[np.ndarray, np.ndarray]:
+    """Syndrome of every 23-bit word, and the error patterns of each syndrome."""
+    low, high, errors = _golay_halves()
+    words = np.arange(1 << 23, dtype=np.uint32)
+    return (low[words & 4095] ^ high[words >> 12]).astype(np.uint16), errors
 
 
 def fuzzy_keys(segment: np.ndarray) -> np.ndarray:
     """Six codeword indices (12 bits) for each word, repeated where there is only one."""
-    syndrome, errors = golay_tables()
-    return (segment[:, None].astype(np.uint32) ^ errors[syndrome[segment]]) >> 11
+    low, high, errors = _golay_halves()
+    return (segment[:, None].astype(np.uint32) ^ errors[low[segment & 4095] ^ high[segment >> 12]]) >> 11
 
 
 def key_rows(fp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -133,8 +143,8 @@ def _keys(batches: Iterator) -> Iterator:
 
     for batch in batches:
         every = batch.column(0).to_numpy()
-        for s in range(0, len(every), 8192):
-            fp = every[s : s + 8192]
+        for s in range(0, len(every), 1024):  # a hundred keys each
+            fp = every[s : s + 1024]
             key, row = key_rows(fp.view(np.uint64))
             yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(fp[row])], ["key", "fp"])
 
@@ -143,7 +153,7 @@ def _close(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     return np.bitwise_count(x ^ y) <= RADIUS
 
 
-def links_within(key: np.ndarray, fp: np.ndarray, step: int = 512) -> tuple[np.ndarray, np.ndarray]:
+def links_within(key: np.ndarray, fp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Links among rows of equal key (sorted by it), reduced to a forest."""
     links: list[tuple[np.ndarray, np.ndarray]] = []
     starts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.empty(0, np.int64)
@@ -156,14 +166,15 @@ def links_within(key: np.ndarray, fp: np.ndarray, step: int = 512) -> tuple[np.n
         links.append((f[hit], f[hit + d]))
     for s, n in zip(starts[large], sizes[large]):
         group = fp[s : s + n]
-        links.append(_links_of_blocks(group, group, step))
+        links.append(_links_of_blocks(group, group))
     if not links:
         return np.empty(0, np.int64), np.empty(0, np.int64)
     return forest(*map(np.concatenate, zip(*links)))
 
 
-def _links_of_blocks(x: np.ndarray, y: np.ndarray, step: int = 512) -> tuple[np.ndarray, np.ndarray]:
-    links = []
+def _links_of_blocks(x: np.ndarray, y: np.ndarray, most: int = 1 << 17) -> tuple[np.ndarray, np.ndarray]:
+    """``most`` pairs at a time: where all are close, each of them is held some ten times over."""
+    links, step = [], max(1, most // max(1, len(y)))
     for s in range(0, len(x), step):
         i, j = np.nonzero(_close(x[s : s + step, None].view(np.uint64), y[None, :].view(np.uint64)))
         links.append(forest(x[s + i], y[j]))
@@ -230,7 +241,7 @@ def links(distinct: DataFrame, most: int = 4096) -> DataFrame:
     ship(spark)
     n = distinct.count()
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n * 100 // 4_000_000))
-    keyed = distinct.select("fp").mapInArrow(_keys, "key long, fp long")
+    keyed = distinct.select("fp").mapInArrow(lambda batches: give_back(_keys(batches)), "key long, fp long")
 
     def compare(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -247,7 +258,7 @@ def links(distinct: DataFrame, most: int = 4096) -> DataFrame:
             x, y = forest(np.concatenate(a), np.concatenate(b))
             yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y), pa.array(np.zeros(len(x), bool))], ["a", "b", "hot"])
 
-    found = cut(keyed.repartition(parts, "key").sortWithinPartitions("key").mapInArrow(compare, "a long, b long, hot boolean"))
+    found = cut(keyed.repartition(parts, "key").sortWithinPartitions("key").mapInArrow(lambda batches: give_back(compare(batches)), "a long, b long, hot boolean"))
     hot = found.where("hot").select(F.col("a").alias("key"), F.col("b").alias("fp"))
     if hot.isEmpty():
         return found.where("not hot").select("a", "b")
@@ -264,7 +275,7 @@ def links(distinct: DataFrame, most: int = 4096) -> DataFrame:
             x, y = _links_of_blocks(fp[left], fp if low[0] == high[0] else fp[~left])
             yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y)], ["a", "b"])
 
-    more = paired.repartition(parts, "key", "low", "high").sortWithinPartitions("key", "low", "high").mapInArrow(compare_blocks, "a long, b long")
+    more = paired.repartition(parts, "key", "low", "high").sortWithinPartitions("key", "low", "high").mapInArrow(lambda batches: give_back(compare_blocks(batches)), "a long, b long")
     return found.where("not hot").select("a", "b").unionByName(more)
 
 
