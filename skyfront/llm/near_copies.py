@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import c, cut
+from ..runtime import brief_shuffles, c, cut
 from .common import components, give_back, keep_rows, salted_lookup, ship_texts, text_of
 from .simhash import fingerprint, shingle_hashes
 from .simhash import links as links_of_fingerprints
@@ -150,6 +150,11 @@ def near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", f
     :func:`.simhash.near_duplicates` links are, too. One row of a component is kept: the smallest
     id, of repeated ids the first by position. ``df`` must be a file scan or checkpointed.
     """
+    with brief_shuffles(df.sparkSession):
+        return _near_copies(df, id_col, text_col, fingerprints, **bounds)
+
+
+def _near_copies(df: DataFrame, id_col: str, text_col: str, fingerprints: bool, **bounds) -> DataFrame:
     ship_texts(df.sparkSession)
     kind = df.schema[id_col].dataType.simpleString()
     texts = df.select(F.monotonically_increasing_id().alias("__rid"), c(id_col).alias("__id"), text_of(text_col).alias("t"))

@@ -1,6 +1,7 @@
 """The training-data operators against brute force, the libraries, and their edge cases."""
 
 import random
+import time
 import zlib
 
 import numpy as np
@@ -657,3 +658,23 @@ def test_pipeline_stages(spark, docs):
 
 def test_registered():
     assert {f"op{n}" for n in range(1, 11)} <= {n.split("_")[0] for n in queries()}
+
+
+def test_near_copies_leave_no_shuffle_files(spark, docs):
+    """Each step is checkpointed; files of its shuffles would pile up until the driver collects its garbage."""
+    disk = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+
+    def shuffles() -> set[str]:
+        files = disk.getAllFiles()
+        return {x for x in (files.apply(i).getName() for i in range(files.size())) if x.startswith("shuffle_")}
+
+    before = shuffles()
+    found = near_copies.near_copies(docs, fingerprints=True)
+    for _ in range(50):
+        left = shuffles() - before
+        if not left:
+            break
+        time.sleep(0.1)
+    assert not left
+    assert found.count() == docs.count()
+    assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
